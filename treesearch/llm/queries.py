@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from treesearch.llm import media, mixing, suffix_dedup, warc
+from treesearch.llm import media, minhash, mixing, suffix_dedup, warc
 from treesearch.llm.common import table
 
 
@@ -23,6 +23,10 @@ def op5_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.features(media.store(table(spark, sf_dir, "documents")))
 
 
+def op7_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(table(spark, sf_dir, "documents"), k=2)
+
+
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     directory, root = warc.archive(table(spark, sf_dir, "pages"))
     return warc.read_captures(directory, root).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -33,6 +37,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_mix_sources": op1_mix_sources,
         "op2_suffix_dedup": op2_suffix_dedup,
         "op5_media_columns": op5_media_columns,
+        "op7_minhash": op7_minhash,
         "op9_warc": op9_warc,
     }
 
