@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from treesearch.llm import media, minhash, mixing, suffix_dedup, warc
+from treesearch.llm import language, media, minhash, mixing, suffix_dedup, warc
 from treesearch.llm.common import table
 
 
@@ -27,6 +27,10 @@ def op7_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(table(spark, sf_dir, "documents"), k=2)
 
 
+def op8_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.identify(table(spark, sf_dir, "documents")).select("doc_id", "held_out", "lang_pred", "score")
+
+
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     directory, root = warc.archive(table(spark, sf_dir, "pages"))
     return warc.read_captures(directory, root).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -38,6 +42,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_suffix_dedup": op2_suffix_dedup,
         "op5_media_columns": op5_media_columns,
         "op7_minhash": op7_minhash,
+        "op8_language": op8_language,
         "op9_warc": op9_warc,
     }
 
