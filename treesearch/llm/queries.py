@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from treesearch.llm import language, media, minhash, mixing, suffix_dedup, warc
+from treesearch.llm import ann, language, media, minhash, mixing, suffix_dedup, warc
 from treesearch.llm.common import table
 
 
@@ -36,6 +36,10 @@ def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.read_captures(directory, root).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op10_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.nearest(table(spark, sf_dir, "embeddings"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_mix_sources": op1_mix_sources,
@@ -44,6 +48,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op7_minhash": op7_minhash,
         "op8_language": op8_language,
         "op9_warc": op9_warc,
+        "op10_nearest": op10_nearest,
     }
 
 
