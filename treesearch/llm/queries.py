@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from treesearch.llm import ann, language, media, minhash, mixing, suffix_dedup, warc
+from treesearch.llm import ann, html_text, language, media, minhash, mixing, suffix_dedup, warc
 from treesearch.llm.common import table
 
 
@@ -19,6 +19,10 @@ def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
 
 
+def op3_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.main_text(table(spark, sf_dir, "pages"))
+
+
 def op5_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.features(media.store(table(spark, sf_dir, "documents")))
 
@@ -44,6 +48,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_mix_sources": op1_mix_sources,
         "op2_suffix_dedup": op2_suffix_dedup,
+        "op3_main_text": op3_main_text,
         "op5_media_columns": op5_media_columns,
         "op7_minhash": op7_minhash,
         "op8_language": op8_language,
