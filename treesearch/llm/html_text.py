@@ -338,8 +338,10 @@ class _Layouts:
         body = [f"<h1 data-y>{self.words(2, 12)}</h1>"] if self.chance(0.85) else []
         if body and self.chance(0.25):
             body = [f"<header data-y>{body[0]}</header>"]
-        for _ in range(int(self.r.integers(1, 15))):
-            body.append(self.block())
+        again = self.chance(0.12)  # one short paragraph over and over
+        line = f"<p data-y>{self.words(1, 4)}{self.pick('.', '')}</p>"
+        for _ in range(int(self.r.integers(1, 70 if again else 15))):
+            body.append(line if again and self.chance(0.9) else self.block())
             if self.chance(0.06):
                 body.append(self.clutter(True))
         inner = "".join(body)
