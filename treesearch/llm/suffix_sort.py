@@ -228,26 +228,42 @@ def _induce(x: _Text, seeds: np.ndarray, shared: np.ndarray | None, cap: int, bu
         q.close()
 
 
+def _fours(t: np.ndarray) -> np.ndarray:
+    """At each position its letter and the next three as one number, first letter lowest; nothing stands behind the end."""
+    if t.dtype.itemsize == 2:
+        return np.ndarray((len(t),), "<u8", np.append(t, np.zeros(4, t.dtype)), strides=(2,))
+    return t
+
+
 def _same_as_before(x: _Text, seeds: np.ndarray) -> np.ndarray:
     """For seeds in sorted order: is the substring up to the next seed equal to that of the one before?"""
     nxt = np.append(x.seeds[1:], len(x.t) - 1)
     length = nxt[x.seed_no[seeds]] - seeds + 1
     same = np.zeros(len(seeds), bool)
     at = np.flatnonzero(length[1:] == length[:-1]) + 1
+    many = _fours(x.t)
+    step = 4 if many is not x.t else 1
     k = 0
     while len(at):
-        done = length[at] <= k
+        a, b = many[seeds[at] + k], many[seeds[at - 1] + k]
+        left = length[at] - k
+        if step == 4:
+            out = np.maximum(0, 4 - left).astype(np.uint64) * np.uint64(16)
+            equal = ((a ^ b) << out) == 0
+        else:
+            equal = a == b
+        at, left = at[equal], left[equal]
+        done = left <= step
         same[at[done]] = True
         at = at[~done]
-        at = at[x.t[seeds[at] + k] == x.t[seeds[at - 1] + k]]
-        k += 1
+        k += step
     return same
 
 
 def _by_doubling(names: np.ndarray) -> np.ndarray:
     """Base case within memory: order of the suffixes of ``names``; only suffixes that still tie are sorted again."""
     m = len(names)
-    order = np.argsort(names, kind="stable")
+    order = np.argsort(names)
     rank = names.astype(np.int64)
     sorted_rank = rank[order]
     heads = np.append(True, sorted_rank[1:] != sorted_rank[:-1])
@@ -259,7 +275,7 @@ def _by_doubling(names: np.ndarray) -> np.ndarray:
         who = order[open_at]
         behind = np.where(who + k < m, rank[np.minimum(who + k, m - 1)] + 1, 0)
         key = place[open_at] * (m + 1) + behind
-        by = np.argsort(key, kind="stable")
+        by = np.argsort(key)
         who, key = who[by], key[by]
         order[open_at] = who
         new = np.append(True, key[1:] != key[:-1])
@@ -273,14 +289,25 @@ def _by_doubling(names: np.ndarray) -> np.ndarray:
 
 def _shared_with_before(t: np.ndarray, seeds: np.ndarray, cap: int) -> np.ndarray:
     out = np.zeros(len(seeds), np.uint8)
-    n, at = len(t), np.arange(1, len(seeds))
-    for k in range(cap):
-        a, b = seeds[at] + k, seeds[at - 1] + k
-        at = at[(a < n) & (b < n)]
-        at = at[t[seeds[at] + k] == t[seeds[at - 1] + k]]
+    many = _fours(t)
+    if many is t:
+        n, at = len(t), np.arange(1, len(seeds))
+        for k in range(cap):
+            at = at[(seeds[at] + k < n) & (seeds[at - 1] + k < n)]
+            at = at[t[seeds[at] + k] == t[seeds[at - 1] + k]]
+            if not len(at):
+                break
+            out[at] = k + 1
+        return out
+    here, before, at = seeds[1:], seeds[:-1], np.arange(1, len(seeds))
+    for k in range(0, cap, 4):  # the last letter is unique, so no two positions agree up to the end
+        x = many[here + k] ^ many[before + k]
+        equal = x == 0
+        low = x & (~x + np.uint64(1))
+        out[at] = np.minimum(cap, k + np.where(equal, 4, (low > 0xFFFF).astype(np.uint8) + (low > 0xFFFFFFFF) + (low > 0xFFFFFFFFFFFF)))
+        at, here, before = at[equal], here[equal], before[equal]
         if not len(at):
             break
-        out[at] = k + 1
     return out
 
 
