@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from treesearch.llm import ann, html_text, language, media, minhash, mixing, suffix_dedup, warc
+from treesearch.llm import ann, html_text, language, media, minhash, mixing, pieces, suffix_dedup, warc
 from treesearch.llm.common import table
 
 
@@ -27,6 +28,13 @@ def op5_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.features(media.store(table(spark, sf_dir, "documents")))
 
 
+def op6_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sampled pieces of every text, with digests of the text and of what the pieces decode to."""
+    docs = table(spark, sf_dir, "documents")
+    decoded = pieces.decode(pieces.encode(docs))
+    return decoded.select("doc_id", "n_bytes", F.size("ids").cast("long").alias("n_pieces"), "ids", F.sha2(F.col("text").cast("binary"), 256).alias("decoded_sha256"))
+
+
 def op7_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(table(spark, sf_dir, "documents"), k=2)
 
@@ -50,6 +58,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_suffix_dedup": op2_suffix_dedup,
         "op3_main_text": op3_main_text,
         "op5_media_columns": op5_media_columns,
+        "op6_sentencepiece": op6_sentencepiece,
         "op7_minhash": op7_minhash,
         "op8_language": op8_language,
         "op9_warc": op9_warc,
