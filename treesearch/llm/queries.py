@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treesearch.llm import ann, html_text, language, media, minhash, mixing, pieces, suffix_dedup, warc
+from treesearch.llm import ann, html_text, language, media, minhash, mixing, pieces, pseudo_likelihood, suffix_dedup, warc
 from treesearch.llm.common import table
 
 
@@ -24,6 +24,10 @@ def op3_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.main_text(table(spark, sf_dir, "pages"))
 
 
+def op4_pseudo_likelihood(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pseudo_likelihood.score_documents(table(spark, sf_dir, "documents"))
+
+
 def op5_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.features(media.store(table(spark, sf_dir, "documents")))
 
@@ -57,6 +61,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_mix_sources": op1_mix_sources,
         "op2_suffix_dedup": op2_suffix_dedup,
         "op3_main_text": op3_main_text,
+        "op4_pseudo_likelihood": op4_pseudo_likelihood,
         "op5_media_columns": op5_media_columns,
         "op6_sentencepiece": op6_sentencepiece,
         "op7_minhash": op7_minhash,
