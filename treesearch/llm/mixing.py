@@ -139,3 +139,13 @@ def mix_sizes(sizes: DataFrame, weights=WEIGHTS, most: int = MOST_COPIES, seed:
     out = out.join(few.select(F.col("source").alias("_s"), "source_size", "target"), F.col("source").eqNullSafe(F.col("_s"))).drop("_s")
     out = out.withColumn("many", F.explode(F.sequence(F.lit(1).cast("long"), F.col("many"))))
     return out.select("doc_id", "source", "size", "source_size", F.col("target").cast("double").alias("target"), "copies", "part", (F.col("size") * F.col("copies") + F.col("part")).alias("taken"))
+
+
+def mixed(docs: DataFrame, weights=WEIGHTS, most: int = MOST_COPIES, seed: int = 17) -> DataFrame:
+    """The rows of ``docs``, all columns, each as often as its whole copies say; rows without a copy are left out."""
+    size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
+    taken = mix(docs, weights, most, seed, last="draw").filter("copies > 0")
+    taken = taken.select(F.col("doc_id").alias("_i"), F.col("source").alias("_s"), F.col("size").alias("_n"), "copies").distinct()
+    given = docs.withColumn("_size", size)
+    met = given.join(taken.withColumnRenamed("copies", "_copies"), F.col("doc_id").eqNullSafe(F.col("_i")) & F.col("source").cast("string").eqNullSafe(F.col("_s")) & (F.col("_size") == F.col("_n")))
+    return met.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*[F.col(c) for c in docs.columns])

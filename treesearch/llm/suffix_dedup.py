@@ -25,10 +25,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyarrow import fs
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
 
 from treesearch.llm.common import fresh_dir, materialize, passes, payload
 from treesearch.llm.suffix_sort import falling_suffixes
@@ -121,20 +123,21 @@ def _rows(rows: list[tuple]) -> pa.RecordBatch:
 
 
 class _Unit:
-    """Some documents and their runs; ``ids`` with nulls as the largest number."""
+    """Some documents; ``ids`` with nulls as the largest number, ``rest``: other columns of these rows, serialised."""
 
-    def __init__(self, ids: np.ndarray, raw: np.ndarray, offsets: np.ndarray):
-        self.ids, self.raw, self.offsets = ids, raw, offsets
+    def __init__(self, ids: np.ndarray, raw: np.ndarray, offsets: np.ndarray, rest: bytes = b""):
+        self.ids, self.raw, self.offsets, self.rest = ids, raw, offsets, rest
 
     def dump(self) -> bytes:
-        head = np.array([len(self.ids)], "<i8").tobytes() + self.ids.astype("<i8").tobytes() + self.offsets.astype("<i8").tobytes()
-        return _pack(head + self.raw.tobytes())
+        head = np.array([len(self.ids), len(self.rest)], "<i8").tobytes() + self.ids.astype("<i8").tobytes() + self.offsets.astype("<i8").tobytes()
+        return _pack(head + self.rest + self.raw.tobytes())
 
     @classmethod
     def load(cls, data: bytes) -> _Unit:
         x = _unpack(data)
-        n = int(np.frombuffer(x, "<i8", 1)[0])
-        return cls(np.frombuffer(x, "<i8", n, 8), np.frombuffer(x, np.uint8, offset=8 * (2 * n + 2)), np.frombuffer(x, "<i8", n + 1, 8 * (n + 1)))
+        n, r = np.frombuffer(x, "<i8", 2).tolist()
+        at = 8 * (2 * n + 3)
+        return cls(np.frombuffer(x, "<i8", n, 16), np.frombuffer(x, np.uint8, offset=at + r), np.frombuffer(x, "<i8", n + 1, 8 * (n + 2)), x[at : at + r])
 
 
 def _ids_of(batch: pa.RecordBatch) -> np.ndarray:
@@ -144,7 +147,7 @@ def _ids_of(batch: pa.RecordBatch) -> np.ndarray:
     return out
 
 
-def _ask(root: str, least: int, owners: int):
+def _ask(root: str, least: int, owners: int, carry: bool = False):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, base = fs.FileSystem.from_uri(root)
         store.create_dir(base, recursive=True)
@@ -153,7 +156,8 @@ def _ask(root: str, least: int, owners: int):
             for batch in batches:
                 for part in passes(batch, most=UNIT_BYTES):
                     raw, offsets = payload(part)
-                    unit = _Unit(_ids_of(part), raw, offsets)
+                    rest = pa.RecordBatch.from_arrays(part.columns[2:], names=["doc_id" if c == "_doc_id" else c for c in part.schema.names[2:]]).serialize().to_pybytes() if carry else b""
+                    unit = _Unit(_ids_of(part), raw, offsets, rest)
                     number = (task << 32) | count
                     count += 1
                     data = unit.dump()
@@ -374,41 +378,72 @@ def _whole_letters(text: bytes, start: int, stop: int) -> tuple[int, int]:
     return start, stop
 
 
+def _cover(unit: _Unit, rows: list[dict], least: int) -> np.ndarray:
+    """For each byte of the unit: does a string of a smaller document cover it?"""
+    p = _Passages(unit, rows, least)
+    gone = np.zeros(len(unit.raw) + 1, np.int32)
+    answers = [(np.frombuffer(_unpack(r["a"]), "<i8").reshape(3, -1), np.frombuffer(_unpack(r["b"]), "<i8")) for r in rows if r["kind"] == ASK]
+    if answers:
+        content, offset, low = np.concatenate([a for a, _ in answers], axis=1)
+        width = np.concatenate([b for _, b in answers])
+        order = np.argsort(content, kind="stable")
+        content, offset, low, width = content[order], offset[order], low[order], width[order]
+        a, b = np.searchsorted(content, p.which, side="left"), np.searchsorted(content, p.which, side="right")
+        n = b - a
+        pick = np.repeat(a - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        who = np.repeat(np.arange(len(n)), n)
+        keep = low[pick] < unit.ids[p.doc[who]]
+        start = p.first[who[keep]] + offset[pick[keep]]
+        np.add.at(gone, start, 1)
+        np.add.at(gone, start + width[pick[keep]] + least - 1, -1)
+    return np.cumsum(gone[:-1]) > 0
+
+
+def _spans(unit: _Unit, cover: np.ndarray, letters: bool) -> Iterator[tuple[int, bytes, bytes, list[tuple[int, int]]]]:
+    """(id, text, what stays, removed spans) of each document."""
+    for i, doc in enumerate(unit.ids.tolist()):
+        s, e = int(unit.offsets[i]), int(unit.offsets[i + 1])
+        text, c = unit.raw[s:e].tobytes(), cover[s:e]
+        edges = np.flatnonzero(np.diff(np.concatenate([[False], c, [False]]).astype(np.int8)))
+        spans = list(zip(edges[::2].tolist(), edges[1::2].tolist(), strict=True))
+        if letters:
+            spans = [x for x in (_whole_letters(text, *x) for x in spans) if x[0] < x[1]]
+        kept, at = [], 0
+        for a, b in spans:
+            kept.append(text[at:a])
+            at = b
+        yield doc, text, b"".join([*kept, text[at:]]), spans
+
+
+def _rewrite(root: str, least: int, schema: pa.Schema, order: list[str]):
+    """The carried rows with what stays of their texts; a text that goes as a whole takes its row along."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        store, base = fs.FileSystem.from_uri(root)
+        for _, rows in _by_unit(batches):
+            unit = _load(store, base, rows)
+            rest = pa.ipc.read_record_batch(unit.rest, schema)
+            found = list(_spans(unit, _cover(unit, rows, least), True))
+            stays = [i for i, (_, text, kept, _) in enumerate(found) if kept or not text]
+            texts = pa.array([found[i][2].decode("utf-8") for i in stays], pa.string())
+            null = rest.column("_null").take(pa.array(stays, pa.int64()))
+            columns = {n: rest.column(n).take(pa.array(stays, pa.int64())) for n in schema.names}
+            columns["text"] = pc.if_else(null, pa.scalar(None, pa.string()), texts)
+            if "n_chars" in columns:
+                cut = pa.array([bool(found[i][3]) for i in stays])
+                columns["n_chars"] = pc.if_else(cut, pc.utf8_length(texts).cast(columns["n_chars"].type), columns["n_chars"])
+            yield pa.RecordBatch.from_arrays([columns[n] for n in order], names=order)
+
+    return run
+
+
 def _drop(root: str, least: int, digest_only: bool, letters: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, base = fs.FileSystem.from_uri(root)
         for _, rows in _by_unit(batches):
             unit = _load(store, base, rows)
-            p = _Passages(unit, rows, least)
-            gone = np.zeros(len(unit.raw) + 1, np.int32)
-            answers = [(np.frombuffer(_unpack(r["a"]), "<i8").reshape(3, -1), np.frombuffer(_unpack(r["b"]), "<i8")) for r in rows if r["kind"] == ASK]
-            if answers:
-                content, offset, low = np.concatenate([a for a, _ in answers], axis=1)
-                width = np.concatenate([b for _, b in answers])
-                order = np.argsort(content, kind="stable")
-                content, offset, low, width = content[order], offset[order], low[order], width[order]
-                a, b = np.searchsorted(content, p.which, side="left"), np.searchsorted(content, p.which, side="right")
-                n = b - a
-                pick = np.repeat(a - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-                who = np.repeat(np.arange(len(n)), n)
-                keep = low[pick] < unit.ids[p.doc[who]]
-                start = p.first[who[keep]] + offset[pick[keep]]
-                np.add.at(gone, start, 1)
-                np.add.at(gone, start + width[pick[keep]] + least - 1, -1)
-            cover = np.cumsum(gone[:-1]) > 0
             out, size = [], 0
-            for i, doc in enumerate(unit.ids.tolist()):
-                s, e = int(unit.offsets[i]), int(unit.offsets[i + 1])
-                text, c = unit.raw[s:e].tobytes(), cover[s:e]
-                edges = np.flatnonzero(np.diff(np.concatenate([[False], c, [False]]).astype(np.int8)))
-                spans = list(zip(edges[::2].tolist(), edges[1::2].tolist(), strict=True))
-                if letters:
-                    spans = [x for x in (_whole_letters(text, *x) for x in spans) if x[0] < x[1]]
-                kept, at = [], 0
-                for a, b in spans:
-                    kept.append(text[at:a])
-                    at = b
-                kept = b"".join([*kept, text[at:]])
+            for doc, text, kept, spans in _spans(unit, _cover(unit, rows, least), letters):
                 out.append((None if doc == NEVER else doc, len(text), len(text) - len(kept), len(spans), hashlib.sha256(kept).hexdigest(), None if digest_only else kept, None if digest_only else [{"start": a, "stop": b} for a, b in spans]))
                 size += len(kept)
                 if len(out) >= 1000 or size > 4 << 20:
@@ -430,15 +465,32 @@ def remove_repeats(docs: DataFrame, least: int = LEAST, digest_only: bool = Fals
     repeat a doc_id are one document to each other, so neither removes from the other; an empty table
     gives no rows. ``in_memory`` and ``budget`` bound what a shard's sort keeps in memory.
     """
+    told, by_unit, root = _told(docs.select("doc_id", "text"), least, shards, in_memory, budget)
+    return by_unit(told).mapInArrow(_drop(root, least, digest_only, letters), KEPT)
+
+
+def _told(docs: DataFrame, least: int, shards: int | None, in_memory: int, budget: int, carry: bool = False):
     if not 24 <= least <= 254:
         raise ValueError("least must be 24 to 254")
     spark = docs.sparkSession
     n = shards or max(4, int(spark.conf.get("spark.sql.shuffle.partitions")))
     root = fresh_dir(spark, "suffix-units")
-    asked = docs.select("doc_id", "text").mapInArrow(_ask(root, least, n), ROW)
-    by_owner = lambda df: df.repartitionById(n, F.col("to") % n)
-    told = by_owner(asked).mapInArrow(_tell, ROW)
     by_unit = lambda df: df.repartition(n, "unit").sortWithinPartitions("unit", "kind")
+    by_owner = lambda df: df.repartitionById(n, F.col("to") % n)
+    told = by_owner(docs.mapInArrow(_ask(root, least, n, carry), ROW)).mapInArrow(_tell, ROW)
     told = by_unit(told).mapInArrow(_send(root, least, n * SHARDS_A_PARTITION), ROW)
-    told = materialize(by_owner(told).mapInArrow(_judge(least, in_memory, budget), ROW), "suffix-told")
-    return by_unit(told).mapInArrow(_drop(root, least, digest_only, letters), KEPT)
+    return materialize(by_owner(told).mapInArrow(_judge(least, in_memory, budget), ROW), "suffix-told"), by_unit, root
+
+
+def without_repeats(docs: DataFrame, least: int = LEAST, shards: int | None = None, in_memory: int = 1 << 22, budget: int = 64 << 20) -> DataFrame:
+    """The rows of ``docs`` with all their columns and what :func:`remove_repeats` leaves of ``text``, in whole characters.
+
+    ``n_chars``, if there is one, follows the text. A row whose text goes as a whole is left out; a null
+    or empty text stays as it is.
+    """
+    rest = [F.col(c) for c in docs.columns if c != "text"]
+    given = docs.select(F.col("doc_id").alias("_id"), F.col("text").alias("_text"), *rest, F.col("text").isNull().alias("_null"))
+    schema = to_arrow_schema(given.drop("_id", "_text").schema)
+    told, by_unit, root = _told(given.withColumnsRenamed({"doc_id": "_doc_id", "_id": "doc_id", "_text": "text"}), least, shards, in_memory, budget, True)
+    schema = pa.schema([pa.field("_null", pa.bool_()) if f.name == "_null" else pa.field(f.name, f.type, True) for f in schema])
+    return by_unit(told).mapInArrow(_rewrite(root, least, schema, docs.columns), docs.schema)
