@@ -3,10 +3,53 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from treesearch.llm import language, minhash, mixing, pieces, suffix_dedup
 from treesearch.llm.common import materialize, table
 
-STAGES: list = []
+#: Below this mean probability the network is at odds with itself over most of a text.
+LEAST_LANGUAGE_SCORE = 0.3
+SHINGLE_WORDS = 5
+#: Bytes of a repeated passage; some 25 words.
+LEAST_PASSAGE = 150
+
+
+def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows whose language is undecided, or held by less than ``LEAST_LANGUAGE_SCORE``, go."""
+    return language.keep_identified(docs, LEAST_LANGUAGE_SCORE)
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near duplicates the smallest doc_id stays; rows without a doc_id stay."""
+    gone = minhash.near_duplicates(docs, SHINGLE_WORDS).filter(~F.col("kept")).select("doc_id")
+    return docs.join(gone.distinct(), "doc_id", "left_anti").select(docs.columns)
+
+
+def cut_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Passages that stand in a document of smaller doc_id are cut out; a row of which nothing is left goes."""
+    return suffix_dedup.without_repeats(docs, LEAST_PASSAGE)
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Each row as often as the mix takes it, in whole copies."""
+    return mixing.mixed(docs)
+
+
+def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Sampled pieces of each text, with the digest of what they decode to."""
+    decoded = pieces.decode(pieces.encode(docs))
+    return decoded.select("doc_id", "n_bytes", F.size("ids").cast("long").alias("n_pieces"), "ids", F.sha2(F.col("text").cast("binary"), 256).alias("decoded_sha256"))
+
+
+STAGES = [
+    ("language", identify_language),
+    ("near_dedup", drop_near_duplicates),
+    ("suffix_dedup", cut_repeated_passages),
+    ("mixing", mix_sources),
+    ("sentencepiece", encode_pieces),
+]
+#: Sampling, the network and the sort of suffixes have no SQL form; the tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
