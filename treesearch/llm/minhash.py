@@ -1,39 +1,42 @@
 """Near-duplicate documents by b-bit MinHash, exact links and their components.
 
 Each document's shingle set is hashed once; bands of full minima give candidates, of the minima only
-the low bits are kept, packed in five words. Documents with equal sets are one class. A pair of classes
-of one bucket is estimated from its packed bits, corrected for chance agreement; pairs that are not
-clearly below the threshold are confirmed on the full sets.
+the low bits are kept, packed into a short signature. Documents with equal sets are one class. A pair
+of classes of one bucket is estimated from its signatures, corrected for chance agreement; pairs that
+are not clearly below the threshold are confirmed on the full sets.
 
 A bucket may hold a third of all documents, so its pairs are never listed: every member is first
 compared with the bucket's pivot, and what is linked is contracted. Buckets that still mix components
 take further pivots while that helps much; in the end the members outside of the pivot's component
-meet all others in blocks, where only estimated pairs of different components come out. Links lost
-can only be those that no band shows: about (1 - 0.8^5)^36 = 6e-7 at the threshold.
+meet all others in blocks, where only estimated pairs of different components come out, each in
+the first band that shows it. Pairs to be confirmed stand in tiles, and a tile gets the text of
+each of its documents once. Links lost can only be those that no band shows: (1 - 0.8^5)^36 = 6e-7
+at the threshold, or that the estimate misses by five and a half standard deviations.
 """
 
 from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treesearch.llm.common import materialize, passes, payload
+from treesearch.llm.common import lean, materialize, passes, payload
 from treesearch.llm.components import components
 
 ROWS, BANDS = 5, 36
-HASHES = ROWS * BANDS
+#: Minima of the signature; the first ROWS x BANDS make the bands too.
+HASHES = 416
 LOW_BITS = 2
-WORDS = 6
+WORDS = HASHES // 32
 THRESHOLD = 80
-#: An estimate this far below the threshold is more than six standard deviations off.
-ESTIMATE_AT_LEAST = 0.53
-BLOCK = 64
+#: How far an estimate may be below the threshold: 5.5 standard deviations at a similarity of 0.8.
+SLACK = 0.128
+#: Members of a block, and documents that a tile compares with one pivot.
+BLOCK, TILE = 64, 128
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, *range(0x09, 0x0E)]] = True
@@ -115,12 +118,12 @@ def pack(low: np.ndarray) -> np.ndarray:
     return out.view(np.int64)
 
 
-SKETCH = "doc_id long, n_shingles long, digest binary, sig array<long>, bands array<long>"
-_SKETCH = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("sig", pa.list_(pa.int64())), ("bands", pa.list_(pa.int64()))])
+SKETCH = "doc_id long, n_shingles long, digest binary, sig binary, bands array<long>"
+_SKETCH = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("sig", pa.binary()), ("bands", pa.list_(pa.int64()))])
 
 
 def sketches(docs: DataFrame, k: int) -> DataFrame:
-    """``doc_id, n_shingles, digest`` of the set, packed low bits and a bucket for each band (null if the set is empty)."""
+    """``doc_id, n_shingles, digest`` of the set, its signature (packed low bits, and half of each bucket) and a bucket for each band (null if the set is empty)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -134,61 +137,168 @@ def sketches(docs: DataFrame, k: int) -> DataFrame:
                     packed = pack(low)
                     key = np.zeros((BANDS, len(some)), np.uint64)
                     for r in range(ROWS):
-                        key = _mix(key * np.uint64(3) + low[r::ROWS])
+                        key = _mix(key * np.uint64(3) + low[r : ROWS * BANDS : ROWS])
                     key = _mix(key + np.arange(BANDS, dtype=np.uint64)[:, None]).view(np.int64)
                     for j, i in enumerate(some):
-                        sig[i], bands[i] = packed[j], key[:, j]
+                        sig[i], bands[i] = packed[j].tobytes() + (key[:, j] >> 32).astype(np.int32).tobytes(), key[:, j]
                 digest = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() for s in sets]
                 yield pa.RecordBatch.from_arrays(
                     [part.column("doc_id").cast(pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array(digest, pa.binary()), pa.array(sig, _SKETCH.field("sig").type), pa.array(bands, _SKETCH.field("bands").type)], schema=_SKETCH
                 )
 
-    return docs.select("doc_id", "text").mapInArrow(run, SKETCH)
+    return docs.select("doc_id", "text").mapInArrow(lean(run), SKETCH)
 
 
-def estimate(a: str, b: str) -> Column:
-    """Similarity from two packed signatures: the share of equal pairs of bits, corrected for agreement by chance."""
-    odd = 0x5555555555555555
+_ODD = np.uint64(0x5555555555555555)
 
-    def differing(i: int) -> Column:
-        x = F.get(a, F.lit(i)).bitwiseXOR(F.get(b, F.lit(i)))
-        return F.bit_count(x.bitwiseOR(F.shiftrightunsigned(x, 1)).bitwiseAND(F.lit(odd)))
 
-    agree = 1 - reduce(Column.__add__, [differing(i) for i in range(WORDS)]) / F.lit(float(HASHES))
+def estimate(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Similarity of pairs of packed signatures: the share of equal pairs of bits, corrected for agreement by chance."""
+    x = a ^ b
+    apart = np.bitwise_count((x | (x >> np.uint64(1))) & _ODD).sum(axis=1, dtype=np.int64)
     chance = 1 / 2**LOW_BITS
-    return (agree - chance) / (1 - chance)
+    return (1 - apart / HASHES - chance) / (1 - chance)
 
 
-def _with_sets(pairs: DataFrame, docs: DataFrame, k: int, threshold: int) -> DataFrame:
-    """The pairs ``u, v`` whose full sets are at least ``threshold`` hundredths alike."""
-    ids = pairs.select(F.explode(F.array("u", "v")).alias("doc_id")).distinct()
+def _signatures(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """(packed words, halves of the buckets)."""
+    raw = np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(len(column), 8 * WORDS + 4 * BANDS)
+    return np.ascontiguousarray(raw[:, : 8 * WORDS]).view(np.uint64), np.ascontiguousarray(raw[:, 8 * WORDS :]).view(np.int32)
 
-    def to_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+
+def _near_pairs(least: float):
+    """Pairs ``pivot, u, v, su, sv`` -> those with an estimate of at least ``least``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in passes(batch):
-                raw, offsets = payload(part)
-                packed = [s.tobytes() for s in shingle_sets(raw, offsets, k)]
-                yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(packed, pa.binary())], names=["id", "members"])
+            if batch.num_rows:
+                near = estimate(_signatures(batch.column("su"))[0], _signatures(batch.column("sv"))[0]) >= least
+                yield batch.select(["pivot", "u", "v"]).filter(pa.array(near))
+
+    return run
+
+
+#: A tile is a row with all its pairs, and a row for each of their documents.
+TILES = "tile long, doc long, us array<long>, vs array<long>"
+_TILES = pa.schema([("tile", pa.int64()), ("doc", pa.int64()), ("us", pa.list_(pa.int64())), ("vs", pa.list_(pa.int64()))])
+
+
+def _near_in_blocks(least: float):
+    """Rows of blocks, sorted by block -> tiles of pairs of left and right members of different components that may be linked."""
+
+    def pairs(table: pa.Table) -> pa.RecordBatch:
+        tile, side, doc, comp, band = (table.column(c).to_numpy() for c in ("tile", "side", "doc", "component", "band"))
+        out = table.column("out").to_numpy(zero_copy_only=False)
+        sig, bands = _signatures(table.column("sig").combine_chunks())
+        starts = np.flatnonzero(np.append(True, tile[1:] != tile[:-1]))
+        ends = np.append(starts[1:], len(tile))
+        middle = starts + np.add.reduceat((side == 0).astype(np.int64), starts)
+        n_right = ends - middle
+        left = np.flatnonzero(side == 0)
+        group = np.searchsorted(starts, left, side="right") - 1
+        n = n_right[group]
+        x = np.repeat(left, n)
+        y = np.repeat(middle[group] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        keep = (comp[x] != comp[y]) & (~out[y] | (doc[x] < doc[y]))
+        x, y = x[keep], y[keep]
+        near = estimate(sig[x], sig[y]) >= least
+        x, y = x[near], y[near]
+        first = (bands[x] == bands[y]).argmax(axis=1) == band[x]
+        x, y = x[first], y[first]
+        u, v, rows = np.minimum(doc[x], doc[y]), np.maximum(doc[x], doc[y]), []
+        cuts = [0, *(np.flatnonzero(np.diff(tile[x]) != 0) + 1).tolist(), len(x)] if len(x) else []
+        for a, b in zip(cuts, cuts[1:], strict=False):
+            t = int(tile[x[a]])
+            rows.append((t, None, u[a:b], v[a:b]))
+            rows += [(t, d, None, None) for d in np.union1d(u[a:b], v[a:b]).tolist()]
+        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(list(zip(*rows, strict=True)) or [[]] * 4, _TILES, strict=True)], schema=_TILES)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            for at in range(0, batch.num_rows, 4096):
+                held.append(batch.slice(at, 4096))
+                table = pa.Table.from_batches(held)
+                tile = table.column("tile").to_numpy()
+                cut = int(np.searchsorted(tile == tile[-1], True)) if len(tile) else 0  # the last block may go on
+                if cut:
+                    yield pairs(table.slice(0, cut))
+                    held = table.slice(cut).to_batches()
+        if held:
+            yield pairs(pa.Table.from_batches(held))
+
+    return run
+
+
+def _linked(k: int, threshold: int):
+    """Rows of tiles, sorted by tile, with the documents' packed texts -> ``u, v`` of the links."""
+    def linked(x: np.ndarray, y: np.ndarray) -> bool:
+        if len(x) > len(y):
+            x, y = y, x
+        if 100 * len(x) < threshold * len(y):
+            return False
+        both = int((y[np.minimum(np.searchsorted(y, x), len(y) - 1)] == x).sum())
+        return 100 * both >= threshold * (len(x) + len(y) - both)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        codec, tile, texts, docs, pairs = pa.Codec("zstd"), None, [], {}, []
+
+        def settle() -> None:
+            if texts:
+                raw = [codec.decompress(z, n, asbytes=True) for _, z, n in texts]
+                sets = shingle_sets(np.frombuffer(b"".join(raw), np.uint8), np.cumsum([0, *map(len, raw)]), k)
+                docs.update((doc, s) for (doc, _, _), s in zip(texts, sets, strict=True))
+                texts.clear()
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    sets = materialize(texts.mapInArrow(to_sets, "id long, members binary"), "shingle-sets")
+        def close() -> pa.RecordBatch:
+            settle()
+            found = [(u, v) for us, vs in pairs for u, v in zip(us, vs, strict=True) if linked(docs[u], docs[v])]
+            return pa.RecordBatch.from_arrays([pa.array([u for u, _ in found], pa.int64()), pa.array([v for _, v in found], pa.int64())], names=["u", "v"])
 
-    def linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = []
-            for i, (a, b) in enumerate(zip(batch.column("a"), batch.column("b"), strict=True)):
-                x, y = np.frombuffer(a.as_buffer(), np.uint64), np.frombuffer(b.as_buffer(), np.uint64)
-                if 100 * min(len(x), len(y)) < threshold * max(len(x), len(y)):
-                    continue
-                if len(x) > len(y):
-                    x, y = y, x
-                both = int((y[np.minimum(np.searchsorted(y, x), len(y) - 1)] == x).sum())
-                if 100 * both >= threshold * (len(x) + len(y) - both):
-                    keep.append(i)
-            yield batch.select(["u", "v"]).take(pa.array(keep, pa.int64()))
-
-    joined = pairs.join(sets.select(F.col("id").alias("u"), F.col("members").alias("a")), "u").join(sets.select(F.col("id").alias("v"), F.col("members").alias("b")), "v")
-    return joined.select("u", "v", "a", "b").mapInArrow(linked, "u long, v long")
+            for t, doc, us, vs, z, n in zip(*(batch.column(c).to_pylist() for c in ("tile", "doc", "us", "vs", "z", "n")), strict=True):
+                if t != tile:
+                    if pairs:
+                        yield close()
+                    tile, docs, pairs = t, {}, []
+                    texts.clear()
+                if doc is None:
+                    pairs.append((us, vs))
+                else:
+                    texts.append((doc, z, n))
+                    if n > 1 << 20 or len(texts) >= 256:
+                        settle()
+        if pairs:
+            yield close()
+
+    return run
+
+
+def _packed_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    codec = pa.Codec("zstd", compression_level=3)
+    for batch in batches:
+        raw = [(x or "").encode() for x in batch.column("text").to_pylist()]
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array([codec.compress(x, asbytes=True) for x in raw], pa.binary()), pa.array([len(x) for x in raw], pa.int64())], names=["doc", "z", "n"])
+
+
+def _confirm(tiles: DataFrame, texts: DataFrame, k: int, threshold: int) -> DataFrame:
+    """The links among the pairs of the tiles; every tile gets the text of each of its documents once."""
+    shipped = tiles.filter("doc is not null").select("tile", "doc").join(texts, "doc").select("tile", "doc", F.lit(None).cast("array<long>").alias("us"), F.lit(None).cast("array<long>").alias("vs"), "z", "n")
+    asked = tiles.filter("doc is null").select("tile", "doc", "us", "vs", F.lit(None).cast("binary").alias("z"), F.lit(None).cast("long").alias("n"))
+    n = max(1, int(tiles.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    dealt = shipped.unionByName(asked).repartition(n, "tile").sortWithinPartitions("tile", F.col("doc").asc_nulls_last())
+    return dealt.mapInArrow(lean(_linked(k, threshold)), "u long, v long")
+
+
+def _star_tiles(pairs: DataFrame) -> DataFrame:
+    """Tiles of pairs ``u, v`` that share the pivot ``u`` or ``v``, about ``TILE`` at a time."""
+    many = pairs.groupBy("pivot").agg(F.ceil(F.count(F.lit(1)) / TILE).alias("parts"))
+    dealt = pairs.join(many, "pivot").withColumn("tile", F.xxhash64("pivot", F.pmod(F.xxhash64("u", "v"), F.col("parts"))))
+    packed = dealt.groupBy("tile").agg(F.collect_list("u").alias("us"), F.collect_list("v").alias("vs"), F.array_distinct(F.flatten(F.collect_list(F.array("u", "v")))).alias("docs"))
+    empty = F.lit(None).cast("array<long>")
+    return packed.select("tile", F.lit(None).cast("long").alias("doc"), "us", "vs").unionByName(packed.select("tile", F.explode("docs").alias("doc"), empty.alias("us"), empty.alias("vs")))
 
 
 def classes(sk: DataFrame) -> DataFrame:
@@ -198,41 +308,46 @@ def classes(sk: DataFrame) -> DataFrame:
 
 def links(docs: DataFrame, sk: DataFrame, k: int, threshold: int) -> DataFrame:
     """Links between class representatives ``u < v`` that give the same components as all links of the table."""
+    least = threshold / 100 - SLACK
     reps = classes(sk).withColumnRenamed("rep", "doc_id")
     members = sk.join(reps, ["digest", "doc_id"], "left_semi").select("doc_id", "sig", "bands").dropDuplicates(["doc_id"])
     members = materialize(members, "minhash-reps")
-    buckets = members.select(F.explode("bands").alias("bucket"), "doc_id")
+    buckets = members.select(F.posexplode("bands").alias("band", "bucket"), "doc_id")
     shared = buckets.groupBy("bucket").agg(F.min("doc_id").alias("pivot"), F.max("doc_id").alias("far")).filter("pivot <> far").select("bucket", "pivot")
-    placed = buckets.join(shared, "bucket").select("bucket", "doc_id", "pivot")
-    placed = materialize(placed, "minhash-buckets")
-    sigs = members.join(placed.select("doc_id").distinct(), "doc_id", "left_semi").select("doc_id", "sig")
-    sigs = materialize(sigs, "minhash-signatures")
-    found, tried = None, placed.filter("doc_id <> pivot").select(F.col("pivot").alias("u"), F.col("doc_id").alias("v")).distinct()
-    comps, outside_before = None, None
-    for turn in range(12):
-        near = tried.join(sigs.select(F.col("doc_id").alias("u"), F.col("sig").alias("su")), "u").join(sigs.select(F.col("doc_id").alias("v"), F.col("sig").alias("sv")), "v").filter(estimate("su", "sv") >= ESTIMATE_AT_LEAST)
-        near = materialize(near.select("u", "v"), "minhash-near")
-        new = _with_sets(near, docs, k, threshold)
+    placed = materialize(buckets.join(shared, "bucket").select("bucket", "band", "doc_id", "pivot"), "minhash-buckets")
+    involved = placed.select("doc_id").distinct()
+    sigs = materialize(members.join(involved, "doc_id", "left_semi").select("doc_id", "sig"), "minhash-signatures")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(involved, "doc_id", "left_semi")
+    texts = materialize(texts.mapInArrow(lean(_packed_texts), "doc long, z binary, n long").dropDuplicates(["doc"]), "minhash-texts")
+    found, tried = None, placed.filter("doc_id <> pivot").select("pivot", F.col("pivot").alias("u"), F.col("doc_id").alias("v")).distinct()
+    outside_before = None
+    for turn in range(8):
+        signed = tried.join(sigs.select(F.col("doc_id").alias("u"), F.col("sig").alias("su")), "u").join(sigs.select(F.col("doc_id").alias("v"), F.col("sig").alias("sv")), "v")
+        near = materialize(signed.select("pivot", "u", "v", "su", "sv").mapInArrow(lean(_near_pairs(least)), "pivot long, u long, v long"), "minhash-near")
+        new = _confirm(_star_tiles(near), texts, k, threshold)
         found = materialize(new if found is None else found.unionByName(new), "minhash-links")
         comps = materialize(components(found), "minhash-components")
         now = placed.join(comps.withColumnRenamed("id", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
         mixed = now.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.min_by("component", "doc_id").alias("main"), F.min_by("doc_id", F.xxhash64("doc_id", F.lit(turn))).alias("next")).filter("low <> high")
-        now = materialize(now.select("bucket", "doc_id", "component").join(mixed.select("bucket", "main", "next"), "bucket"), "minhash-mixed")
-        large = now.groupBy("bucket").agg(F.count_if(F.col("component") != F.col("main")).alias("outside"), F.count(F.lit(1)).alias("all")).filter(f"outside > {BLOCK}")
+        now = materialize(now.select("bucket", "band", "doc_id", "component").join(mixed.select("bucket", "main", "next"), "bucket"), "minhash-mixed")
+        counted = now.groupBy("bucket").agg(F.count_if(F.col("component") != F.col("main")).alias("outside"), F.count(F.lit(1)).alias("all"))
+        large = counted.filter(f"outside > {BLOCK}")
         outside = large.agg(F.sum("outside")).first()[0] or 0
         if not outside or (outside_before is not None and outside > 0.7 * outside_before):
             break
         outside_before = outside
-        tried = now.join(large.select("bucket"), "bucket", "left_semi").filter("doc_id <> next").select(F.least("next", "doc_id").alias("u"), F.greatest("next", "doc_id").alias("v")).distinct()
-    counted = now.groupBy("bucket").agg(F.count_if(F.col("component") != F.col("main")).alias("outside"), F.count(F.lit(1)).alias("all"))
-    parts = now.join(counted, "bucket").join(sigs, "doc_id").withColumn("h", F.xxhash64("doc_id"))
+        tried = now.join(large.select("bucket"), "bucket", "left_semi").filter("doc_id <> next").select(F.col("next").alias("pivot"), F.least("next", "doc_id").alias("u"), F.greatest("next", "doc_id").alias("v")).distinct()
+    parts = now.join(counted, "bucket").join(sigs, "doc_id").withColumn("h", F.xxhash64("doc_id")).withColumn("out", F.col("component") != F.col("main"))
     parts = parts.withColumn("na", F.ceil(F.col("all") / BLOCK).cast("int")).withColumn("no", F.ceil(F.col("outside") / BLOCK).cast("int"))
     upto = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
-    left = parts.filter("component <> main").select("bucket", F.pmod("h", F.col("no")).cast("int").alias("i"), upto("na").alias("j"), F.col("doc_id").alias("x"), F.col("component").alias("cx"), F.col("sig").alias("su"))
-    right = parts.select("bucket", upto("no").alias("i"), F.pmod("h", F.col("na")).cast("int").alias("j"), F.col("doc_id").alias("y"), F.col("component").alias("cy"), F.col("sig").alias("sv"), (F.col("component") != F.col("main")).alias("out"))
-    met = left.join(right, ["bucket", "i", "j"]).filter((F.col("cx") != F.col("cy")) & (~F.col("out") | (F.col("x") < F.col("y"))) & (estimate("su", "sv") >= ESTIMATE_AT_LEAST))
-    rest = materialize(met.select(F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v")).distinct(), "minhash-near")
-    return materialize(found.unionByName(_with_sets(rest, docs, k, threshold)), "minhash-links")
+    fields = [F.col("doc_id").alias("doc"), "component", "band", "out", "sig"]
+    left = parts.filter("out").select("bucket", F.pmod("h", F.col("no")).cast("int").alias("i"), upto("na").alias("j"), F.lit(0).alias("side"), *fields)
+    right = parts.select("bucket", upto("no").alias("i"), F.pmod("h", F.col("na")).cast("int").alias("j"), F.lit(1).alias("side"), *fields)
+    rows = left.unionByName(right).withColumn("tile", F.xxhash64("bucket", "i", "j")).drop("bucket", "i", "j")
+    n = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    met = rows.repartition(n, "tile").sortWithinPartitions("tile", "side", "doc").mapInArrow(lean(_near_in_blocks(least)), TILES)
+    rest = _confirm(materialize(met, "minhash-near"), texts, k, threshold)
+    return materialize(found.unionByName(rest), "minhash-links")
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, threshold: int = THRESHOLD) -> DataFrame:
