@@ -19,7 +19,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from treesearch.llm.common import passes, payload
+from treesearch.llm.common import lean, passes, payload
 from treesearch.llm.minhash import _mix
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
@@ -27,13 +27,15 @@ ALPHA, SEED = 1.5, 23
 #: Bytes of a unit; a longer run without blanks is cut there (between characters only by chance, which byte pieces allow).
 UNIT = 192
 #: Nodes of the lattices that a task remembers; beyond it the memory starts anew, draws are the same.
-MEMORY_NODES = 3_000_000
+MEMORY_NODES = 1_500_000
+#: Bytes of text that one pass takes: its lattices hold some hundred bytes for each.
+PASS = 1 << 19
 _BLANK = "▁"
 
 
 @dataclass
 class Vocabulary:
-    """``pieces``: bytes by id (None for control pieces); prefix table sorted by hash with the id of a whole piece or -1."""
+    """``pieces``: bytes by id (None for control pieces). Prefixes with the id of a whole piece or -1: of one and two bytes in direct tables (-2: none), longer ones sorted by hash."""
 
     pieces: list[bytes | None]
     byte_ids: np.ndarray
@@ -42,6 +44,8 @@ class Vocabulary:
     weights: np.ndarray
     longest: int
     alone: np.ndarray
+    one: np.ndarray
+    two: np.ndarray
 
     @classmethod
     def load(cls, path: str = MODEL, alpha: float = ALPHA) -> Vocabulary:
@@ -75,14 +79,20 @@ class Vocabulary:
             raise ValueError("the model has no byte pieces")
         weights[byte_ids] = (n + 50.0) ** -alpha
         inner = {b for p, i in table.items() if i >= 0 and len(p) > 1 for b in p}
-        keys = list(table)
+        one, two = np.full(256, -2, np.int64), np.full(65536, -2, np.int64)
+        for p, i in table.items():
+            if len(p) == 1:
+                one[p[0]] = i
+            elif len(p) == 2:
+                two[p[0] << 8 | p[1]] = i
+        keys = [p for p in table if len(p) > 2]
         hashes = np.array([_hash(k) for k in keys], np.uint64)
         order = np.argsort(hashes)
         if len(np.unique(hashes)) != len(hashes):
             raise ValueError("prefix hashes clash")
         alone = np.ones(256, bool)
         alone[list(inner)] = False
-        return cls(pieces, byte_ids, hashes[order], np.array([table[k] for k in keys], np.int64)[order], weights, max(map(len, keys)), alone)
+        return cls(pieces, byte_ids, hashes[order], np.array([table[k] for k in keys], np.int64)[order], weights, max(map(len, keys)), alone, one, two)
 
     def decode(self, ids) -> str:
         raw = b"".join(self.pieces[i] or b"" for i in ids)
@@ -110,8 +120,17 @@ class _Lattices:
 
     def clear(self) -> None:
         self.key, self.end = np.zeros(0, np.uint64), np.zeros(0, np.int64)  # hash of a unit and its last node
-        self.first = np.zeros(1, np.int64)  # of a node's edges
-        self.cum, self.piece, self.back = np.zeros(0), np.zeros(0, np.int32), np.zeros(0, np.int16)
+        self.first = np.zeros(1 << 16, np.int64)  # of a node's edges
+        self.cum, self.piece, self.back = np.zeros(1 << 18), np.zeros(1 << 18, np.int32), np.zeros(1 << 18, np.int16)
+        self.nodes, self.n_edges = 0, 0
+
+    def _room(self, nodes: int, edges: int) -> None:
+        """Arrays grow by doubling, so that what is there is seldom copied."""
+        if self.nodes + nodes + 1 > len(self.first):
+            self.first = np.concatenate([self.first, np.zeros(max(len(self.first), nodes), np.int64)])
+        if self.n_edges + edges > len(self.cum):
+            more = max(len(self.cum), edges)
+            self.cum, self.piece, self.back = (np.concatenate([x, np.zeros(more, x.dtype)]) for x in (self.cum, self.piece, self.back))
 
     def edges(self, raw: np.ndarray, start: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(from byte, length, piece) over the concatenated units, positions counted in the concatenation."""
@@ -127,10 +146,17 @@ class _Lattices:
         for k in range(1, v.longest + 1):
             fits = left[alive] >= k
             alive, h = alive[fits], h[fits]
-            h = _step(h, text[alive + k - 1])
-            slot = np.minimum(np.searchsorted(v.hashes, h), len(v.hashes) - 1)
-            known = v.hashes[slot] == h
-            alive, h, ids = alive[known], h[known], v.ids[slot[known]]
+            last = text[alive + k - 1]
+            h = _step(h, last)
+            if k <= 2:
+                ids = v.one[last] if k == 1 else v.two[text[alive].astype(np.int64) << 8 | last]
+                known = ids > -2
+                ids = ids[known]
+            else:
+                slot = np.minimum(np.searchsorted(v.hashes, h), len(v.hashes) - 1)
+                known = v.hashes[slot] == h
+                ids = v.ids[slot[known]]
+            alive, h = alive[known], h[known]
             whole = np.flatnonzero(ids >= 0)
             if len(whole):
                 who = alive[whole]
@@ -190,21 +216,21 @@ class _Lattices:
         cum = running - np.repeat(before, count)
         last = first[1:][count > 0] - 1
         cum[last] = 2.0  # rounding must not lead past the last edge
-        nodes = len(self.first) - 1
-        base = len(self.cum)
-        self.first = np.concatenate([self.first, first[1:] + base])
-        self.cum, self.piece, self.back = np.concatenate([self.cum, cum]), np.concatenate([self.piece, piece.astype(np.int32)]), np.concatenate([self.back, n.astype(np.int16)])
-        keys = np.concatenate([self.key, keys])
-        ends = np.concatenate([self.end, nodes + heads + length - 1])
-        order = np.argsort(keys, kind="stable")
-        self.key, self.end = keys[order], ends[order]
+        self._room(len(count), len(cum))
+        nodes, base = self.nodes, self.n_edges
+        self.first[nodes + 1 : nodes + 1 + len(count)] = first[1:] + base
+        for held, new in ((self.cum, cum), (self.piece, piece), (self.back, n)):
+            held[base : base + len(cum)] = new
+        self.nodes, self.n_edges = nodes + len(count), base + len(cum)
+        at = np.searchsorted(self.key, keys)  # the new keys rise
+        self.key, self.end = np.insert(self.key, at, keys), np.insert(self.end, at, nodes + heads + length - 1)
 
     def last_nodes(self, keys: np.ndarray, raw: np.ndarray, start: np.ndarray, length: np.ndarray) -> np.ndarray:
         """The last node of each unit given by distinct ``keys``; unknown ones are filtered now."""
         slot = np.minimum(np.searchsorted(self.key, keys), max(0, len(self.key) - 1))
         new = np.flatnonzero(self.key[slot] != keys) if len(self.key) else np.arange(len(keys))
         if len(new):
-            if len(self.first) + int(length[new].sum()) > MEMORY_NODES:
+            if self.nodes + int(length[new].sum()) > MEMORY_NODES:
                 self.clear()
                 new = np.arange(len(keys))
             self.add(keys[new], raw, start[new], length[new])
@@ -284,6 +310,23 @@ def _with_blanks(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     return np.insert(raw, offsets[some], 0x20), offsets + np.concatenate([[0], np.cumsum(np.diff(offsets) > 0)])
 
 
+class _Bytes:
+    """The bytes of all pieces, for decoding many texts at once."""
+
+    def __init__(self, pieces: list[bytes | None]):
+        table = [p or b"" for p in pieces]
+        self.size = np.array([len(p) for p in table])
+        self.flat, self.begin = np.frombuffer(b"".join(table), np.uint8), np.cumsum(self.size) - self.size
+
+    def texts(self, ids: np.ndarray, at: np.ndarray) -> list[bytes]:
+        """The texts of the id runs ``at[i]..at[i+1]``, without their leading blank."""
+        n = self.size[ids]
+        ends = np.cumsum(n)
+        raw = self.flat[np.repeat(self.begin[ids] - (ends - n), n) + np.arange(int(n.sum()))].tobytes()
+        cut = np.concatenate([[0], ends])[at].tolist()
+        return [raw[a + 1 : b] for a, b in zip(cut, cut[1:], strict=False)]
+
+
 ENCODED = "doc_id long, n_bytes long, ids array<int>"
 _ENCODED = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("ids", pa.list_(pa.int32()))])
 
@@ -299,12 +342,12 @@ def encode(docs: DataFrame, path: str = MODEL, alpha: float = ALPHA, seed: int =
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lattices = _Lattices(vocabulary.value)
         for batch in batches:
-            for part in passes(batch, most=2 << 20):
+            for part in passes(batch, most=PASS):
                 raw, offsets = payload(part)
                 ids, at = sample(lattices, *_with_blanks(raw, offsets), row_keys(part.column("doc_id")), seed)
                 yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(np.diff(offsets), pa.int64()), pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(ids))], schema=_ENCODED)
 
-    return docs.select("doc_id", "text").mapInArrow(run, ENCODED)
+    return docs.select("doc_id", "text").mapInArrow(lean(run), ENCODED)
 
 
 def decode(encoded: DataFrame, path: str = MODEL) -> DataFrame:
@@ -313,20 +356,35 @@ def decode(encoded: DataFrame, path: str = MODEL) -> DataFrame:
     schema = pa.schema([*_ENCODED, ("text", pa.string())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = [p or b"" for p in pieces.value]
-        size = np.array([len(p) for p in table])
-        flat, begin = np.frombuffer(b"".join(table), np.uint8), np.cumsum(size) - size
+        table = _Bytes(pieces.value)
         for batch in batches:
             for first in range(0, batch.num_rows, 500):
                 part = batch.slice(first, 500)
                 lists = part.column("ids")
-                ids = lists.flatten().to_numpy(zero_copy_only=False)
                 at = np.concatenate([[0], np.cumsum(lists.value_lengths().to_numpy(zero_copy_only=False))])
-                n = size[ids]
-                ends = np.cumsum(n)
-                raw = flat[np.repeat(begin[ids] - (ends - n), n) + np.arange(int(n.sum()))].tobytes()
-                cut = np.concatenate([[0], ends])[at].tolist()
-                texts = [raw[a + 1 : b].decode("utf-8") if b > a else "" for a, b in zip(cut, cut[1:], strict=False)]
+                texts = [x.decode("utf-8") for x in table.texts(lists.flatten().to_numpy(zero_copy_only=False), at)]
                 yield pa.RecordBatch.from_arrays([*(part.column(c).cast(schema.field(c).type) for c in ("doc_id", "n_bytes", "ids")), pa.array(texts, pa.string())], schema=schema)
 
-    return encoded.select("doc_id", "n_bytes", "ids").mapInArrow(run, ENCODED + ", text string")
+    return encoded.select("doc_id", "n_bytes", "ids").mapInArrow(lean(run), ENCODED + ", text string")
+
+
+TRIP = "doc_id long, n_bytes long, n_pieces long, ids array<int>, decoded_sha256 string"
+_TRIP = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_pieces", pa.int64()), ("ids", pa.list_(pa.int32())), ("decoded_sha256", pa.string())])
+
+
+def round_trip(docs: DataFrame, path: str = MODEL, alpha: float = ALPHA, seed: int = SEED) -> DataFrame:
+    """:func:`encode` and :func:`decode` in one pass: ids and the digest of what they decode to."""
+    vocabulary = docs.sparkSession.sparkContext.broadcast(Vocabulary.load(path, alpha))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lattices, table = _Lattices(vocabulary.value), _Bytes(vocabulary.value.pieces)
+        for batch in batches:
+            for part in passes(batch, most=PASS):
+                raw, offsets = payload(part)
+                ids, at = sample(lattices, *_with_blanks(raw, offsets), row_keys(part.column("doc_id")), seed)
+                digests = [hashlib.sha256(x).hexdigest() for x in table.texts(ids, at)]
+                yield pa.RecordBatch.from_arrays(
+                    [part.column("doc_id").cast(pa.int64()), pa.array(np.diff(offsets), pa.int64()), pa.array(np.diff(at), pa.int64()), pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(ids)), pa.array(digests, pa.string())], schema=_TRIP
+                )
+
+    return docs.select("doc_id", "text").mapInArrow(lean(run), TRIP)

@@ -5,7 +5,6 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from treesearch.llm import ann, html_text, language, media, minhash, mixing, pieces, pseudo_likelihood, suffix_dedup, warc
 from treesearch.llm.common import table
@@ -34,9 +33,7 @@ def op5_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Sampled pieces of every text, with digests of the text and of what the pieces decode to."""
-    docs = table(spark, sf_dir, "documents")
-    decoded = pieces.decode(pieces.encode(docs))
-    return decoded.select("doc_id", "n_bytes", F.size("ids").cast("long").alias("n_pieces"), "ids", F.sha2(F.col("text").cast("binary"), 256).alias("decoded_sha256"))
+    return pieces.round_trip(table(spark, sf_dir, "documents"))
 
 
 def op7_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
