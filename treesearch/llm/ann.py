@@ -18,6 +18,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from treesearch.llm.common import lean
+
 SHARD_ROWS = 8192
 TREES, BITS = 14, 32
 #: Rows under the prefixes, counted in each tree, as a multiple of the shard's rows. Directions that
@@ -151,6 +153,6 @@ def nearest(vectors: DataFrame, k: int = NEIGHBOURS, every: int = QUERY_EVERY, e
                     for i in range(0, part.num_rows, QUERY_BLOCK):
                         yield answer(part.slice(i, QUERY_BLOCK))
 
-    found = dealt.select("shard", "dim", "kind", "vec_id", "v").mapInArrow(run, "query_id long, vec_id long, score double")
+    found = dealt.select("shard", "dim", "kind", "vec_id", "v").mapInArrow(lean(run), "query_id long, vec_id long, score double")
     by = W.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(by)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

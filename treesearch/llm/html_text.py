@@ -17,7 +17,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from treesearch.llm.common import passes
+from treesearch.llm.common import lean, passes
 
 _TOKEN = re.compile(r"<!--(?:.*?-->|.*\Z)|<[!?][^>]*+>|<(/?)([a-zA-Z][^\s/>]*+)((?>(?:\"[^\"]*+\"|'[^']*+'|[^'\">]++)*+)>|[^>]*+(?:>|\Z))", re.S)
 _ATTR = re.compile(r"""(?<![\w-])(class|id|role|style|itemprop|hidden|aria-hidden)(?![\w-])(?:\s*+=\s*+(?:"([^"]*+)"|'([^']*+)'|([^\s"'>]++)))?""", re.I)
@@ -418,4 +418,4 @@ def main_text(pages: DataFrame) -> DataFrame:
                 texts = extract([x or "" for x in part.column("html").to_pylist()], weights.value)
                 yield pa.RecordBatch.from_arrays([part.column("page_id").cast(pa.int64()), part.column("url").cast(pa.string()), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], schema=TEXT)
 
-    return pages.select("page_id", "url", "html").mapInArrow(run, "page_id long, url string, text string, n_chars long")
+    return pages.select("page_id", "url", "html").mapInArrow(lean(run), "page_id long, url string, text string, n_chars long")

@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from treesearch.llm.common import passes, payload
+from treesearch.llm.common import lean, passes, payload
 from treesearch.llm.minhash import _SPACE, _mix
 
 #: Bounds of the training sample: documents and segments for each language, and languages.
@@ -264,7 +264,7 @@ def predict(docs: DataFrame, net: Network) -> DataFrame:
                 names, scores = _answers(reader, part)
                 yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(names, pa.string()), pa.array(scores, pa.float64())], schema=PREDICTED)
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return docs.select("doc_id", "text").mapInArrow(lean(run), "doc_id long, lang_pred string, score double")
 
 
 def held_out() -> object:
@@ -292,4 +292,4 @@ def keep_identified(docs: DataFrame, least_score: float = 0.0) -> DataFrame:
                 kept = [i for i, (a, s) in enumerate(zip(names, scores, strict=True)) if a != UNDECIDED and s >= least_score]
                 yield pa.RecordBatch.from_arrays(part.take(pa.array(kept, pa.int64())).columns, names=batch.schema.names)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)

@@ -11,7 +11,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from treesearch.llm.common import passes
+from treesearch.llm.common import lean, passes
 
 WIDTH = 576
 FILL = 255
@@ -145,7 +145,7 @@ def store(docs: DataFrame, level: int = 1) -> DataFrame:
                     marks.append(bytes.fromhex(cosine_hash(image)))
                 yield pa.RecordBatch.from_arrays([ids.cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(media, pa.binary()), pa.array(marks, pa.binary())], schema=MEDIA)
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_bytes long, media binary, phash binary")
+    return docs.select("doc_id", "text").mapInArrow(lean(run), "doc_id long, n_bytes long, media binary, phash binary")
 
 
 READ = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()), ("feature", pa.string())])
@@ -165,4 +165,4 @@ def features(media: DataFrame) -> DataFrame:
                 cols = list(zip(*rows, strict=True)) or [[]] * 6
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("n_bytes"), *[pa.array(c, t.type) for c, t in zip(cols, list(READ)[2:], strict=True)]], schema=READ)
 
-    return media.select("doc_id", "n_bytes", "media").mapInArrow(run, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+    return media.select("doc_id", "n_bytes", "media").mapInArrow(lean(run), "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")

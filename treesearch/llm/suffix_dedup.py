@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from treesearch.llm.common import fresh_dir, materialize, passes, payload
+from treesearch.llm.common import fresh_dir, lean, materialize, passes, payload
 from treesearch.llm.suffix_sort import falling_suffixes
 
 LEAST = 50
@@ -466,7 +466,7 @@ def remove_repeats(docs: DataFrame, least: int = LEAST, digest_only: bool = Fals
     gives no rows. ``in_memory`` and ``budget`` bound what a shard's sort keeps in memory.
     """
     told, by_unit, root = _told(docs.select("doc_id", "text"), least, shards, in_memory, budget)
-    return by_unit(told).mapInArrow(_drop(root, least, digest_only, letters), KEPT)
+    return by_unit(told).mapInArrow(lean(_drop(root, least, digest_only, letters)), KEPT)
 
 
 def _told(docs: DataFrame, least: int, shards: int | None, in_memory: int, budget: int, carry: bool = False):
@@ -477,9 +477,9 @@ def _told(docs: DataFrame, least: int, shards: int | None, in_memory: int, budge
     root = fresh_dir(spark, "suffix-units")
     by_unit = lambda df: df.repartition(n, "unit").sortWithinPartitions("unit", "kind")
     by_owner = lambda df: df.repartitionById(n, F.col("to") % n)
-    told = by_owner(docs.mapInArrow(_ask(root, least, n, carry), ROW)).mapInArrow(_tell, ROW)
-    told = by_unit(told).mapInArrow(_send(root, least, n * SHARDS_A_PARTITION), ROW)
-    return materialize(by_owner(told).mapInArrow(_judge(least, in_memory, budget), ROW), "suffix-told"), by_unit, root
+    told = by_owner(docs.mapInArrow(lean(_ask(root, least, n, carry)), ROW)).mapInArrow(lean(_tell), ROW)
+    told = by_unit(told).mapInArrow(lean(_send(root, least, n * SHARDS_A_PARTITION)), ROW)
+    return materialize(by_owner(told).mapInArrow(lean(_judge(least, in_memory, budget)), ROW), "suffix-told"), by_unit, root
 
 
 def without_repeats(docs: DataFrame, least: int = LEAST, shards: int | None = None, in_memory: int = 1 << 22, budget: int = 64 << 20) -> DataFrame:
@@ -493,4 +493,4 @@ def without_repeats(docs: DataFrame, least: int = LEAST, shards: int | None = No
     schema = to_arrow_schema(given.drop("_id", "_text").schema)
     told, by_unit, root = _told(given.withColumnsRenamed({"doc_id": "_doc_id", "_id": "doc_id", "_text": "text"}), least, shards, in_memory, budget, True)
     schema = pa.schema([pa.field("_null", pa.bool_()) if f.name == "_null" else pa.field(f.name, f.type, True) for f in schema])
-    return by_unit(told).mapInArrow(_rewrite(root, least, schema, docs.columns), docs.schema)
+    return by_unit(told).mapInArrow(lean(_rewrite(root, least, schema, docs.columns)), docs.schema)

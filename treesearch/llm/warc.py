@@ -22,7 +22,7 @@ from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treesearch.llm.common import fresh_dir, materialize
+from treesearch.llm.common import fresh_dir, lean, materialize
 
 LEAST_BYTES = 100
 BLOCK_LINES = 2000
@@ -135,7 +135,7 @@ def write_archives(records: DataFrame, root: str, level: int = 3) -> DataFrame:
             if out is not None:
                 out.close()
 
-    return materialize(records.mapInArrow(run, ENTRY), "warc-entries")
+    return materialize(records.mapInArrow(lean(run), ENTRY), "warc-entries")
 
 
 _BLOCK = pa.schema([("first_key", pa.string()), ("file", pa.string()), ("start", pa.int64()), ("length", pa.int64()), ("lines", pa.int64())])
@@ -175,7 +175,7 @@ def write_index(entries: DataFrame, root: str, block_lines: int = BLOCK_LINES) -
             if out is not None:
                 out.close()
 
-    return materialize(ranged.mapInArrow(run, "first_key string, file string, start long, length long, lines long"), "warc-directory")
+    return materialize(ranged.mapInArrow(lean(run), "first_key string, file string, start long, length long, lines long"), "warc-directory")
 
 
 def _range(store, base: str, file: str, start: int, length: int, handles: dict) -> bytes:
@@ -222,7 +222,7 @@ def read_captures(directory: DataFrame, root: str, payloads: bool = False) -> Da
         for h in handles.values():
             h.close()
 
-    return directory.repartition(n, "file", "start").mapInArrow(run, READ)
+    return directory.repartition(n, "file", "start").mapInArrow(lean(run), READ)
 
 
 class CaptureIndex:
