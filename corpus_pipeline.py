@@ -38,8 +38,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Sampled pieces of each text, with the digest of what they decode to."""
-    decoded = pieces.decode(pieces.encode(docs))
-    return decoded.select("doc_id", "n_bytes", F.size("ids").cast("long").alias("n_pieces"), "ids", F.sha2(F.col("text").cast("binary"), 256).alias("decoded_sha256"))
+    return pieces.round_trip(docs)
 
 
 STAGES = [
