@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import time
 
 from treesearch.bounds import fathom
 from treesearch.contract import Delta, Hints, Incumbent
@@ -236,3 +237,18 @@ class Routing(_Grow):
             first = tour[starts[-1]]
             go = [s for s in go if s > first]
         return [Delta(((1, s, 0),), lower) for s in go] + ([Delta(((1, 0, 0),), lower)] if at else [])
+
+
+class SlowedSolver:
+    """Another solver whose nodes take ``seconds`` longer: by computing, so that cores are really used."""
+
+    deterministic = True
+
+    def __init__(self, inner, seconds: float):
+        self.inner, self.seconds = inner, seconds
+
+    def expand(self, chain: list[Delta], state: Incumbent, hints: Hints) -> list[Delta]:
+        end = time.perf_counter() + self.seconds
+        while time.perf_counter() < end:
+            sum(range(500))
+        return self.inner.expand(chain, state, hints)
