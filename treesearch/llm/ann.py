@@ -49,8 +49,8 @@ class Forest:
         weights = np.uint64(1) << np.arange(BITS - 1, -1, -1, dtype=np.uint64)
         return np.stack([((x @ p.T) > 0).astype(np.uint64) @ weights for p in self.planes])
 
-    def ranges(self, queries: np.ndarray, enough: float) -> tuple[np.ndarray, np.ndarray]:
-        """(from, to) in each tree's order, trees x queries, at the depth where the trees' rows together suffice."""
+    def ranges(self, queries: np.ndarray, enough: float, least: int = 1) -> tuple[np.ndarray, np.ndarray]:
+        """(from, to) in each tree's order, trees x queries, at the depth where the trees' rows together suffice and one tree has ``least`` of them."""
         codes = self._codes(np.column_stack([queries, np.zeros(len(queries))]))
         n, need = len(self.ids), enough * len(self.ids)
         low, high = np.zeros(codes.shape, np.int64), np.full(codes.shape, n)
@@ -60,7 +60,7 @@ class Forest:
             start = codes[:, open_at] // width * width
             a = np.stack([np.searchsorted(c, s, side="left") for c, s in zip(self.codes, start, strict=True)])
             b = np.stack([np.searchsorted(c, s + width, side="left") for c, s in zip(self.codes, start, strict=True)])
-            done = (b - a).sum(axis=0) >= need
+            done = ((b - a).sum(axis=0) >= need) & ((b - a).max(axis=0) >= min(n, least))
             low[:, open_at[done]], high[:, open_at[done]] = a[:, done], b[:, done]
             open_at = open_at[~done]
             if not len(open_at):
@@ -69,7 +69,7 @@ class Forest:
 
     def search(self, query_ids: np.ndarray, queries: np.ndarray, k: int, enough: float) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
         """For each query its number and at most k (row, score), nearest first, ties to the smaller id; its own id is left out."""
-        low, high = self.ranges(queries, enough)
+        low, high = self.ranges(queries, enough, 4 * k + 1)
         held: list[list[np.ndarray]] = [[] for _ in query_ids]
         for t in range(self.trees):
             pair = low[t] * (len(self.ids) + 1) + high[t]
