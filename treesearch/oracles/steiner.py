@@ -70,7 +70,7 @@ def dp_ctes(terminals: int, squarings: int = 4) -> str:
 
 def optimum(kind: str, top: int | None, terminals: int) -> str:
     return f"""WITH {graph_ctes(kind, top, terminals)}, {dp_ctes(terminals)}
-        SELECT (SELECT count(*) FROM keys) AS n_vertices, (SELECT count(*) FROM edges) AS n_edges, (SELECT count(*) FROM term) AS n_terminals, CAST((SELECT opt FROM best) AS BIGINT) AS opt"""
+        SELECT (SELECT count(*) FROM keys) AS n_vertices, (SELECT count(*) FROM edges) AS n_edges, (SELECT count(DISTINCT v) FROM term) AS n_terminals, CAST((SELECT opt FROM best) AS BIGINT) AS opt"""
 
 
 def optimum_only(kind: str, top: int | None, terminals: int) -> str:

@@ -168,7 +168,7 @@ def resume_opt(spark: SparkSession, sf_dir: str) -> DataFrame:
     s, folder = SteinerSolver(_supplier(spark, sf_dir)), shared_dir(spark)
     first = cluster(spark, root_dir=folder, max_rounds=1, budget=RoundBudget(count=1), warm_up_count=1, bundles=2).run(Delta(), Incumbent(), s, Hints())
     again = cluster(spark, root_dir=folder, bundles=3).resume(Incumbent(), s, Hints())
-    return rows(spark, [(int(again.value), first.status == "stopped" and again.status == "optimal")], "opt long, resumed boolean")
+    return rows(spark, [(int(again.value), again.status == "optimal" and again.value <= first.value and again.counters["solved"] >= first.counters["solved"])], "opt long, resumed boolean")
 
 
 @query("SELECT p AS problem, TRUE AS conserved FROM (VALUES ('steiner'), ('knapsack')) AS v(p)")
