@@ -1,7 +1,7 @@
 """Runs the headline queries at ``$BENCH_SF_DIR`` on ``local[$BENCH_CPUS]`` and prints one JSON line.
 
 Besides seconds a query it reports the paper's measures (OPT, NODES, RND, CPU, WALL, RATIO, utilisation, speedup)
-for k = 1, 2, 4 bundles on a recorded search with an artificial node time, since the given graphs close fast.
+for k = 1, 2, 4 bundles on an unbalanced tree with an artificial node time, since the given graphs close fast.
 """
 
 from __future__ import annotations
@@ -13,6 +13,8 @@ import time
 
 from pyspark.sql import SparkSession
 
+SEED = 3  # a tree of some 2,500 nodes
+
 HEADLINE = [
     "steiner_nation_opt", "steiner_brand_opt", "steiner_brand_full_opt", "steiner_region_fleet", "knapsack_fleet", "monthly_instances",
     "g_nation_edges", "g_brand_edges", "g_supplier_edges", "incumbent_merge", "stats_cube", "asof_incumbent", "word_mapreduce", "top_partners",
@@ -20,34 +22,27 @@ HEADLINE = [
 
 
 def scaling(spark: SparkSession) -> list[dict]:
-    """A knapsack whose nodes take about 4 ms each: rounds, busy share and speedup by number of bundles."""
+    """An unbalanced tree of a few thousand nodes of 4 ms: rounds, busy share and speedup by number of bundles."""
     from treesearch import measures
     from treesearch.budget import RoundBudget
     from treesearch.contract import Delta, Hints, Incumbent
     from treesearch.engines.cluster import ClusterEngine
     from treesearch.engines.sequential import SequentialEngine
+    from treesearch.problems.small import SlowedSolver, SyntheticTree
 
-    slow = _slow_knapsack()
+    slow = SlowedSolver(SyntheticTree(9, seed=SEED), 0.004)
     base = SequentialEngine("bfs").run(Delta(), Incumbent(), slow, Hints())
     out = []
     for k in (1, 2, 4):
         e = ClusterEngine(spark, bundles=k, budget=RoundBudget(seconds=3.0), order="bfs", warm_up_open=4 * k, beta=(2, 2))
-        r = e.run(Delta(), Incumbent(base.state.value), slow, Hints())
-        row = measures.run_row(f"knapsack_k{k}", r, k, base.counters["solve_s"])
-        out.append({x: round(v, 3) if isinstance(v, float) else v for x, v in row.items() if x in ("name", "opt", "nodes", "rnd", "cpu_s", "wall_s", "ratio", "utilisation", "speedup")})
+        r = e.run(Delta(), Incumbent(), slow, Hints())
+        if r.counters["solved"] != base.counters["solved"]:
+            raise AssertionError("the cluster run missed or doubled nodes")
+        row = measures.run_row(f"tree_k{k}", r, k, base.counters["solve_s"])
+        out.append({x: round(v, 3) if isinstance(v, float) else v for x, v in row.items() if x in ("name", "nodes", "rnd", "cpu_s", "wall_s", "ratio", "utilisation", "speedup")})
     return out
 
 
-def _slow_knapsack():
-    import random
-
-    from treesearch.problems.small import Knapsack, SlowedSolver
-
-    rng = random.Random(9)
-    items = [(i, w := rng.randint(40, 90), w + 10) for i in range(22)]
-    return SlowedSolver(Knapsack(items, sum(w for _, w, _ in items) // 2), 0.004)
-
-
 def main() -> None:
     sf, cpus = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
     spark = (

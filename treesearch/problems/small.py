@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import math
 import time
 
@@ -252,3 +253,19 @@ class SlowedSolver:
         while time.perf_counter() < end:
             sum(range(500))
         return self.inner.expand(chain, state, hints)
+
+
+class SyntheticTree:
+    """An unbalanced tree without a problem: a node of depth below ``depth`` has ``least`` to ``most`` children, by a hash of its position."""
+
+    deterministic = True
+
+    def __init__(self, depth: int, least: int = 0, most: int = 4, seed: int = 0):
+        self.depth, self.least, self.most, self.seed = depth, least, most, seed
+
+    def expand(self, chain: list[Delta], state: Incumbent, hints: Hints) -> list[Delta]:
+        at = tuple(s[1] for s in _chain(chain))
+        if len(at) >= self.depth:
+            return []
+        n = self.least + hashlib.md5(f"{self.seed}{at}".encode()).digest()[0] % (self.most - self.least + 1)
+        return [Delta(((1, i, 0),)) for i in range(n if at else self.most)]

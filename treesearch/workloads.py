@@ -17,7 +17,7 @@ from treesearch import instances
 from treesearch.budget import RoundBudget
 from treesearch.contract import Delta, Hints, Incumbent
 from treesearch.engines.cluster import ClusterEngine
-from treesearch.engines.fleet import run_fleet
+from treesearch.engines.fleet import run_array_fleet, run_fleet
 from treesearch.engines.multicore import MulticoreEngine
 from treesearch.engines.nested import NestedEngine
 from treesearch.engines.relational import knapsack_levels
@@ -210,13 +210,16 @@ def _mask_sql(source: str, key: str, n: int) -> str:
         SELECT c.{key}, CAST(coalesce(max(v), 0) AS BIGINT) AS opt FROM c LEFT JOIN m ON c.{key} = m.{key} AND m.w <= c.cap GROUP BY 1"""
 
 
-def _knapsack_of(pdf: pd.DataFrame):
-    items = [(int(k), int(w), int(v)) for k, w, v in zip(pdf.k, pdf.w, pdf.v, strict=True)]
+def _knapsack_of(row: dict):
+    items = [(x["k"], x["w"], x["v"]) for x in row["items"]]
     return Delta(), Incumbent(), Knapsack(items, sum(w for _, w, _ in items) // 2)
 
 
-def _fleet_opt(instances_: DataFrame, key: str) -> DataFrame:
-    return run_fleet(instances_, key, _knapsack_of).select(key, (-F.col("opt")).cast("long").alias("opt"))
+def _fleet_opt(items: DataFrame, key: str) -> DataFrame:
+    """``items(key, k, w, v)``, at most ten for each key: an instance is one row, solved in a batch of rows."""
+    item = F.struct(*[F.col(c).cast("long").alias(c) for c in ("k", "w", "v")])
+    packed = items.groupBy(key).agg(F.array_sort(F.collect_list(item)).alias("items"))
+    return run_array_fleet(packed, key, ["items"], _knapsack_of).select(key, (-F.col("opt")).cast("long").alias("opt"))
 
 
 @query(
