@@ -276,26 +276,41 @@ def _send(root: str, least: int, shards: int):
     return run
 
 
+def _letters(raw: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """``raw`` as letters above 0, another letter at ``ends``, and 0 behind. One byte a letter if bytes that UTF-8 never uses leave room, else two."""
+    used = np.bincount(np.delete(raw, ends), minlength=256)
+    if not used[[0xC0, 0xC1, 0xFF]].any():
+        text = np.append(raw, np.uint8(0))
+        text[:-1] += raw < 0xC0
+        text[ends] = 0xFF
+        return text
+    text = np.append(raw.astype(np.uint16) + 2, np.uint16(0))
+    text[ends] = 1
+    return text
+
+
 def _group_minima(contents: list[bytes], ids: np.ndarray, least: int, in_memory: int, budget: int) -> list[np.ndarray]:
     """For each content the smallest document of each of its windows, over all contents."""
     lengths = np.fromiter((len(c) for c in contents), np.int64, len(contents))
     starts = np.cumsum(lengths + 1) - lengths - 1
-    text = np.append(np.frombuffer(b"\xff".join(contents) + b"\xff", np.uint8).astype(np.uint16) + 2, np.uint16(0))
-    ends = starts + lengths
-    text[ends] = 1  # between contents; below every byte
-    owner = np.repeat(np.arange(len(contents), dtype=np.int32), lengths + 1)
+    text, ends = _letters(np.frombuffer(b"\xff".join(contents) + b"\xff", np.uint8), starts + lengths), starts + lengths
+    n = len(text) - 1
+    own_id = np.repeat(ids, lengths + 1)  # of each window; none where less than a window is left of the content
+    left = np.repeat(ends, lengths + 1)
+    left -= np.arange(n)
+    own_id[left < least] = NEVER
+    del left
     found = np.full(len(text), NEVER)
     held_pos: list[np.ndarray] = []
     held_n = 0
 
     def close(pos: np.ndarray, heads: np.ndarray) -> None:
-        valid_id = np.where(ends[owner[pos]] - pos >= least, ids[owner[pos]], NEVER)
-        low = np.minimum.reduceat(valid_id, heads)
+        low = np.minimum.reduceat(own_id[pos], heads)
         found[pos] = np.repeat(low, np.diff(np.append(heads, len(pos))))
 
     carry_pos, carry_low = [], NEVER
     for pos, shared in falling_suffixes(text, least, in_memory, budget):
-        pos, shared = (pos[pos < len(owner)], shared[pos < len(owner)]) if pos.max() >= len(owner) else (pos, shared)
+        pos, shared = (pos[pos < n], shared[pos < n]) if pos.max() >= n else (pos, shared)
         if not len(pos):
             continue
         heads = np.flatnonzero(shared < least)
@@ -303,14 +318,14 @@ def _group_minima(contents: list[bytes], ids: np.ndarray, least: int, in_memory:
             stop = int(heads[0]) if len(heads) else len(pos)
             go = pos[:stop]
             carry_pos.append(go)
-            carry_low = min(carry_low, int(np.where(ends[owner[go]] - go >= least, ids[owner[go]], NEVER).min()))
+            carry_low = min(carry_low, int(own_id[go].min()))
             if not len(heads):
                 continue
             pos, heads = pos[stop:], heads - stop
         for go in carry_pos:
             found[go] = carry_low
         last = pos[heads[-1] :]  # may go on in the next block
-        carry_pos, carry_low = [last], int(np.where(ends[owner[last]] - last >= least, ids[owner[last]], NEVER).min())
+        carry_pos, carry_low = [last], int(own_id[last].min())
         if heads[-1]:
             close(pos[: heads[-1]], heads[:-1])
     for go in carry_pos:

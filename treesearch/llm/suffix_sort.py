@@ -122,7 +122,7 @@ class _Text:
         self.seeds = seeds if n > 1 else np.array([0])
         self.seed_no = np.full(n, -1, np.int32 if n < 2**31 else np.int64)
         self.seed_no[self.seeds] = np.arange(len(self.seeds))
-        self.letters = np.unique(text)
+        self.letters = np.flatnonzero(np.bincount(text)).astype(text.dtype) if text.dtype.itemsize <= 2 else np.unique(text)
 
     def run(self, pos: int) -> int:
         return int(self.run_ends[np.searchsorted(self.run_ends, pos, side="right")]) - pos
@@ -228,11 +228,12 @@ def _induce(x: _Text, seeds: np.ndarray, shared: np.ndarray | None, cap: int, bu
         q.close()
 
 
-def _fours(t: np.ndarray) -> np.ndarray:
-    """At each position its letter and the next three as one number, first letter lowest; nothing stands behind the end."""
-    if t.dtype.itemsize == 2:
-        return np.ndarray((len(t),), "<u8", np.append(t, np.zeros(4, t.dtype)), strides=(2,))
-    return t
+def _many(t: np.ndarray) -> tuple[np.ndarray, int]:
+    """(at each position as many letters as 64 bits hold in one number, first letter lowest; how many), zeros behind the end."""
+    size = t.dtype.itemsize
+    if size <= 2:
+        return np.ndarray((len(t),), "<u8", np.append(t, np.zeros(8 // size, t.dtype)), strides=(size,)), 8 // size
+    return t, 1
 
 
 def _same_as_before(x: _Text, seeds: np.ndarray) -> np.ndarray:
@@ -241,14 +242,13 @@ def _same_as_before(x: _Text, seeds: np.ndarray) -> np.ndarray:
     length = nxt[x.seed_no[seeds]] - seeds + 1
     same = np.zeros(len(seeds), bool)
     at = np.flatnonzero(length[1:] == length[:-1]) + 1
-    many = _fours(x.t)
-    step = 4 if many is not x.t else 1
+    many, step = _many(x.t)
     k = 0
     while len(at):
         a, b = many[seeds[at] + k], many[seeds[at - 1] + k]
         left = length[at] - k
-        if step == 4:
-            out = np.maximum(0, 4 - left).astype(np.uint64) * np.uint64(16)
+        if step > 1:
+            out = np.maximum(0, step - left).astype(np.uint64) * np.uint64(64 // step)
             equal = ((a ^ b) << out) == 0
         else:
             equal = a == b
@@ -260,10 +260,9 @@ def _same_as_before(x: _Text, seeds: np.ndarray) -> np.ndarray:
     return same
 
 
-def _by_doubling(names: np.ndarray) -> np.ndarray:
-    """Base case within memory: order of the suffixes of ``names``; only suffixes that still tie are sorted again."""
+def _by_doubling(names: np.ndarray, order: np.ndarray) -> np.ndarray:
+    """Base case within memory: order of the suffixes of ``names``, from their ``order`` by first name; only suffixes that still tie are sorted again."""
     m = len(names)
-    order = np.argsort(names)
     rank = names.astype(np.int64)
     sorted_rank = rank[order]
     heads = np.append(True, sorted_rank[1:] != sorted_rank[:-1])
@@ -289,8 +288,8 @@ def _by_doubling(names: np.ndarray) -> np.ndarray:
 
 def _shared_with_before(t: np.ndarray, seeds: np.ndarray, cap: int) -> np.ndarray:
     out = np.zeros(len(seeds), np.uint8)
-    many = _fours(t)
-    if many is t:
+    many, step = _many(t)
+    if step == 1:
         n, at = len(t), np.arange(1, len(seeds))
         for k in range(cap):
             at = at[(seeds[at] + k < n) & (seeds[at - 1] + k < n)]
@@ -300,11 +299,11 @@ def _shared_with_before(t: np.ndarray, seeds: np.ndarray, cap: int) -> np.ndarra
             out[at] = k + 1
         return out
     here, before, at = seeds[1:], seeds[:-1], np.arange(1, len(seeds))
-    for k in range(0, cap, 4):  # the last letter is unique, so no two positions agree up to the end
+    for k in range(0, cap, step):  # the last letter is unique, so no two positions agree up to the end
         x = many[here + k] ^ many[before + k]
         equal = x == 0
-        low = x & (~x + np.uint64(1))
-        out[at] = np.minimum(cap, k + np.where(equal, 4, (low > 0xFFFF).astype(np.uint8) + (low > 0xFFFFFFFF) + (low > 0xFFFFFFFFFFFF)))
+        below = np.bitwise_count(~x & (x - np.uint64(1))) // (64 // step)  # letters below the lowest bit that differs
+        out[at] = np.minimum(cap, k + np.where(equal, step, below))
         at, here, before = at[equal], here[equal], before[equal]
         if not len(at):
             break
@@ -320,7 +319,7 @@ def sorted_seeds(x: _Text, in_memory: int, budget: int) -> np.ndarray:
         return order
     string = np.empty(len(order), np.int64)
     string[x.seed_no[order]] = names
-    sub = _by_doubling(string) if len(string) <= in_memory else suffix_array(string, in_memory, budget)
+    sub = _by_doubling(string, x.seed_no[order].astype(np.int64)) if len(string) <= in_memory else suffix_array(string, in_memory, budget)
     return x.seeds[sub]
 
 
