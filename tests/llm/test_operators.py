@@ -500,3 +500,16 @@ def test_forest_descends_to_the_longest_prefix():
         depth = max(max(c) for c in common)
         for t in range(f.trees):
             assert set(f.order[t, low[t, q] : high[t, q]].tolist()) == {i for i in range(300) if common[t][i] >= depth}
+
+
+@pytest.mark.parametrize("letters", [b"ab", bytes([0, 97, 0xC0, 0xFF])])
+def test_group_minima_for_any_bytes(letters):
+    rng = random.Random(len(letters))
+    contents = list({bytes(rng.choice(letters) for _ in range(rng.randint(6, 14))) for _ in range(60)})
+    ids = np.array([rng.randint(0, 9) for _ in contents])
+    first = {}
+    for c, i in zip(contents, ids.tolist(), strict=True):
+        for k in range(len(c) - 5):
+            first[c[k : k + 6]] = min(first.get(c[k : k + 6], 99), i)
+    got = suffix_dedup._group_minima(contents, ids, 6, 1 << 20, 1 << 20)
+    assert [g.tolist() for g in got] == [[first[c[k : k + 6]] for k in range(len(c) - 5)] for c in contents]
