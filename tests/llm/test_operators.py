@@ -240,6 +240,38 @@ def test_conditional_probabilities_sum_to_one():
     assert np.exp(logs).sum() == pytest.approx(1, abs=1e-4)
 
 
+def test_rare_words_have_probabilities_of_their_own(spark, monkeypatch):
+    """Words beyond the vocabulary are scored by their counts in all documents, and never sum to more than their entry."""
+    monkeypatch.setattr(pseudo_likelihood, "PART_WORDS", 500)  # several parts of the hash space
+    frequent = " ".join(f"f{i}" for i in range(1000))
+    known = " ".join(f"r{i}" for i in range(400))
+    rows = [(d, frequent, None, None, None) for d in range(12)] + [(100 + d, known, None, None, None) for d in range(8)]
+    rows += [(200, " ".join(f"once{i}" for i in range(400)), None, None, None), (200, known, None, None, None)]
+    frame = spark.createDataFrame(rows, DOCS).repartition(3)
+    laid = pseudo_likelihood.lay_out(frame)
+    counts = pseudo_likelihood.count_words(laid)
+    vocabulary, net = pseudo_likelihood.fit(laid, counts)
+    got = {}
+    for r in pseudo_likelihood.score(laid, counts, vocabulary, net).collect():
+        got.setdefault(r["doc_id"], []).append(r["log_likelihood"])
+    assert len(got) == 21 and sum(map(len, got.values())) == 22
+    once, again = sorted(got[200])
+    assert again == pytest.approx(got[100][0])
+    assert (again - once) / 400 > 1.5  # log 9 apart in their entries, about the same entries
+    words = [w for _, text, *_ in rows for w in text.split()]
+    kinds = sorted(set(words))
+    raw = " ".join(kinds).encode()
+    hashes, _ = minhash.word_hashes(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]))
+    n = np.array([words.count(w) for w in kinds])
+    entry = vocabulary.tokens(hashes)
+    p = np.exp(vocabulary.within(entry, n))
+    for e in range(1, pseudo_likelihood.SHARED + 1):
+        own = entry == e
+        if own.any():
+            assert p[own].sum() == pytest.approx(n[own].sum() / (n[own].sum() + own.sum()))
+    assert (p[entry > pseudo_likelihood.SHARED] == 1).all() and (entry <= pseudo_likelihood.SHARED).sum() == 1800 - 960
+
+
 # 5. media
 
 
