@@ -226,3 +226,20 @@ def test_sudoku():
     r = SequentialEngine("dfs").run(Delta(), Incumbent(), Sudoku(4, {(0, 0): 1, (1, 2): 2, (2, 1): 3}), Hints())
     cells = {(a, b): v for a, b, v in r.state.solution}
     assert cells[(0, 0)] == 1 and all({cells[(i, j)] for j in range(4)} == {1, 2, 3, 4} for i in range(4))
+
+
+def test_vector_pairs_of_many_vectors(spark, tmp_path):
+    """Exact neighbours of more vectors than one block, or one small table, holds."""
+    import numpy as np
+
+    from treesearch import instances
+
+    n, m = 4100, 3
+    x = np.random.default_rng(5).standard_normal((n, 3))
+    spark.createDataFrame([(i, v) for i, v in enumerate(x.tolist())] + [(n, None), (n + 1, [0.0] * 3)], "vec_id long, embedding array<double>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    got = {(r["a"], r["b"], r["n"]) for r in instances.vector_pairs(spark, str(tmp_path), m).collect()}
+    unit = x / np.sqrt((x * x).sum(axis=1, keepdims=True))
+    d = np.maximum(1, np.floor(1000 * (1 - np.round(unit @ unit.T, 9)) + 0.5)).astype(int)
+    np.fill_diagonal(d, 10_000)
+    near = np.argsort(d, axis=1, kind="stable")[:, :m]
+    assert got == {(min(p, q), max(p, q), int(d[p, q])) for p in range(n) for q in near[p].tolist()}

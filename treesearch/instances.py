@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -10,6 +14,8 @@ from treesearch.problems.steiner.graph import Graph
 
 #: Rows of a dimension that a join may send to every executor; checked by counting.
 MOST_BROADCAST_ROWS = 200_000
+#: Vectors that are compared with as many others at once.
+VECTOR_BLOCK = 1024
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -62,16 +68,57 @@ def supplier_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _pairs_within(table(spark, sf_dir, "lineitem").select("l_orderkey", F.col("l_suppkey").cast("long").alias("supp")), "l_orderkey", "supp")
 
 
-def vector_pairs(spark: SparkSession, sf_dir: str, m: int, most: int = 4000) -> DataFrame:
-    """``a, b, n``: n = round(1000 x (1 - cosine)), at least 1, of the m nearest of each vector; exact, for instances of up to ``most`` vectors."""
+def _vector_blocks(vectors: DataFrame) -> DataFrame:
+    """``vec_id, x, norm`` as rows of up to VECTOR_BLOCK vectors, by key, each of length 1."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for start in range(0, batch.num_rows, VECTOR_BLOCK):
+                part = batch.slice(start, VECTOR_BLOCK).sort_by("vec_id")
+                x = np.array(part.column("x").to_pylist(), "<f8") / part.column("norm").to_numpy()[:, None]
+                yield pa.RecordBatch.from_pydict({"ids": [part.column("vec_id").to_pylist()], "x": pa.array([x.tobytes()], pa.binary())})
+
+    return vectors.mapInArrow(run, "ids array<long>, x binary")
+
+
+def _nearest_of_blocks(pairs: DataFrame, m: int) -> DataFrame:
+    """``p, q, n`` of pairs of blocks: for each vector of a left block the m nearest of the right blocks that follow each other beside it."""
+    none = np.int16(np.iinfo(np.int16).max)
+
+    def emit(ids: np.ndarray, n: np.ndarray, q: np.ndarray) -> pa.RecordBatch:
+        met = n < none
+        return pa.RecordBatch.from_arrays([pa.array(np.broadcast_to(ids[:, None], n.shape)[met]), pa.array(q[met]), pa.array(n[met].astype(np.int64))], names=["p", "q", "n"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        left, best = None, None
+        for batch in batches:
+            for i in range(batch.num_rows):
+                r = batch.slice(i, 1).to_pylist()[0]
+                a, b = (np.array(r[k], np.int64) for k in ("ids", "ids2"))
+                x, y = (np.frombuffer(r[k], "<f8").reshape(len(ids), -1) for k, ids in (("x", a), ("x2", b)))
+                n = np.maximum(1, np.floor(1000 * (1 - np.round(x @ y.T, 9)) + 0.5)).astype(np.int16)
+                n[a[:, None] == b] = none
+                at = np.argsort(n, axis=1, kind="stable")[:, :m]
+                n, q = np.take_along_axis(n, at, axis=1), b[at]
+                if best is not None and r["x"] == left[1] and np.array_equal(a, left[0]):
+                    n, q = np.hstack([best[0], n]), np.hstack([best[1], q])
+                    at = np.lexsort((q, n), axis=1)[:, :m]
+                    n, q = np.take_along_axis(n, at, axis=1), np.take_along_axis(q, at, axis=1)
+                elif best is not None:
+                    yield emit(left[0], *best)
+                left, best = (a, r["x"]), (n, q)
+        if best is not None:
+            yield emit(left[0], *best)
+
+    return pairs.mapInArrow(run, "p long, q long, n long")
+
+
+def vector_pairs(spark: SparkSession, sf_dir: str, m: int) -> DataFrame:
+    """``a, b, n``: n = round(1000 x (1 - cosine)), at least 1, of the m nearest of each vector; exact at every size: blocks of vectors meet all blocks and keep the m best."""
     v = table(spark, sf_dir, "embeddings").filter("embedding is not null").select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("x"))
-    if v.count() > most:
-        raise ValueError("too many vectors for exact neighbours; pick a subset")
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    v = v.withColumn("norm", F.sqrt(dot("x", "x"))).filter("norm > 0")
-    left = v.select(F.col("vec_id").alias("p"), F.col("x").alias("xp"), F.col("norm").alias("np"))
-    right = v.select(F.col("vec_id").alias("q"), F.col("x").alias("xq"), F.col("norm").alias("nq"))
-    near = left.join(F.broadcast(right), F.col("p") != F.col("q")).select("p", "q", F.greatest(F.lit(1), F.round(1000 * (1 - F.round(dot("xp", "xq") / (F.col("np") * F.col("nq")), 9)))).cast("long").alias("n"))
+    blocks = _vector_blocks(v.withColumn("norm", F.sqrt(dot("x", "x"))).filter("norm > 0"))
+    near = _nearest_of_blocks(blocks.crossJoin(blocks.select(F.col("ids").alias("ids2"), F.col("x").alias("x2"))), m)
     kept = near.withColumn("r", F.row_number().over(W.partitionBy("p").orderBy("n", "q"))).filter(F.col("r") <= m)
     return kept.select(*unordered(F.col("p"), F.col("q")), "n").distinct()
 
