@@ -243,3 +243,20 @@ def test_vector_pairs_of_many_vectors(spark, tmp_path):
     np.fill_diagonal(d, 10_000)
     near = np.argsort(d, axis=1, kind="stable")[:, :m]
     assert got == {(min(p, q), max(p, q), int(d[p, q])) for p in range(n) for q in near[p].tolist()}
+
+
+def test_common_strings_join_documents(spark, tmp_path, monkeypatch):
+    """Copies form a class, and a passage of many documents joins all of them, in blocks."""
+    from treesearch.operators import graphs
+
+    monkeypatch.setattr(graphs, "STRING_BLOCK", 4)
+    common = " ".join(f"c{i}" for i in range(10))
+    texts = {d: f"{common} own{d} " + " ".join(f"w{d // 2}x{i}" for i in range(8)) for d in range(20)} | {100 + d: "the same nine words in a text of many" for d in range(12)} | {200: None, 201: "short"}
+    spark.createDataFrame(list(texts.items()), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    classes = {r["doc_id"]: r["rep"] for r in graphs.doc_classes(spark, str(tmp_path)).collect()}
+    assert classes == {d: d for d in range(20)} | {100 + d: 100 for d in range(12)}
+    got = {(r["u"], r["v"]): r["n"] for r in graphs.doc_class_pairs(spark, str(tmp_path)).collect()}
+    words = {d: texts[d].split() for d in set(classes.values())}
+    sets = {d: {tuple(w[i : i + 8]) for i in range(len(w) - 7)} for d, w in words.items()}
+    want = {(u, v): len(sets[u] & sets[v]) for u in sets for v in sets if u < v and sets[u] & sets[v]}
+    assert got == want and len(got) == 190

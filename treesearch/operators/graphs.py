@@ -134,14 +134,62 @@ _RARE = """w AS (SELECT doc_id, list_filter(string_split_regex(text, '[ \\t\\n\\
     f AS (SELECT s FROM s GROUP BY 1 HAVING count(*) BETWEEN 2 AND 8)"""
 
 
+_CLASSES = (
+    _RARE.partition("f AS")[0]
+    + """k AS (SELECT doc_id, string_agg(s, chr(1) ORDER BY s) AS k FROM s GROUP BY 1),
+    c AS (SELECT doc_id, min(doc_id) OVER (PARTITION BY k) AS rep FROM k)"""
+)
+#: Documents of one string that meet as many others at once.
+STRING_BLOCK = 256
+
+
+def word_strings(docs: DataFrame) -> DataFrame:
+    """``doc_id, s``: the distinct strings of eight words of each document, hashed."""
+    words = docs.select("doc_id", F.expr(r"filter(split(text, '[ \\t\\n\\r\\x0B\\f]+'), x -> x <> '')").alias("ws"))
+    at = F.explode(F.sequence(F.lit(1), F.size("ws") - 7)).alias("i")
+    return words.filter(F.size("ws") >= 8).select("doc_id", "ws", at).select("doc_id", F.md5(F.array_join(F.slice("ws", F.col("i"), 8), " ")).alias("s")).distinct()
+
+
+def string_classes(strings: DataFrame) -> DataFrame:
+    """``doc_id, rep``: the least document with the same set of strings."""
+    keys = settle(strings.groupBy("doc_id").agg(F.sha2(F.array_join(F.array_sort(F.collect_list("s")), ""), 256).alias("k")))
+    return keys.join(keys.groupBy("k").agg(F.min("doc_id").alias("rep")), "k").select("doc_id", "rep")
+
+
+def shared_strings(strings: DataFrame) -> DataFrame:
+    """``u, v, n``: all pairs of documents that share strings, however common; the documents of a common string meet in blocks, and strings of the same documents once."""
+    counted = strings.groupBy("s").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
+    block = F.pmod(F.xxhash64("doc_id"), F.ceil(F.col("n") / STRING_BLOCK)).alias("k")
+    blocks = strings.join(counted, "s").select("s", "doc_id", "n", block).groupBy("s", "k").agg(F.array_sort(F.collect_list("doc_id")).alias("a"), F.first("n").alias("n"))
+    blocks = settle(blocks)
+    few = blocks.filter(F.col("n") <= STRING_BLOCK).select("a", F.col("a").alias("b"), F.lit(True).alias("same"))
+    many = blocks.filter(F.col("n") > STRING_BLOCK).select("s", "k", "a")
+    met = many.join(many.select("s", F.col("k").alias("k2"), F.col("a").alias("b")), "s").filter("k <= k2").select("a", "b", (F.col("k") == F.col("k2")).alias("same"))
+    weighed = few.unionByName(met).groupBy("a", "b", "same").agg(F.count(F.lit(1)).alias("n"))
+    pairs = weighed.select(F.explode("a").alias("x"), "b", "same", "n").select("x", F.explode("b").alias("y"), "same", "n").filter("x < y or (not same and x > y)")
+    return pairs.groupBy(F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v")).agg(F.sum("n").alias("n"))
+
+
 @query(f"WITH {_RARE} SELECT a.doc_id AS u, b.doc_id AS v, count(*) AS n FROM f JOIN s AS a USING (s) JOIN s AS b USING (s) WHERE a.doc_id < b.doc_id GROUP BY 1, 2")
 def doc_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents that share a rare string of eight words: one that stands in two to eight documents. Common strings join nothing, so the pairs of a string are few."""
-    words = instances.table(spark, sf_dir, "documents").select("doc_id", F.expr(r"filter(split(text, '[ \\t\\n\\r\\x0B\\f]+'), x -> x <> '')").alias("ws"))
-    at = F.explode(F.sequence(F.lit(1), F.size("ws") - 7)).alias("i")
-    shingles = words.filter(F.size("ws") >= 8).select("doc_id", "ws", at).select("doc_id", F.md5(F.array_join(F.slice("ws", F.col("i"), 8), " ")).alias("s")).distinct()
+    """Documents that share a rare string of eight words: one that stands in two to eight documents. Common strings join nothing, so the pairs of a string are few; ``doc_class_pairs`` has all strings."""
+    shingles = word_strings(instances.table(spark, sf_dir, "documents"))
     counted = shingles.groupBy("s").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("low")).filter("n between 2 and 8").select("s")
     rare = shingles.join(counted, "s").groupBy("s").agg(F.array_sort(F.collect_list("doc_id")).alias("ds"))
     first = rare.select("ds", F.posexplode("ds").alias("i", "u"))
     pairs = first.select("u", F.explode(F.slice("ds", F.col("i") + 2, F.greatest(F.size("ds") - F.col("i") - 1, F.lit(0)))).alias("v"))
     return pairs.groupBy("u", "v").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(f"WITH {_CLASSES} SELECT doc_id, rep FROM c")
+def doc_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents with the same strings of eight words, by the least of them; documents of fewer words have none."""
+    return string_classes(word_strings(instances.table(spark, sf_dir, "documents")))
+
+
+@query(f"WITH {_CLASSES}, r AS (SELECT s.doc_id, s.s FROM s JOIN c ON s.doc_id = c.doc_id WHERE c.doc_id = c.rep) SELECT a.doc_id AS u, b.doc_id AS v, count(*) AS n FROM r AS a JOIN r AS b USING (s) WHERE a.doc_id < b.doc_id GROUP BY 1, 2")
+def doc_class_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Shared strings of eight words, rare or common, of all pairs of classes; with ``doc_classes`` these are the pairs of all documents."""
+    strings = settle(word_strings(instances.table(spark, sf_dir, "documents")))
+    heads = string_classes(strings).filter("doc_id = rep").select("doc_id")
+    return shared_strings(strings.join(heads, "doc_id", "left_semi"))
