@@ -260,3 +260,21 @@ def test_common_strings_join_documents(spark, tmp_path, monkeypatch):
     sets = {d: {tuple(w[i : i + 8]) for i in range(len(w) - 7)} for d, w in words.items()}
     want = {(u, v): len(sets[u] & sets[v]) for u in sets for v in sets if u < v and sets[u] & sets[v]}
     assert got == want and len(got) == 190
+
+
+def test_fleets_report_no_stopped_search(spark, monkeypatch):
+    """A registered fleet searches each instance to its end, whatever the cap of nodes is."""
+    import random
+
+    from treesearch import workloads
+    from treesearch.budget import Count
+    from treesearch.engines import fleet
+
+    monkeypatch.setattr(fleet, "Count", lambda n: Count(2))
+    rng = random.Random(3)
+    items = [(g, k, rng.randint(20, 60), rng.randint(1, 97)) for g in range(12) for k in range(10)]
+    got = {r["g"]: r["opt"] for r in workloads._fleet_opt(spark.createDataFrame(items, "g long, k long, w long, v long"), "g").collect()}
+    for g in range(12):
+        own = [(w, v) for h, _, w, v in items if h == g]
+        sums = [(sum(w for i, (w, _) in enumerate(own) if m >> i & 1), sum(v for i, (_, v) in enumerate(own) if m >> i & 1)) for m in range(1 << 10)]
+        assert got[g] == max(v for w, v in sums if w <= sum(w for w, _ in own) // 2)

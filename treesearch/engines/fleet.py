@@ -13,24 +13,25 @@ from treesearch.contract import Hints
 from treesearch.engines.sequential import SequentialEngine
 
 
-def run_fleet(instances: DataFrame, key: str, build: Callable[[pd.DataFrame], tuple[Any, Any, Any]], node_cap: int = 100_000, order: str = "dfs", hints: Hints | None = None) -> DataFrame:
+def run_fleet(instances: DataFrame, key: str, build: Callable[[pd.DataFrame], tuple[Any, Any, Any]], node_cap: int | None = 100_000, order: str = "dfs", hints: Hints | None = None) -> DataFrame:
     """``key, opt, nodes, status`` for each group of ``instances``.
 
     ``build(rows) -> (root, state, solver)``. One shuffle by key; instances are independent, so groups are
-    small by nature. Status ``stopped`` marks an instance above the cap, which the cluster engine can finish.
+    small by nature. Status ``stopped`` marks an instance above the cap, which the cluster engine can finish;
+    with no cap every instance is searched to its end.
     """
     kind = dict(instances.dtypes)[key]
     hints = hints or Hints()
 
     def solve(rows: pd.DataFrame) -> pd.DataFrame:
         root, state, solver = build(rows)
-        r = SequentialEngine(order, budget=Count(node_cap)).run(root, state, solver, hints)
+        r = SequentialEngine(order, budget=None if node_cap is None else Count(node_cap)).run(root, state, solver, hints)
         return pd.DataFrame({key: [rows[key].iloc[0]], "opt": [float(r.state.value)], "nodes": [int(r.counters["solved"])], "status": [r.status]})
 
     return instances.groupBy(key).applyInPandas(solve, f"{key} {kind}, opt double, nodes long, status string")
 
 
-def run_array_fleet(instances: DataFrame, key: str, columns: list[str], build: Callable[[dict], tuple[Any, Any, Any]], node_cap: int = 100_000, order: str = "dfs", hints: Hints | None = None) -> DataFrame:
+def run_array_fleet(instances: DataFrame, key: str, columns: list[str], build: Callable[[dict], tuple[Any, Any, Any]], node_cap: int | None = 100_000, order: str = "dfs", hints: Hints | None = None) -> DataFrame:
     """As :func:`run_fleet` for instances that are one row each (arrays in ``columns``): no shuffle at all."""
     import pyarrow as pa
 
@@ -42,7 +43,7 @@ def run_array_fleet(instances: DataFrame, key: str, columns: list[str], build: C
             keys, out = b.column(0), []
             for r in b.to_pylist():
                 root, state, solver = build(r)
-                x = SequentialEngine(order, budget=Count(node_cap)).run(root, state, solver, hints)
+                x = SequentialEngine(order, budget=None if node_cap is None else Count(node_cap)).run(root, state, solver, hints)
                 out.append((float(x.state.value), int(x.counters["solved"]), x.status))
             yield pa.RecordBatch.from_arrays([keys, pa.array([x[0] for x in out], pa.float64()), pa.array([x[1] for x in out], pa.int64()), pa.array([x[2] for x in out], pa.string())], names=[key, "opt", "nodes", "status"])
 

@@ -87,7 +87,7 @@ def steiner_region_fleet(spark: SparkSession, sf_dir: str) -> DataFrame:
         g = Graph.from_rows(zip(pdf.u, pdf.v, pdf.w, strict=True), pdf.ts.iloc[0])
         return Delta(), Incumbent(), SteinerSolver(g)
 
-    return run_fleet(fleet, "r_regionkey", build).select("r_regionkey", F.col("opt").cast("long").alias("opt"))
+    return run_fleet(fleet, "r_regionkey", build, node_cap=None).select("r_regionkey", F.col("opt").cast("long").alias("opt"))
 
 
 _SUPPLIER_OPT = optimum_only("supplier", 4, 12)
@@ -219,7 +219,7 @@ def _fleet_opt(items: DataFrame, key: str) -> DataFrame:
     """``items(key, k, w, v)``, at most ten for each key: an instance is one row, solved in a batch of rows."""
     item = F.struct(*[F.col(c).cast("long").alias(c) for c in ("k", "w", "v")])
     packed = items.groupBy(key).agg(F.array_sort(F.collect_list(item)).alias("items"))
-    return run_array_fleet(packed, key, ["items"], _knapsack_of).select(key, (-F.col("opt")).cast("long").alias("opt"))
+    return run_array_fleet(packed, key, ["items"], _knapsack_of, node_cap=None).select(key, (-F.col("opt")).cast("long").alias("opt"))
 
 
 @query(
