@@ -456,16 +456,22 @@ def test_archives(spark):
     schema = "page_id long, url string, html string, extra string"
     big = "<p>" + "same " * 40 + "</p>"
     rows = [(5, "http://a.org/x", big, ""), (3, "http://b.a.org:8080/y?q#f", big, ""), (9, "http://a.org/x", "small", ""), (8, "http://c.org/", "small", ""), (7, None, None, ""), (4, "::bad url\r\n x", "é" * 99 + "\r\n\r\nWARC/1.1", ""), (3, "http://b.a.org:8080/y?q#f", big, "")]
-    directory, root = warc.archive(spark.createDataFrame(rows, schema))
-    got = sorted((r["page_id"], r["payload_bytes"], r["payload_digest"], r["record_type"], r["refers_to"]) for r in warc.read_captures(directory, root, True).collect())
+    rows += [(20, "http://a.org/ {x", "braces", ""), (21, 'http://a.org/ {"page_id": 1}\n["', "quotes", ""), (22, "http://\ud7ff\u2028/ü {", "lines", ""), (23, " ", "blank", ""), (24, "http://a.org/ {x", "again", "")]
+    given = spark.createDataFrame(rows, schema)
+    files, root = warc.archive(given)
+    got = sorted((r["page_id"], r["payload_bytes"], r["payload_digest"], r["record_type"], r["refers_to"]) for r in warc.read_captures(given.select("url"), files, root, True).collect())
     digest = lambda t: hashlib.sha256((t or "").encode()).hexdigest()
     want = [(p, len((h or "").encode()), digest(h), "revisit" if p == 5 else "response", 3 if p == 5 else None) for p, _, h, _ in rows]
     assert got == sorted(want, key=str) or sorted(map(str, got)) == sorted(map(str, want))
-    index = warc.CaptureIndex(spark, directory, root)
+    index = warc.CaptureIndex(files, root)
     assert {x["page_id"] for x in index.find("https://www.a.org/x")} == {5, 9}
+    assert {x["page_id"] for x in index.find("http://a.org/ {x")} == {20, 24}
     assert index.find("http://nowhere.org/") == []
-    d2, r2 = warc.archive(spark.createDataFrame([], schema))
-    assert warc.read_captures(d2, r2).collect() == []
+    some = spark.createDataFrame([("http://www.c.org",), ("http://nowhere.org/",), ("http://a.org/x",), ("http://a.org/x#y",)], "url string")
+    assert sorted(r["page_id"] for r in warc.read_captures(some, files, root).collect()) == [5, 8, 9]
+    none = spark.createDataFrame([], schema)
+    d2, r2 = warc.archive(none)
+    assert warc.read_captures(none.select("url"), d2, r2).collect() == [] and warc.read_captures(some, d2, r2).collect() == []
 
 
 def test_index_over_many_blocks(spark):
@@ -474,10 +480,20 @@ def test_index_over_many_blocks(spark):
     from treesearch.llm.common import fresh_dir
 
     root = fresh_dir(spark, "warc")
-    index = warc.CaptureIndex(spark, warc.write_index(warc.write_archives(records, root), root, 20), root)
+    files = warc.write_index(warc.write_archives(records, root), root, 20)
+    index = warc.CaptureIndex(files, root)
     for i in (0, 13, 450, 899):
         found = index.find(f"http://h{i % 97}.org/{i}")
         assert [x["page_id"] for x in found] == [i] and found[0]["payload"] == f"text {i}".encode()
+    urls = spark.createDataFrame([(u,) for _, u, _ in rows[::3]], "url string")
+    assert sorted(r["page_id"] for r in warc.read_captures(urls, files, root).collect()) == list(range(0, 900, 3))
+    # one URL fills most blocks and several files
+    rows = [(i, "http://same.org/" if i % 3 else f"http://h{i % 7}.org/", f"text {i}") for i in range(700)]
+    given = spark.createDataFrame(rows, "page_id long, url string, html string")
+    root = fresh_dir(spark, "warc")
+    files = warc.write_index(warc.write_archives(warc.plan_records(given), root), root, 20)
+    assert sorted(r["page_id"] for r in warc.read_captures(given.select("url"), files, root).collect()) == list(range(700))
+    assert len(warc.CaptureIndex(files, root).find("https://same.org")) == sum(i % 3 > 0 for i in range(700))
 
 
 def test_keys():

@@ -48,26 +48,47 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share, from ``spark.checkpoint.dir``; set here only where it is unset."""
+    """The folder that driver and executors share, from ``spark.checkpoint.dir``; one process alone may do without it."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         found = "file:///tmp/checkpoints"
     if spark.sparkContext.getCheckpointDir() is None:
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
+def _files(spark: SparkSession, path: str):
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return place.getFileSystem(spark._jsc.hadoopConfiguration()), place
+
+
 def fresh_dir(spark: SparkSession, kind: str) -> str:
-    """A new folder in the shared folder; made by whoever writes to it first."""
-    return f"{shared_dir(spark)}/{kind}-{uuid.uuid4().hex}"
+    """A new folder in the shared folder, which goes when the session's process ends."""
+    path = f"{shared_dir(spark)}/{kind}-{uuid.uuid4().hex}"
+    files, place = _files(spark, path)
+    files.mkdirs(place)
+    files.deleteOnExit(place)
+    return path
 
 
 def materialize(df: DataFrame, kind: str = "step") -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back: later stages never recompute it."""
     spark = df.sparkSession
     path = fresh_dir(spark, kind)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    df.write.mode("overwrite").parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._folder = path
+    return out
+
+
+def discard(df: DataFrame | None) -> None:
+    """Delete what :func:`materialize` wrote, once no plan reads it any more."""
+    path = getattr(df, "_folder", None)
+    if path:
+        files, place = _files(df.sparkSession, path)
+        files.delete(place, True)
 
 
 def broadcast_if(df: DataFrame, rows: int, most: int) -> DataFrame:
@@ -75,6 +96,27 @@ def broadcast_if(df: DataFrame, rows: int, most: int) -> DataFrame:
     return F.broadcast(df) if rows <= most else df
 
 
+#: A key with more rows than this counts as hot; so many of the hottest are met by broadcast.
+HOT_ROWS, MOST_HOT = 4096, 20_000
+
+
+def hottest(counts: DataFrame, key: str, n: str = "n") -> list:
+    """The keys with the most rows, of those above ``HOT_ROWS``: a fixed number at most. Any other key then holds less than one in ``MOST_HOT`` of all rows."""
+    return [r[key] for r in counts.filter(F.col(n) > HOT_ROWS).orderBy(F.col(n).desc()).select(key).limit(MOST_HOT).collect()]
+
+
+def join_unique(many: DataFrame, one: DataFrame, key: str, hot: list, how: str = "inner") -> DataFrame:
+    """``many`` joined by ``key`` with ``one``, which has a row for each key. Rows of ``hot`` keys stay where they are: their rows of ``one`` go to all tasks."""
+    if not hot:
+        return many.join(one, key, how)
+    kind = many.schema[key].dataType
+    keys = F.broadcast(many.sparkSession.createDataFrame([(k,) for k in hot], f"{key} {kind.simpleString()}"))
+    few = F.broadcast(one.join(keys, key, "left_semi"))
+    met = many.join(keys, key, "left_semi").join(few, key, how)
+    rest = many.join(keys, key, "left_anti").join(one, key, how)
+    return met.unionByName(rest)
+
+
 def passes(batch: pa.RecordBatch, column: str = "text", most: int = PASS_BYTES) -> Iterator[pa.RecordBatch]:
     """Slices of ``batch`` whose texts hold about ``most`` bytes together."""
     n = batch.num_rows

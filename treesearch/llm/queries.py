@@ -45,8 +45,9 @@ def op8_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
-    directory, root = warc.archive(table(spark, sf_dir, "pages"))
-    return warc.read_captures(directory, root).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    pages = table(spark, sf_dir, "pages")
+    files, root = warc.archive(pages)
+    return warc.read_captures(pages.select("url"), files, root).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
 def op10_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,10 +1,12 @@
 """WARC archives with revisit records and a two-level capture index, all in the shared folder.
 
 Archives: one file for each writing task, each record a gzip member of its own. Index: lines of
-reversed-host keys, sorted over all files, in compressed blocks; a sparse directory holds the first
-key of each block. A lookup searches the directory by bisection, then the block, and reads one byte
-range. Files get a name of their own for each attempt of a task and only those named in the committed
-rows count, so a lost executor or a second attempt leaves nothing wrong behind.
+reversed-host keys, sorted over all files, in compressed blocks; the sparse directory of a file, the
+first key of each block, stands behind its blocks, and the frame of the files names the first key of each.
+A lookup bisects the files, a file's directory and the block's lines, and then reads byte ranges; many
+lookups are dealt by file and by block, so that each directory and block is read once. Files get a
+name of their own for each attempt of a task and only those named in the committed rows count, so a
+lost executor or a second attempt leaves nothing wrong behind.
 """
 
 from __future__ import annotations
@@ -138,57 +140,90 @@ def write_archives(records: DataFrame, root: str, level: int = 3) -> DataFrame:
     return materialize(records.mapInArrow(lean(run), ENTRY), "warc-entries")
 
 
-_BLOCK = pa.schema([("first_key", pa.string()), ("file", pa.string()), ("start", pa.int64()), ("length", pa.int64()), ("lines", pa.int64())])
+FILES = "first_key string, file string, start long, length long, blocks long"
+_FILES = pa.schema([("first_key", pa.string()), ("file", pa.string()), ("start", pa.int64()), ("length", pa.int64()), ("blocks", pa.int64())])
 
 
 def write_index(entries: DataFrame, root: str, block_lines: int = BLOCK_LINES) -> DataFrame:
-    """Sorts the entries by key into compressed blocks under ``root``; returns the sparse directory, a row for each block."""
+    """Sorts the entries by key into files of compressed blocks under ``root``; returns a row for each file: its first key and where its directory stands."""
     order = ["key", "page_id", "file", "start"]
     n = max(1, int(entries.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     ranged = entries.repartitionByRange(n, *order).sortWithinPartitions(*order)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, base = fs.FileSystem.from_uri(root)
-        out, name, at, held = None, f"index-{uuid.uuid4().hex}.gz", 0, []
+        out, name, at, held, directory = None, f"index-{uuid.uuid4().hex}.gz", 0, [], []
 
-        def flush():
+        def put(lines: list[str]) -> int:
             nonlocal out, at
             if out is None:
                 store.create_dir(base, recursive=True)
                 out = store.open_output_stream(f"{base}/{name}", compression=None)
-            packed = _pack("\n".join(line for _, line in held).encode("utf-8", "surrogatepass"), 6)
+            packed = _pack("\n".join(lines).encode(), 6)
             out.write(packed)
-            row = (held[0][0], name, at, len(packed), len(held))
             at += len(packed)
+            return len(packed)
+
+        def flush() -> None:
+            start = at
+            directory.append(json.dumps([held[0][0], start, put([line for _, line in held])]))
             held.clear()
-            return pa.RecordBatch.from_arrays([pa.array([v], t.type) for v, t in zip(row, _BLOCK, strict=True)], schema=_BLOCK)
 
         try:
             for batch in batches:
                 for r in batch.to_pylist():
-                    held.append((r["key"], r["key"] + " " + json.dumps({k: r[k] for k in ("page_id", "url", "digest", "kind", "file", "start", "length")})))
+                    held.append((r["key"], json.dumps([r["key"], {k: r[k] for k in ("page_id", "url", "digest", "kind", "file", "start", "length")}])))
                     if len(held) >= block_lines:
-                        yield flush()
+                        flush()
             if held:
-                yield flush()
+                flush()
+            if directory:
+                start = at
+                row = (json.loads(directory[0])[0], name, start, put(directory), len(directory))
         finally:
             if out is not None:
                 out.close()
+        if directory:
+            yield pa.RecordBatch.from_arrays([pa.array([v], t.type) for v, t in zip(row, _FILES, strict=True)], schema=_FILES)
+
+    return materialize(ranged.mapInArrow(lean(run), FILES), "warc-files")
+
+
+class _Reader:
+    """Byte ranges of the files under ``root``; a few stay open."""
+
+    def __init__(self, root: str):
+        self.store, self.base = fs.FileSystem.from_uri(root)
+        self.handles: dict = {}
+
+    def range(self, file: str, start: int, length: int) -> bytes:
+        if file not in self.handles:
+            if len(self.handles) >= 64:
+                self.handles.pop(next(iter(self.handles))).close()
+            self.handles[file] = self.store.open_input_file(f"{self.base}/{file}")
+        return self.handles[file].read_at(length, start)
+
+    def lines(self, file: str, start: int, length: int) -> list:
+        """A block's or a directory's lines, which begin with their key."""
+        return [json.loads(line) for line in _unpack(self.range(file, start, length)).decode().split("\n")]
 
-    return materialize(ranged.mapInArrow(lean(run), "first_key string, file string, start long, length long, lines long"), "warc-directory")
+    def capture(self, entry: dict) -> tuple:
+        return _capture(self.range(entry["file"], entry["start"], entry["length"]), entry)
+
+    def close(self) -> None:
+        for h in self.handles.values():
+            h.close()
+        self.handles.clear()
 
 
-def _range(store, base: str, file: str, start: int, length: int, handles: dict) -> bytes:
-    if file not in handles:
-        if len(handles) >= 64:
-            handles.pop(next(iter(handles))).close()
-        handles[file] = store.open_input_file(f"{base}/{file}")
-    return handles[file].read_at(length, start)
+def _holding(first: list[str], key: str) -> range:
+    """Which of the sorted runs that begin with the keys ``first`` may hold ``key``: equal keys may fill several, and begin at the end of one."""
+    return range(max(0, bisect.bisect_left(first, key) - 1), bisect.bisect_right(first, key))
 
 
-def block_entries(store, base: str, block: dict, handles: dict) -> list[tuple[str, dict]]:
-    text = _unpack(_range(store, base, block["file"], block["start"], block["length"], handles)).decode("utf-8", "surrogatepass")
-    return [(k, json.loads(v)) for k, _, v in (line.partition(" {") for line in text.split("\n")) for v in ["{" + v]]
+def _of_key(lines: list, key: str) -> list[dict]:
+    low, high = bisect.bisect_left(lines, key, key=lambda x: x[0]), bisect.bisect_right(lines, key, key=lambda x: x[0])
+    return [e for _, e in lines[low:high]]
 
 
 READ = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, payload binary"
@@ -205,58 +240,87 @@ def _capture(raw: bytes, entry: dict) -> tuple:
     return number(fields["WARC-Record-ID"]), entry["url"], int(fields["X-Payload-Length"]), said, kind, refers, body if kind == "response" else None
 
 
-def read_captures(directory: DataFrame, root: str, payloads: bool = False) -> DataFrame:
-    """Every record of the archives, through directory, blocks and byte ranges; digests of payloads are computed anew and tested."""
-    n = max(1, int(directory.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+def read_captures(urls: DataFrame, files: DataFrame, root: str, payloads: bool = False) -> DataFrame:
+    """Every capture of the URLs in the first column of ``urls``, once each; digests of payloads are computed anew and tested.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        store, base = fs.FileSystem.from_uri(root)
-        handles: dict = {}
+    The first keys of the index files (a row for each task that wrote one) go to all tasks. URLs become
+    distinct keys, dealt by index file, whose directory gives the blocks; these are dealt in turn.
+    A URL without captures gives no row; URLs of one key (scheme, ``www.`` and fragment do not count) give its captures once.
+    """
+    spark = urls.sparkSession
+    n = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    listed = sorted(((r["first_key"], r["file"], r["start"], r["length"]) for r in files.collect()), key=lambda r: r[:2])
+    given = spark.sparkContext.broadcast(listed)
+
+    def to_files(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        first = [r[0] for r in given.value]
         for batch in batches:
-            for block in batch.to_pylist():
-                rows = [_capture(_range(store, base, e["file"], e["start"], e["length"], handles), e) for _, e in block_entries(store, base, block, handles)]
-                if not payloads:
-                    rows = [(*r[:-1], None) for r in rows]
-                for first in range(0, len(rows), 256):
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t.type) for c, t in zip(zip(*rows[first : first + 256], strict=True), _READ, strict=True)], schema=_READ)
-        for h in handles.values():
-            h.close()
+            keys = sorted({reversed_host_key(u) for u in batch.column(0).to_pylist()})
+            rows = [(given.value[i][1], k) for k in keys for i in _holding(first, k)]
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.string()) for c in zip(*rows, strict=True)] if rows else [pa.array([], pa.string())] * 2, names=["index", "key"])
+
+    def to_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        reader, places = _Reader(root), {r[1]: r[2:] for r in given.value}
+        at, first, directory = None, [], []
+        for batch in batches:
+            rows = []
+            for index, key in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                if index != at:
+                    at, directory = index, reader.lines(index, *places[index])
+                    first = [d[0] for d in directory]
+                rows += [(index, *directory[i][1:], key) for i in _holding(first, key)]
+            yield pa.RecordBatch.from_pydict({c: pa.array([r[j] for r in rows], t) for j, (c, t) in enumerate((("index", pa.string()), ("start", pa.int64()), ("length", pa.int64()), ("key", pa.string())))})
+        reader.close()
 
-    return directory.repartition(n, "file", "start").mapInArrow(lean(run), READ)
+    def to_records(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        reader, at, lines, rows, size = _Reader(root), None, [], [], 0
+
+        def out() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(c, t.type) for c, t in zip(zip(*rows, strict=True), _READ, strict=True)], schema=_READ)
+
+        for batch in batches:
+            for block in zip(*(batch.column(c).to_pylist() for c in ("index", "start", "length", "key")), strict=True):
+                if block[:3] != at:
+                    at, lines = block[:3], reader.lines(*block[:3])
+                for e in _of_key(lines, block[3]):
+                    r = reader.capture(e)
+                    rows.append(r if payloads else (*r[:-1], None))
+                    size += len(r[-1] or b"") if payloads else 64
+                    if size > 1 << 20:
+                        yield out()
+                        rows, size = [], 0
+        if rows:
+            yield out()
+        reader.close()
+
+    wanted = urls.select(F.col(urls.columns[0]).cast("string").alias("url")).mapInArrow(lean(to_files), "index string, key string").distinct()
+    blocks = wanted.repartition(n, "index").sortWithinPartitions("index", "key").mapInArrow(lean(to_blocks), "index string, start long, length long, key string")
+    return blocks.repartition(n, "index", "start").sortWithinPartitions("index", "start", "key").mapInArrow(lean(to_records), READ)
 
 
 class CaptureIndex:
-    """Lookup by URL. The sparse directory (a row for each 2000 captures) is read once, sorted."""
+    """Lookup of one URL. The first keys of the index files are held; directories are read as they are met."""
 
-    def __init__(self, spark: SparkSession, directory: DataFrame, root: str, most_blocks: int = 5_000_000):
-        if directory.count() > most_blocks:
-            raise ValueError("the directory is too large for one reader; filter it by first_key first")
-        self.blocks = sorted((r.asDict() for r in directory.collect()), key=lambda b: (b["first_key"], b["file"], b["start"]))
-        self.first = [b["first_key"] for b in self.blocks]
-        self.store, self.base = fs.FileSystem.from_uri(root)
-        self.handles: dict = {}
+    def __init__(self, files: DataFrame, root: str):
+        self.files = sorted((r["first_key"], r["file"], r["start"], r["length"]) for r in files.collect())  # a row for each task that wrote one
+        self.reader = _Reader(root)
 
     def find(self, url: str) -> list[dict]:
         """All captures of the URL, by page_id; a revisit carries no payload."""
         key, found = reversed_host_key(url), []
-        at = max(0, bisect.bisect_left(self.first, key) - 1)
-        while at < len(self.blocks) and self.first[at] <= key:
-            lines = block_entries(self.store, self.base, self.blocks[at], self.handles)
-            i = bisect.bisect_left(lines, key, key=lambda x: x[0])
-            while i < len(lines) and lines[i][0] == key:
-                e = lines[i][1]
-                got = _capture(_range(self.store, self.base, e["file"], e["start"], e["length"], self.handles), e)
-                found.append(dict(zip(_READ.names, got, strict=True)))
-                i += 1
-            at += 1
-        return found
+        for f in _holding([x[0] for x in self.files], key):
+            _, file, start, length = self.files[f]
+            directory = self.reader.lines(file, start, length)
+            for b in _holding([d[0] for d in directory], key):
+                found += [self.reader.capture(e) for e in _of_key(self.reader.lines(file, *directory[b][1:]), key)]
+        return [dict(zip(_READ.names, x, strict=True)) for x in found]
 
 
 def archive(pages: DataFrame) -> tuple[DataFrame, str]:
-    """Writes archives and index of ``pages`` (``page_id, url, html``; other columns are ignored): (directory, root).
+    """Writes archives and index of ``pages`` (``page_id, url, html``; other columns are ignored): (index files, root).
 
-    A null html is an empty payload, a null url an empty key; rows with the smallest page_id of a
-    payload are all responses if that id repeats; an empty table gives an empty directory.
+    A null html is an empty payload, a null url an empty key; URLs may hold any characters; rows with the
+    smallest page_id of a payload are all responses if that id repeats; an empty table gives no index files.
     """
     root = fresh_dir(pages.sparkSession, "warc")
     return write_index(write_archives(plan_records(pages), root), root), root
