@@ -26,8 +26,10 @@ _MARKS = re.compile(r"[.,;:!?]")
 
 # Element names of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template textarea title iframe svg math select object canvas xmp noembed noframes".split())
+RAW = frozenset("script style template textarea title iframe select noframes".split())
+HEAD = frozenset("title meta link base script style template noscript basefont bgsound".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big button cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var center nobr".split())
+INLINE |= frozenset("math mrow mi mo mn ms mtext mspace msup msub msubsup mfrac msqrt mroot mstyle mover munder munderover mtable mtr mtd semantics annotation tspan textpath g object canvas".split())
 ENDS_P = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre section table ul".split())
 SIBLING = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}, "tbody": {"tr", "td", "th", "thead", "tbody"}}
 SCOPE = frozenset("ul ol dl table body html article section div nav aside main".split())
@@ -54,8 +56,9 @@ GROUPS: dict[str, tuple[str, ...]] = {
 _GROUP = {w: i for i, words in enumerate(GROUPS.values()) for w in words}
 _N_GROUP = len(GROUPS)
 _BUCKETS = 6
-#: Kinds, groups of names, buckets of text length, of link share and of marks, hidden, no text, paragraphs below.
-FEATURES = len(KINDS) + _N_GROUP + 3 * _BUCKETS + 4
+_PROSE = [KINDS.index(k) for k in ("p", "heading", "quote")]
+#: Kinds, groups of names, buckets of text length, of link share and of marks, paragraphs that stand directly below (some, many), nothing but links below, hidden, no text, paragraphs below.
+FEATURES = len(KINDS) + _N_GROUP + 3 * _BUCKETS + 7
 
 
 class Page:
@@ -90,7 +93,10 @@ class Page:
 
 
 def parse(text: str) -> Page:
-    """Lenient: unclosed, misnested and cut-off markup gives a tree all the same; no text is lost but that of raw elements and the head."""
+    """Lenient: unclosed, misnested and cut-off markup gives a tree all the same; no text is lost but that of raw elements.
+
+    The head ends with its tag, or before the first text or element that no head can hold.
+    """
     page, stack, at, n = Page(), [0], 0, len(text)
     run: list[str] = []
     run_linked, in_link, head = 0, 0, False
@@ -111,7 +117,8 @@ def parse(text: str) -> Page:
     while at < n:
         m = _TOKEN.search(text, at)
         stop = m.start() if m else n
-        if stop > at and not head:
+        if stop > at and not (head and text[at:stop].isspace()):
+            head = False
             run.append(text[at:stop])
             if in_link:
                 run_linked += stop - at
@@ -125,7 +132,7 @@ def parse(text: str) -> Page:
         if tag == "head":
             head = not closing
             continue
-        if head and tag == "body":
+        if head and tag not in HEAD:
             head = False
         if tag in RAW:
             if not closing and not m[3].rstrip().endswith("/>"):
@@ -136,7 +143,7 @@ def parse(text: str) -> Page:
                 else:
                     at = text.find(">", end) + 1 or n
             continue
-        if head:
+        if head and tag == "noscript":
             continue
         if tag in INLINE:
             if tag == "a":
@@ -213,6 +220,10 @@ class Forest:
         x[rows, at + bucket(size)] = 1
         x[rows, at + _BUCKETS + np.minimum(_BUCKETS - 1, (_BUCKETS * below_linked / np.maximum(below, 1)).astype(int))] = 1
         x[rows, at + 2 * _BUCKETS + bucket(marks * 8)] = 1
+        direct = np.zeros(n)
+        prose = np.flatnonzero(np.isin(self.kind, _PROSE) & (self.parent >= 0) & (below > 2 * below_linked))
+        np.add.at(direct, self.parent[prose], 1)
+        x[:, -7], x[:, -6], x[:, -5] = direct > 0, direct > 2, (below > 0) & (below_linked >= 0.8 * below)
         x[:, -3] = size == 0
         x[:, -2] = own_p > 2
         x[:, -1] = 1
@@ -241,7 +252,7 @@ class Forest:
         return 1 / (1 + np.exp(d)), joint
 
 
-def fit(pages: list[Page], labels: list[list[int]], steps: int = 160, rate: float = 0.15, ridge: float = 2e-4) -> tuple[np.ndarray, np.ndarray]:
+def fit(pages: list[Page], labels: list[list[int]], steps: int = 150, rate: float = 0.15, ridge: float = 2e-4) -> tuple[np.ndarray, np.ndarray]:
     """Gradient ascent on the likelihood: observed minus expected features and pairs, from the marginals."""
     f = Forest(pages)
     y = np.concatenate([np.array(x) for x in labels])
@@ -298,8 +309,10 @@ class _Layouts:
         return "<ul>" + "".join(f'<li><a href="/x">{self.words(1, 5)}</a></li>' for _ in range(int(self.r.integers(2, 9)))) + "</ul>"
 
     def clutter(self, inside: bool = False) -> str:
-        kinds = ["advert", "share", "more", "form", "notice"] + ([] if inside else ["menu", "side", "head", "remarks", "foot"])
+        kinds = ["advert", "share", "more", "form", "notice"] + ([] if inside else ["menu", "side", "head", "remarks", "foot", "lone"])
         kind = self.pick(*kinds)
+        if kind == "lone":  # links without a name around them
+            return self.pick("<p>%s</p>", "<div>%s</div>", "<ul><li>%s</li></ul>", "<table><tr><td>%s</td></tr></table>") % " | ".join(f'<a href="/">{self.words(1, 3)}</a>' for _ in range(int(self.r.integers(1, 4))))
         body = {
             "advert": lambda: self.pick(self.words(3, 25) + ".", f'<a href="#">{self.words(2, 9)}</a>', f"<p>{self.prose()}</p>"),
             "share": lambda: self.pick(self.links(), self.words(1, 4), f'<a href="#">{self.words(1, 2)}</a> <a href="#">{self.words(1, 2)}</a>'),
@@ -349,13 +362,35 @@ class _Layouts:
             inner = self.pick("<div data-y>%s</div>", "<section data-y>%s</section>", '<div class="text" data-y>%s</div>') % inner
         return self.pick("<article data-y>%s</article>", "<article data-y>%s</article>", "<main data-y>%s</main>", '<div class="content" data-y>%s</div>', '<div id="post" data-y>%s</div>', '<section class="story" data-y>%s</section>', '<div class="entry-body" data-y>%s</div>', '<div role="main" data-y>%s</div>') % inner
 
+    def bare(self) -> str:
+        """A text without a container of its own, perhaps without any markup."""
+        kind = self.pick("blocks", "paragraphs", "paragraphs", "lines", "plain")
+        if kind == "plain":
+            inner = self.pick(self.words(2, 60), self.prose())
+        elif kind == "lines":
+            inner = "<br>".join(self.prose() for _ in range(int(self.r.integers(2, 8))))
+        elif kind == "paragraphs":
+            short = self.chance(0.6)
+            inner = "".join(f"<p data-y>{self.words(1, 8) + self.pick('.', '') if short else self.prose()}</p>" for _ in range(int(self.r.integers(1, 9))))
+        else:
+            inner = (f"<h1 data-y>{self.words(1, 9)}</h1>" if self.chance(0.6) else "") + "".join(self.block() for _ in range(int(self.r.integers(1, 9))))
+        before = f"<nav>{self.links()}</nav>" if self.chance(0.3) else ""
+        after = f"<footer>{self.words(2, 9)}</footer>" if self.chance(0.3) else ""
+        return self.pick("<html><body data-y>%s</body></html>", "<body data-y>%s", "<html data-y>%s", "<html data-y><head><title>t</title>%s") % (before + inner + after)
+
     def page(self) -> str:
         self.flat = self.chance(0.2)
+        if self.chance(0.2):
+            return self.bare()
         parts = [self.clutter() for _ in range(int(self.r.integers(0, 5)))]
         if self.chance(0.6):
             parts.insert(0, f"<nav>{self.links()}</nav>")
         body = self.article() if self.chance(0.95) else ""
-        if body and self.chance(0.15):
+        if body and self.chance(0.06):  # a table for the layout
+            side = self.pick(self.links(), f'<a href="/">{self.words(1, 2)}</a>', f'<a href="/">{self.words(1, 3)}</a> <a href="/">{self.words(1, 2)}</a>')
+            cells = [f"<td>{side}</td>", self.pick(f"<td>{body}</td>", "<td data-y>" + "".join(self.block() for _ in range(int(self.r.integers(2, 9)))) + "</td>")]
+            body = "<table><tr>" + "".join(cells if self.chance(0.8) else cells[::-1]) + "</tr></table>"
+        elif body and self.chance(0.15):
             body = self.pick("<div>%s</div>", '<div class="wrap">%s</div>', '<div id="page">%s</div>') % (body + "".join(self.clutter() for _ in range(int(self.r.integers(0, 2)))))
         parts += [body, *[self.clutter() for _ in range(int(self.r.integers(0, 4)))]]
         if self.chance(0.7):
@@ -366,7 +401,7 @@ class _Layouts:
         return f"<html><body>{inner}</body></html>"
 
 
-def labelled_pages(n: int = 400, seed: int = 3) -> tuple[list[Page], list[list[int]]]:
+def labelled_pages(n: int = 500, seed: int = 3) -> tuple[list[Page], list[list[int]]]:
     """Pages of the generator with a label for each node: part of the article or not."""
     draw, pages, labels = _Layouts(seed), [], []
     for _ in range(n):
@@ -375,7 +410,9 @@ def labelled_pages(n: int = 400, seed: int = 3) -> tuple[list[Page], list[list[i
         page = parse(source)
         for m in _TOKEN.finditer(source):
             tag = (m[2] or "").lower()
-            if tag and not m[1] and tag not in INLINE and tag not in VOID and tag not in RAW and tag not in ("html", "head"):
+            if tag == "html":
+                marks[0] = int("data-y" in m[3])
+            elif tag and not m[1] and tag not in INLINE and tag not in VOID and tag not in RAW and tag != "head":
                 marks.append(int("data-y" in m[3]))
         pages.append(page)
         labels.append(marks)
