@@ -1,10 +1,11 @@
 """Language identification by a bidirectional gated recurrent network over bytes.
 
-The network reads a segment (a run of bytes without white space; longer ones in pieces of 48 bytes) in
-both directions, from a zero state at either end, and gives each byte position a probability for each
-language. A document's probabilities are the mean over all its positions. As segments do not see each
-other, each distinct one is computed once for a task and counted as often as it stands in a text.
-Training is back-propagation through time in numpy on a bounded sample.
+The network reads a segment (some words with the white space between them, cut behind one word in three, by
+what the word is; longer ones in pieces of 64 bytes) in both directions, from a zero state at either end, and
+gives each byte position a probability for each language. A document's probabilities are the mean over all
+its positions. As segments do not see each other, each distinct one is computed once for a task and
+counted as often as it stands in a text. Training is back-propagation through time in numpy on a bounded
+sample.
 """
 
 from __future__ import annotations
@@ -20,9 +21,9 @@ from pyspark.sql import functions as F
 from treesearch.llm.common import lean, passes, payload
 from treesearch.llm.minhash import _SPACE, _mix
 
-#: Bounds of the training sample: documents and segments for each language, and languages.
+#: Bounds of the training sample: documents and segments for each language, and languages (those with the most labelled rows).
 SAMPLE_DOCS, SAMPLE_SEGMENTS, MOST_LANGUAGES = 300, 12_000, 400
-HIDDEN, PIECE, STEPS, BATCH, RATE, SEED = 20, 48, 700, 384, 0.01, 11
+HIDDEN, PIECE, STEPS, BATCH, RATE, SEED = 12, 64, 300, 128, 0.02, 11
 UNDECIDED = "und"
 #: Distinct segments that a task remembers; beyond it the memory starts anew, results are the same.
 MEMORY = 1_500_000
@@ -134,7 +135,7 @@ def train(samples: list[tuple[bytes, int]], languages: list[str], steps: int = S
 
 
 def segments(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(first byte, length, document) of each segment; none crosses documents."""
+    """(first byte, length, document) of each segment; none crosses documents, none begins or ends in white space but where a long one is cut."""
     solid = ~_SPACE[raw]
     first = solid.copy()
     first[1:] &= ~solid[:-1]
@@ -144,14 +145,18 @@ def segments(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
     heads = np.flatnonzero(first[at])
     if not len(heads):
         return (np.zeros(0, np.int64),) * 3
-    length = np.diff(np.append(heads, len(at)))
-    pieces = -(-length // PIECE)
+    size = np.diff(np.append(heads, len(at)))
+    word = at[heads]
+    doc = np.searchsorted(offsets, word, side="right") - 1
+    ends = word + size
+    cut = (raw[word].astype(np.int64) * 31 + raw[ends - 1].astype(np.int64) * 17 + size) % 3 == 0
+    begins = np.flatnonzero(np.append(True, cut[:-1] | (doc[1:] != doc[:-1])))
+    start, stop = word[begins], ends[np.append(begins[1:], len(word)) - 1]
+    pieces = -(-(stop - start) // PIECE)
     if pieces.max() > 1:
-        start = np.repeat(at[heads], pieces) + PIECE * (np.arange(int(pieces.sum())) - np.repeat(np.cumsum(pieces) - pieces, pieces))
-        length = np.minimum(PIECE, np.repeat(at[heads] + length, pieces) - start)
-    else:
-        start = at[heads]
-    return start, length, np.searchsorted(offsets, start, side="right") - 1
+        begin = np.repeat(start, pieces) + PIECE * (np.arange(int(pieces.sum())) - np.repeat(np.cumsum(pieces) - pieces, pieces))
+        return begin, np.minimum(PIECE, np.repeat(stop, pieces) - begin), np.repeat(doc[begins], pieces)
+    return start, stop - start, doc[begins]
 
 
 _ALPHA = np.zeros(256, np.int64)
@@ -207,30 +212,52 @@ class _Reader:
         return sums, np.bincount(doc, length, n)
 
 
-def fit(labelled: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_segments: int = SAMPLE_SEGMENTS) -> Network:
-    """Trains on ``doc_id, text, lang`` of at most ``sample_docs`` documents and ``sample_segments`` segments for each language.
+def _segments_of(caps: dict[str, int]):
+    """``lang, doc_id, text`` -> ``lang, segment``: of each whole text at most ``caps[lang]`` segments, drawn by the document's number."""
 
-    The sample is the documents of least hash for each language, so every language that occurs is learned.
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                part = batch.slice(i, 1)
+                lang, doc = part.column("lang")[0].as_py(), part.column("doc_id")[0].as_py()
+                raw, offsets = payload(part)
+                start, length, _ = segments(raw, offsets)
+                pick = np.random.default_rng([SEED, doc % (1 << 63)]).permutation(len(start))[: caps[lang]]
+                text = raw.tobytes()
+                own = [text[a : a + n] for a, n in zip(start[pick].tolist(), length[pick].tolist(), strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(own), pa.string()), pa.array([doc] * len(own), pa.int64()), pa.array(own, pa.binary())], names=["lang", "doc_id", "segment"])
+
+    return run
+
+
+def fit(labelled: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_segments: int = SAMPLE_SEGMENTS, most_languages: int = MOST_LANGUAGES) -> Network:
+    """Trains on ``doc_id, text, lang`` of at most ``sample_docs`` documents and ``sample_segments`` segments, from anywhere in them, for each language.
+
+    The sample is the documents of least hash for each language. Every language that occurs is learned, up to
+    the ``most_languages`` with the most rows; rows without ``lang`` or ``doc_id`` teach nothing; a repeated
+    doc_id counts once. Without any labelled row the network knows no language.
     """
-    some = labelled.filter("lang is not null").select("doc_id", F.col("lang").cast("string").alias("lang"))
-    ranked = some.withColumn("_r", F.row_number().over(W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))).filter(F.col("_r") <= sample_docs)
-    picked = ranked.select("doc_id", "lang").distinct().limit(sample_docs * MOST_LANGUAGES)
-    # both sides name the language, so a repeated doc_id brings only its own rows
-    rows = labelled.select("doc_id", "text", F.col("lang").cast("string").alias("lang")).join(F.broadcast(picked), ["doc_id", "lang"], "left_semi").select("lang", "doc_id", F.substring("text", 1, 20_000).alias("text")).collect()
-    languages = sorted({r["lang"] for r in rows})
-    if len(languages) > MOST_LANGUAGES:
-        raise ValueError("too many languages")
-    samples: list[tuple[bytes, int]] = []
-    rng = np.random.default_rng(SEED)
+    own = labelled.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.col("lang").cast("string").alias("lang")).filter("lang is not null and doc_id is not null")
+    counted = own.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), "lang").limit(most_languages).collect()
+    languages = sorted(r["lang"] for r in counted)
+    if not languages:
+        return train([], [])
+    spark = labelled.sparkSession
+    known = F.broadcast(spark.createDataFrame([(x,) for x in languages], "lang string"))
+    by = W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
+    ranked = own.select("doc_id", "lang").join(known, "lang", "left_semi").withColumn("r", F.row_number().over(by)).filter(F.col("r") <= sample_docs)
+    picked = ranked.select("doc_id", "lang").distinct().collect()  # sample_docs rows for each language at most
+    of = {x: sum(r["lang"] == x for r in picked) for x in languages}
+    caps = {x: -(-4 * sample_segments // n) for x, n in of.items()}
+    few = F.broadcast(spark.createDataFrame([(r["doc_id"], r["lang"]) for r in picked], "doc_id long, lang string"))
+    texts = own.join(few, ["doc_id", "lang"], "left_semi").groupBy("lang", "doc_id").agg(F.min("text").alias("text"))
+    got: dict[str, list] = {x: [] for x in languages}
+    for r in texts.select("lang", "doc_id", "text").mapInArrow(lean(_segments_of(caps)), "lang string, doc_id long, segment binary").collect():
+        got[r["lang"]].append((r["doc_id"], bytes(r["segment"])))
+    rng, samples = np.random.default_rng(SEED), []
     for k, lang in enumerate(languages):
-        texts = [(r["text"] or "").encode() for r in sorted((r for r in rows if r["lang"] == lang), key=lambda r: (r["doc_id"] is None, r["doc_id"]))]
-        own = []
-        for text in texts:
-            raw = np.frombuffer(text, np.uint8)
-            start, length, _ = segments(raw, np.array([0, len(raw)]))
-            own += [text[a : a + n] for a, n in zip(start.tolist(), length.tolist(), strict=True)]
-        pick = rng.permutation(len(own))[:sample_segments]
-        samples += [(own[i], k) for i in pick.tolist()]
+        drawn = sorted(got[lang])
+        samples += [(drawn[i][1], k) for i in rng.permutation(len(drawn))[:sample_segments].tolist()]
     return train(samples, languages)
 
 
@@ -238,6 +265,9 @@ PREDICTED = pa.schema([("doc_id", pa.int64()), ("lang_pred", pa.string()), ("sco
 
 
 def _answers(reader: _Reader, part: pa.RecordBatch) -> tuple[list, list]:
+    names = reader.net.languages
+    if not names:
+        return [UNDECIDED] * part.num_rows, [0.0] * part.num_rows
     raw, offsets = payload(part)
     sums, n = reader.documents(raw, offsets)
     ascii_letters = np.concatenate([[0], np.cumsum(_ALPHA[raw])])[offsets]
@@ -246,12 +276,11 @@ def _answers(reader: _Reader, part: pa.RecordBatch) -> tuple[list, list]:
         has[i] = any(map(str.isalpha, raw[offsets[i] : offsets[i + 1]].tobytes().decode("utf-8", "replace")))
     mean = sums / np.maximum(n, 1)[:, None]
     best = mean.argmax(axis=1)
-    names = reader.net.languages
     return [names[b] if ok else UNDECIDED for b, ok in zip(best.tolist(), has.tolist(), strict=True)], [min(1.0, float(m)) if ok else 0.0 for m, ok in zip(mean.max(axis=1).tolist(), has.tolist(), strict=True)]
 
 
 def predict(docs: DataFrame, net: Network) -> DataFrame:
-    """``doc_id, lang_pred, score`` of each row; only ``text`` is used. ``und`` with score 0 for a null or letterless text.
+    """``doc_id, lang_pred, score`` of each row; only ``text`` is used. ``und`` with score 0 for a null or letterless text, and for all if no language is known.
 
     Whole texts are read; an empty table gives no rows; repeated rows get equal answers; other columns are ignored.
     """
