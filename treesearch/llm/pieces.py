@@ -3,7 +3,8 @@
 The vocabulary of a SentencePiece model gives the pieces; a piece weighs rank ** -alpha, so that alpha
 smooths the choice (the model's own scores are only ranks). Blanks are the model's blank marks and one
 stands before each text; a character without a piece goes to byte pieces. No piece has a blank behind
-another character, so the lattice falls apart into units (blanks and the run that follows): each distinct
+another character, so the lattice falls apart into units (blanks and the run that follows); longer runs fall
+apart wherever no piece of their lattice crosses, so units are exact factors of the whole lattice. Each distinct
 unit is filtered once for a task, and every occurrence draws its own segmentation backwards. A draw
 depends on the row's key, the unit's number in its text and the step, on nothing else; decoding
 concatenates bytes and is lossless for every text.
@@ -12,6 +13,7 @@ concatenates bytes and is lossless for every text.
 from __future__ import annotations
 
 import hashlib
+import os
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -22,10 +24,11 @@ from pyspark.sql import DataFrame
 from treesearch.llm.common import lean, passes, payload
 from treesearch.llm.minhash import _mix
 
-MODEL = "/opt/tokenizers/piece_bpe_32k.model"
+#: Where the vocabulary stands if no path is given: the environment may name another file.
+MODEL = os.environ.get("PIECE_MODEL", "/opt/tokenizers/piece_bpe_32k.model")
 ALPHA, SEED = 1.5, 23
-#: Bytes of a unit; a longer run without blanks is cut there (between characters only by chance, which byte pieces allow).
-UNIT = 192
+#: Bytes of a unit; in a longer one the places that no piece crosses are looked for.
+UNIT = 64
 #: Nodes of the lattices that a task remembers; beyond it the memory starts anew, draws are the same.
 MEMORY_NODES = 1_500_000
 #: Bytes of text that one pass takes: its lattices hold some hundred bytes for each.
@@ -237,26 +240,33 @@ class _Lattices:
         return self.end[np.searchsorted(self.key, keys)]
 
 
-_POWERS = np.full(UNIT, 0x9E3779B97F4A7C15, np.uint64)
-_POWERS[0] = 1
-_POWERS = np.multiply.accumulate(_POWERS)
+def _powers(n: int) -> np.ndarray:
+    out = np.full(n, 0x9E3779B97F4A7C15, np.uint64)
+    out[:1] = 1
+    return np.multiply.accumulate(out)
 
 
-def units(raw: np.ndarray, offsets: np.ndarray, alone: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(first byte, length, document): cut before each run of blanks, around bytes that no longer piece holds, and at UNIT bytes."""
+def units(raw: np.ndarray, offsets: np.ndarray, lattices: _Lattices) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(first byte, length, document): cut before each run of blanks, around bytes that no longer piece holds, and, if still longer than UNIT, wherever no piece crosses."""
     if not len(raw):
         return (np.zeros(0, np.int64),) * 3
-    blank, lone = raw == 0x20, alone[raw]
+    blank, lone = raw == 0x20, lattices.v.alone[raw]
     new = np.zeros(len(raw), bool)
     new[offsets[:-1][np.diff(offsets) > 0]] = True
     new[1:] |= (blank[1:] & ~blank[:-1]) | lone[1:] | lone[:-1]
     start = np.flatnonzero(new)
     length = np.diff(np.append(start, len(raw)))
-    many = -(-length // UNIT)
-    if many.max() > 1:
-        begin = np.repeat(start, many) + UNIT * (np.arange(int(many.sum())) - np.repeat(np.cumsum(many) - many, many))
-        length = np.minimum(UNIT, np.repeat(start + length, many) - begin)
-        start = begin
+    long = np.flatnonzero(length > UNIT)
+    if len(long):
+        a, n, _ = lattices.edges(raw, start[long], length[long])
+        size = length[long]
+        heads = np.cumsum(size) - size
+        total = int(size.sum())
+        crossed = np.cumsum(np.bincount(a + 1, minlength=total + 1) - np.bincount(a + n, minlength=total + 1))  # how many pieces cross the place before each byte
+        free = np.flatnonzero(crossed[:total] == 0)
+        who = np.searchsorted(heads, free, side="right") - 1
+        start = np.union1d(start, start[long][who] + free - heads[who])
+        length = np.diff(np.append(start, len(raw)))
     return start, length, np.searchsorted(offsets, start, side="right") - 1
 
 
@@ -267,12 +277,12 @@ def row_keys(ids: pa.Array) -> np.ndarray:
 
 def sample(lattices: _Lattices, raw: np.ndarray, offsets: np.ndarray, keys: np.ndarray, seed: int = SEED) -> tuple[np.ndarray, np.ndarray]:
     """(piece ids of all texts, offsets of the texts). ``raw``: texts with their leading blank."""
-    start, length, doc = units(raw, offsets, lattices.v.alone)
+    start, length, doc = units(raw, offsets, lattices)
     n = len(offsets) - 1
     if not len(start):
         return np.zeros(0, np.int32), np.zeros(n + 1, np.int64)
     heads = np.cumsum(length) - length  # units cover the bytes without gaps
-    values = (raw.astype(np.uint64) + np.uint64(1)) * _POWERS[np.arange(len(raw)) - np.repeat(heads, length)]
+    values = (raw.astype(np.uint64) + np.uint64(1)) * _powers(int(length.max()))[np.arange(len(raw)) - np.repeat(heads, length)]
     key = _mix(np.add.reduceat(values, heads) + length.astype(np.uint64))
     distinct, one, which = np.unique(key, return_index=True, return_inverse=True)
     node = lattices.last_nodes(distinct, raw, start[one], length[one])[which]
