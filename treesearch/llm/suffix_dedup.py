@@ -3,7 +3,7 @@
 1. Runs. The hash of each 16-byte string is taken; a window of ``least`` bytes is known by the
    smallest hash in it, its mark. Equal windows have equal marks, so a window can only repeat where
    its mark does. Consecutive windows of one mark form a run.
-2. Marks met twice. Units of about 4 MB of text send each of their distinct marks once to the task
+2. Marks met twice. Units of some MB of text send each of their distinct marks once to the task
    that owns it (48 of its bits; a clash only adds a candidate) and learn which occur elsewhere.
 3. Passages. Runs of such marks, with the bytes that their windows cover, go once for each distinct
    content and unit to the shard of the mark. There the suffixes of all passages are sorted by external
@@ -37,7 +37,10 @@ from treesearch.llm.suffix_sort import falling_suffixes
 
 LEAST = 50
 GRAM = 16
-UNIT_BYTES = 4 << 20
+#: Bytes of a unit; more of them where there are many owners, so that its rows to each are not too small.
+UNIT_BYTES, UNIT_BYTES_AN_OWNER, MOST_UNIT_BYTES = 4 << 20, 4 << 10, 64 << 20
+#: Bytes of text for which a further owner of marks, and partition of shards, is taken.
+OWNER_BYTES = 64 << 20
 STRIP = 1 << 19
 #: Shards that each partition sorts one after the other.
 SHARDS_A_PARTITION = 2
@@ -123,41 +126,43 @@ def _rows(rows: list[tuple]) -> pa.RecordBatch:
 
 
 class _Unit:
-    """Some documents; ``ids`` with nulls as the largest number, ``rest``: other columns of these rows, serialised."""
+    """Some documents; ``ids`` with ``none`` (nulls) as the largest number, ``rest``: other columns of these rows, serialised."""
 
-    def __init__(self, ids: np.ndarray, raw: np.ndarray, offsets: np.ndarray, rest: bytes = b""):
-        self.ids, self.raw, self.offsets, self.rest = ids, raw, offsets, rest
+    def __init__(self, ids: np.ndarray, none: np.ndarray, raw: np.ndarray, offsets: np.ndarray, rest: bytes = b""):
+        self.ids, self.none, self.raw, self.offsets, self.rest = ids, none, raw, offsets, rest
 
     def dump(self) -> bytes:
         head = np.array([len(self.ids), len(self.rest)], "<i8").tobytes() + self.ids.astype("<i8").tobytes() + self.offsets.astype("<i8").tobytes()
-        return _pack(head + self.rest + self.raw.tobytes())
+        return _pack(head + self.none.astype(np.uint8).tobytes() + self.rest + self.raw.tobytes())
 
     @classmethod
     def load(cls, data: bytes) -> _Unit:
         x = _unpack(data)
         n, r = np.frombuffer(x, "<i8", 2).tolist()
         at = 8 * (2 * n + 3)
-        return cls(np.frombuffer(x, "<i8", n, 16), np.frombuffer(x, np.uint8, offset=at + r), np.frombuffer(x, "<i8", n + 1, 8 * (n + 2)), x[at : at + r])
+        none = np.frombuffer(x, np.uint8, n, at) > 0
+        at += n
+        return cls(np.frombuffer(x, "<i8", n, 16), none, np.frombuffer(x, np.uint8, offset=at + r), np.frombuffer(x, "<i8", n + 1, 8 * (n + 2)), x[at : at + r])
 
 
-def _ids_of(batch: pa.RecordBatch) -> np.ndarray:
+def _ids_of(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
     ids = batch.column("doc_id").cast(pa.int64())
-    out = np.array(ids.fill_null(0).to_numpy(zero_copy_only=False), np.int64)
-    out[ids.is_null().to_numpy(zero_copy_only=False)] = NEVER
-    return out
+    out, none = np.array(ids.fill_null(0).to_numpy(zero_copy_only=False), np.int64), ids.is_null().to_numpy(zero_copy_only=False)
+    out[none] = NEVER
+    return out, none
 
 
-def _ask(root: str, least: int, owners: int, carry: bool = False):
+def _ask(root: str, least: int, owners: int, unit_bytes: int, carry: bool = False):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, base = fs.FileSystem.from_uri(root)
         store.create_dir(base, recursive=True)
         name, task, count, at = f"unit-{uuid.uuid4().hex}", TaskContext.get().partitionId(), 0, 0
         with store.open_output_stream(f"{base}/{name}", compression=None) as out:
             for batch in batches:
-                for part in passes(batch, most=UNIT_BYTES):
+                for part in passes(batch, most=unit_bytes):
                     raw, offsets = payload(part)
-                    rest = pa.RecordBatch.from_arrays(part.columns[2:], names=["doc_id" if c == "_doc_id" else c for c in part.schema.names[2:]]).serialize().to_pybytes() if carry else b""
-                    unit = _Unit(_ids_of(part), raw, offsets, rest)
+                    rest = pa.RecordBatch.from_arrays(part.columns[2:], names=part.schema.names[2:]).serialize().to_pybytes() if carry else b""
+                    unit = _Unit(*_ids_of(part), raw, offsets, rest)
                     number = (task << 32) | count
                     count += 1
                     data = unit.dump()
@@ -414,9 +419,9 @@ def _cover(unit: _Unit, rows: list[dict], least: int) -> np.ndarray:
     return np.cumsum(gone[:-1]) > 0
 
 
-def _spans(unit: _Unit, cover: np.ndarray, letters: bool) -> Iterator[tuple[int, bytes, bytes, list[tuple[int, int]]]]:
+def _spans(unit: _Unit, cover: np.ndarray, letters: bool) -> Iterator[tuple[int | None, bytes, bytes, list[tuple[int, int]]]]:
     """(id, text, what stays, removed spans) of each document."""
-    for i, doc in enumerate(unit.ids.tolist()):
+    for i, doc in enumerate(None if none else d for d, none in zip(unit.ids.tolist(), unit.none.tolist(), strict=True)):
         s, e = int(unit.offsets[i]), int(unit.offsets[i + 1])
         text, c = unit.raw[s:e].tobytes(), cover[s:e]
         edges = np.flatnonzero(np.diff(np.concatenate([[False], c, [False]]).astype(np.int8)))
@@ -430,8 +435,8 @@ def _spans(unit: _Unit, cover: np.ndarray, letters: bool) -> Iterator[tuple[int,
         yield doc, text, b"".join([*kept, text[at:]]), spans
 
 
-def _rewrite(root: str, least: int, schema: pa.Schema, order: list[str]):
-    """The carried rows with what stays of their texts; a text that goes as a whole takes its row along."""
+def _rewrite(root: str, least: int, schema: pa.Schema, text_at: int, chars_at: int | None, names: list[str]):
+    """The carried columns with what stays of the texts at their place; a text that goes as a whole takes its row along."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, base = fs.FileSystem.from_uri(root)
@@ -439,15 +444,14 @@ def _rewrite(root: str, least: int, schema: pa.Schema, order: list[str]):
             unit = _load(store, base, rows)
             rest = pa.ipc.read_record_batch(unit.rest, schema)
             found = list(_spans(unit, _cover(unit, rows, least), True))
-            stays = [i for i, (_, text, kept, _) in enumerate(found) if kept or not text]
-            texts = pa.array([found[i][2].decode("utf-8") for i in stays], pa.string())
-            null = rest.column("_null").take(pa.array(stays, pa.int64()))
-            columns = {n: rest.column(n).take(pa.array(stays, pa.int64())) for n in schema.names}
-            columns["text"] = pc.if_else(null, pa.scalar(None, pa.string()), texts)
-            if "n_chars" in columns:
-                cut = pa.array([bool(found[i][3]) for i in stays])
-                columns["n_chars"] = pc.if_else(cut, pc.utf8_length(texts).cast(columns["n_chars"].type), columns["n_chars"])
-            yield pa.RecordBatch.from_arrays([columns[n] for n in order], names=order)
+            stays = pa.array([i for i, (_, text, kept, _) in enumerate(found) if kept or not text], pa.int64())
+            columns = [c.take(stays) for c in rest.columns]
+            texts = pa.array([found[i][2].decode("utf-8") for i in stays.to_pylist()], pa.string())
+            columns[text_at] = pc.if_else(columns[text_at], pa.scalar(None, pa.string()), texts)
+            if chars_at is not None:
+                cut = pa.array([bool(found[i][3]) for i in stays.to_pylist()], pa.bool_())
+                columns[chars_at] = pc.if_else(cut, pc.utf8_length(texts).cast(columns[chars_at].type), columns[chars_at])
+            yield pa.RecordBatch.from_arrays(columns, names=names)
 
     return run
 
@@ -459,7 +463,7 @@ def _drop(root: str, least: int, digest_only: bool, letters: bool):
             unit = _load(store, base, rows)
             out, size = [], 0
             for doc, text, kept, spans in _spans(unit, _cover(unit, rows, least), letters):
-                out.append((None if doc == NEVER else doc, len(text), len(text) - len(kept), len(spans), hashlib.sha256(kept).hexdigest(), None if digest_only else kept, None if digest_only else [{"start": a, "stop": b} for a, b in spans]))
+                out.append((doc, len(text), len(text) - len(kept), len(spans), hashlib.sha256(kept).hexdigest(), None if digest_only else kept, None if digest_only else [{"start": a, "stop": b} for a, b in spans]))
                 size += len(kept)
                 if len(out) >= 1000 or size > 4 << 20:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t.type) for c, t in zip(zip(*out, strict=True), _KEPT, strict=True)], schema=_KEPT)
@@ -476,7 +480,7 @@ def remove_repeats(docs: DataFrame, least: int = LEAST, digest_only: bool = Fals
     Reads ``doc_id, text`` (other columns are ignored) and returns ``doc_id, n_bytes, n_removed, n_spans,
     kept_sha256, kept binary, spans``; ``digest_only`` leaves the last two null. Strings are judged on the
     input and never cross documents. ``letters`` shrinks each span to whole UTF-8 characters. A null text
-    is empty; texts under ``least`` bytes stay whole; a null doc_id counts as the largest; rows that
+    is empty; texts under ``least`` bytes stay whole; a null doc_id counts as 2^63 - 1; rows that
     repeat a doc_id are one document to each other, so neither removes from the other; an empty table
     gives no rows. ``in_memory`` and ``budget`` bound what a shard's sort keeps in memory.
     """
@@ -485,14 +489,19 @@ def remove_repeats(docs: DataFrame, least: int = LEAST, digest_only: bool = Fals
 
 
 def _told(docs: DataFrame, least: int, shards: int | None, in_memory: int, budget: int, carry: bool = False):
+    """``docs``: doc_id, text and, to be carried along, other columns. Owners and shards follow from the bytes of all texts."""
     if not 24 <= least <= 254:
         raise ValueError("least must be 24 to 254")
     spark = docs.sparkSession
-    n = shards or max(4, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    n = shards
+    if n is None:
+        size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+        n = max(4, int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // OWNER_BYTES))
+    unit_bytes = min(MOST_UNIT_BYTES, max(UNIT_BYTES, n * UNIT_BYTES_AN_OWNER))
     root = fresh_dir(spark, "suffix-units")
     by_unit = lambda df: df.repartition(n, "unit").sortWithinPartitions("unit", "kind")
     by_owner = lambda df: df.repartitionById(n, F.col("to") % n)
-    told = by_owner(docs.mapInArrow(lean(_ask(root, least, n, carry)), ROW)).mapInArrow(lean(_tell), ROW)
+    told = by_owner(docs.mapInArrow(lean(_ask(root, least, n, unit_bytes, carry)), ROW)).mapInArrow(lean(_tell), ROW)
     told = by_unit(told).mapInArrow(lean(_send(root, least, n * SHARDS_A_PARTITION)), ROW)
     return materialize(by_owner(told).mapInArrow(lean(_judge(least, in_memory, budget)), ROW), "suffix-told"), by_unit, root
 
@@ -501,11 +510,13 @@ def without_repeats(docs: DataFrame, least: int = LEAST, shards: int | None = No
     """The rows of ``docs`` with all their columns and what :func:`remove_repeats` leaves of ``text``, in whole characters.
 
     ``n_chars``, if there is one, follows the text. A row whose text goes as a whole is left out; a null
-    or empty text stays as it is.
+    or empty text stays as it is. Columns may have any names: they are carried by their place.
     """
-    rest = [F.col(c) for c in docs.columns if c != "text"]
-    given = docs.select(F.col("doc_id").alias("_id"), F.col("text").alias("_text"), *rest, F.col("text").isNull().alias("_null"))
-    schema = to_arrow_schema(given.drop("_id", "_text").schema)
-    told, by_unit, root = _told(given.withColumnsRenamed({"doc_id": "_doc_id", "_id": "doc_id", "_text": "text"}), least, shards, in_memory, budget, True)
-    schema = pa.schema([pa.field("_null", pa.bool_()) if f.name == "_null" else pa.field(f.name, f.type, True) for f in schema])
-    return by_unit(told).mapInArrow(lean(_rewrite(root, least, schema, docs.columns)), docs.schema)
+    given = docs.toDF(*[f"c{i}" for i in range(len(docs.columns))])
+    text_at, id_at = docs.columns.index("text"), docs.columns.index("doc_id")
+    chars_at = docs.columns.index("n_chars") if "n_chars" in docs.columns else None
+    carried = [F.col(f"c{text_at}").isNull().alias(f"c{i}") if i == text_at else F.col(f"c{i}") for i in range(len(docs.columns))]
+    given = given.select(F.col(f"c{id_at}").alias("doc_id"), F.col(f"c{text_at}").alias("text"), *carried)
+    schema = pa.schema([pa.field(f.name, f.type, True) for f in list(to_arrow_schema(given.schema))[2:]])
+    told, by_unit, root = _told(given, least, shards, in_memory, budget, True)
+    return by_unit(told).mapInArrow(lean(_rewrite(root, least, schema, text_at, chars_at, docs.columns)), docs.schema)
