@@ -142,10 +142,11 @@ def mix_sizes(sizes: DataFrame, weights=WEIGHTS, most: int = MOST_COPIES, seed:
 
 
 def mixed(docs: DataFrame, weights=WEIGHTS, most: int = MOST_COPIES, seed: int = 17) -> DataFrame:
-    """The rows of ``docs``, all columns, each as often as its whole copies say; rows without a copy are left out."""
+    """The rows of ``docs``, all columns, each as often as its whole copies say; rows without a copy are left out. Columns may have any names: they are carried by their place."""
     size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
     taken = mix(docs, weights, most, seed, last="draw").filter("copies > 0")
-    taken = taken.select(F.col("doc_id").alias("_i"), F.col("source").alias("_s"), F.col("size").alias("_n"), "copies").distinct()
-    given = docs.withColumn("_size", size)
-    met = given.join(taken.withColumnRenamed("copies", "_copies"), F.col("doc_id").eqNullSafe(F.col("_i")) & F.col("source").cast("string").eqNullSafe(F.col("_s")) & (F.col("_size") == F.col("_n")))
-    return met.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*[F.col(c) for c in docs.columns])
+    taken = taken.select("doc_id", "source", "size", "copies").distinct()
+    names = {c: f"c{i}" for i, c in enumerate(docs.columns)}
+    given = docs.select(*[F.col(c).alias(n) for c, n in names.items()], size.alias("n"))
+    met = given.join(taken, F.col(names["doc_id"]).eqNullSafe(F.col("doc_id")) & F.col(names["source"]).cast("string").eqNullSafe(F.col("source")) & (F.col("n") == F.col("size")))
+    return met.select(*[F.col(n) for n in names.values()], F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("copy")).select(*[F.col(n).alias(c) for c, n in names.items()])
