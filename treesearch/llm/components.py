@@ -5,37 +5,53 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treesearch.llm.common import materialize
+from treesearch.llm.common import discard, hottest, join_unique, materialize
 
+#: Links up to which one task may meet all of them; beyond it ids of many links are joined by broadcast.
+FEW_LINKS = 1 << 20
 
-def _large(e: DataFrame) -> DataFrame:
+
+def _least(e: DataFrame, by: str, few: bool) -> tuple[DataFrame, list]:
+    low = e.groupBy("u").agg(F.min(by).alias("m"), F.count(F.lit(1)).alias("n"))
+    return low.select("u", "m"), [] if few else hottest(low, "u")
+
+
+def _large(e: DataFrame, few: bool) -> DataFrame:
     both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-    return both.filter("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+    low, hot = _least(both, "v", few)
+    met = join_unique(both.filter("v > u"), low.select("u", F.least("u", "m").alias("m")), "u", hot)
+    return met.select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
 
 
-def _small(e: DataFrame) -> DataFrame:
+def _small(e: DataFrame, few: bool) -> DataFrame:
     down = e.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).filter("u <> v").distinct()
-    low = down.groupBy("u").agg(F.min("v").alias("m"))
+    low, hot = _least(down, "v", few)
     own = low.select("u", F.col("m").alias("v"))
-    rest = down.join(low, "u").filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    rest = join_unique(down, low, "u", hot).filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
     return own.unionByName(rest).distinct()
 
 
 def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
-    """``u long, v long`` -> ``id, component`` for every id of a link; component = its smallest id.
+    """``u long, v long`` -> ``id, component`` for every id of a link; component = its smallest id. Written to the shared folder.
 
     Repeated and reversed links count once; links of an id to itself and nulls are left out. Ends when a
     round changes nothing: rows and the sum of their hashes are compared, two numbers to the driver.
     """
+    measure = lambda x: tuple(x.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
     e = materialize(links.select("u", "v").filter("u is not null and v is not null and u <> v").distinct(), "links")
-    before = None
+    before = measure(e)
     for _ in range(most_rounds):
-        e = materialize(_small(_large(e)), "links")
-        mark = e.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if tuple(mark) == before:
+        few = before[0] <= FEW_LINKS
+        larger = _large(e, few) if few else materialize(_large(e, few), "links")
+        new = materialize(_small(larger, few), "links")
+        discard(e)
+        discard(larger)
+        e, mark = new, measure(new)
+        if mark == before:
             break
-        before = tuple(mark)
+        before = mark
     else:
         raise RuntimeError("components did not settle")
-    return e.select(F.col("u").alias("id"), F.col("v").alias("component")).unionByName(e.select(F.col("v").alias("id"), F.col("v").alias("component"))).distinct()
+    out = materialize(e.select(F.col("u").alias("id"), F.col("v").alias("component")).unionByName(e.select(F.col("v").alias("id"), F.col("v").alias("component"))).distinct(), "components")
+    discard(e)
+    return out

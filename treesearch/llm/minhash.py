@@ -1,7 +1,8 @@
 """Near-duplicate documents by b-bit MinHash, exact links and their components.
 
 Each document's shingle set is hashed once; bands of full minima give candidates, of the minima only
-the low bits are kept, packed into a short signature. Documents with equal sets are one class. A pair
+the low bits are kept, packed into a short signature. Rows with equal sets are one class, which has a
+number of its own; classes that share a doc_id are linked. A pair
 of classes of one bucket is estimated from its signatures, corrected for chance agreement; pairs that
 are not clearly below the threshold are confirmed on the full sets.
 
@@ -9,7 +10,8 @@ A bucket may hold a third of all documents, so its pairs are never listed: every
 compared with the bucket's pivot, and what is linked is contracted. Buckets that still mix components
 take further pivots while that helps much; in the end the members outside of the pivot's component
 meet all others in blocks, where only estimated pairs of different components come out, each in
-the first band that shows it. Pairs to be confirmed stand in tiles, and a tile gets the text of
+the first band that shows it. Joins by bucket, pivot, class or component leave the rows of hot keys where
+they are. Pairs to be confirmed stand in tiles, and a tile gets the text of
 each of its documents once. Links lost can only be those that no band shows: (1 - 0.8^5)^36 = 6e-7
 at the threshold, or that the estimate misses by five and a half standard deviations.
 """
@@ -24,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treesearch.llm.common import lean, materialize, passes, payload
+from treesearch.llm.common import discard, hottest, join_unique, lean, materialize, passes, payload
 from treesearch.llm.components import components
 
 ROWS, BANDS = 5, 36
@@ -36,7 +38,9 @@ THRESHOLD = 80
 #: How far an estimate may be below the threshold: 5.5 standard deviations at a similarity of 0.8.
 SLACK = 0.128
 #: Members of a block, and documents that a tile compares with one pivot.
-BLOCK, TILE = 64, 128
+BLOCK, TILE = 128, 128
+#: Pairs of signatures that are compared at once.
+PAIRS = 1 << 17
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, *range(0x09, 0x0E)]] = True
@@ -118,12 +122,12 @@ def pack(low: np.ndarray) -> np.ndarray:
     return out.view(np.int64)
 
 
-SKETCH = "doc_id long, n_shingles long, digest binary, sig binary, bands array<long>"
-_SKETCH = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("sig", pa.binary()), ("bands", pa.list_(pa.int64()))])
+SKETCH = "row string, doc_id long, n_shingles long, digest binary, sig binary, bands array<long>"
+_SKETCH = pa.schema([("row", pa.string()), ("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("sig", pa.binary()), ("bands", pa.list_(pa.int64()))])
 
 
 def sketches(docs: DataFrame, k: int) -> DataFrame:
-    """``doc_id, n_shingles, digest`` of the set, its signature (packed low bits, and half of each bucket) and a bucket for each band (null if the set is empty)."""
+    """``docs``: row, doc_id, text. ``row, doc_id, n_shingles, digest`` of the set, its signature (packed low bits, and half of each bucket) and a bucket for each band (null if the set is empty)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -143,10 +147,10 @@ def sketches(docs: DataFrame, k: int) -> DataFrame:
                         sig[i], bands[i] = packed[j].tobytes() + (key[:, j] >> 32).astype(np.int32).tobytes(), key[:, j]
                 digest = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() for s in sets]
                 yield pa.RecordBatch.from_arrays(
-                    [part.column("doc_id").cast(pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array(digest, pa.binary()), pa.array(sig, _SKETCH.field("sig").type), pa.array(bands, _SKETCH.field("bands").type)], schema=_SKETCH
+                    [part.column("row").cast(pa.string()), part.column("doc_id").cast(pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array(digest, pa.binary()), pa.array(sig, _SKETCH.field("sig").type), pa.array(bands, _SKETCH.field("bands").type)], schema=_SKETCH
                 )
 
-    return docs.select("doc_id", "text").mapInArrow(lean(run), SKETCH)
+    return docs.select("row", "doc_id", "text").mapInArrow(lean(run), SKETCH)
 
 
 _ODD = np.uint64(0x5555555555555555)
@@ -201,7 +205,7 @@ def _near_in_blocks(least: float):
         y = np.repeat(middle[group] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
         keep = (comp[x] != comp[y]) & (~out[y] | (doc[x] < doc[y]))
         x, y = x[keep], y[keep]
-        near = estimate(sig[x], sig[y]) >= least
+        near = np.concatenate([np.zeros(0, bool), *(estimate(sig[x[a : a + PAIRS]], sig[y[a : a + PAIRS]]) >= least for a in range(0, len(x), PAIRS))])
         x, y = x[near], y[near]
         first = (bands[x] == bands[y]).argmax(axis=1) == band[x]
         x, y = x[first], y[first]
@@ -280,64 +284,82 @@ def _packed_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
     codec = pa.Codec("zstd", compression_level=3)
     for batch in batches:
         raw = [(x or "").encode() for x in batch.column("text").to_pylist()]
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array([codec.compress(x, asbytes=True) for x in raw], pa.binary()), pa.array([len(x) for x in raw], pa.int64())], names=["doc", "z", "n"])
+        yield pa.RecordBatch.from_arrays([batch.column("doc"), pa.array([codec.compress(x, asbytes=True) for x in raw], pa.binary()), pa.array([len(x) for x in raw], pa.int64())], names=["doc", "z", "n"])
 
 
 def _confirm(tiles: DataFrame, texts: DataFrame, k: int, threshold: int) -> DataFrame:
     """The links among the pairs of the tiles; every tile gets the text of each of its documents once."""
-    shipped = tiles.filter("doc is not null").select("tile", "doc").join(texts, "doc").select("tile", "doc", F.lit(None).cast("array<long>").alias("us"), F.lit(None).cast("array<long>").alias("vs"), "z", "n")
+    wanted = tiles.filter("doc is not null").select("tile", "doc")
+    shipped = join_unique(wanted, texts, "doc", hottest(wanted.groupBy("doc").agg(F.count(F.lit(1)).alias("n")), "doc")).select("tile", "doc", F.lit(None).cast("array<long>").alias("us"), F.lit(None).cast("array<long>").alias("vs"), "z", "n")
     asked = tiles.filter("doc is null").select("tile", "doc", "us", "vs", F.lit(None).cast("binary").alias("z"), F.lit(None).cast("long").alias("n"))
     n = max(1, int(tiles.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     dealt = shipped.unionByName(asked).repartition(n, "tile").sortWithinPartitions("tile", F.col("doc").asc_nulls_last())
     return dealt.mapInArrow(lean(_linked(k, threshold)), "u long, v long")
 
 
-def _star_tiles(pairs: DataFrame) -> DataFrame:
-    """Tiles of pairs ``u, v`` that share the pivot ``u`` or ``v``, about ``TILE`` at a time."""
-    many = pairs.groupBy("pivot").agg(F.ceil(F.count(F.lit(1)) / TILE).alias("parts"))
-    dealt = pairs.join(many, "pivot").withColumn("tile", F.xxhash64("pivot", F.pmod(F.xxhash64("u", "v"), F.col("parts"))))
+def _star_tiles(pairs: DataFrame, counts: DataFrame) -> DataFrame:
+    """Tiles of pairs ``u, v`` that share the pivot ``u`` or ``v``, about ``TILE`` at a time; ``counts``: pairs of each pivot."""
+    parts = counts.select("pivot", F.ceil(F.col("n") / TILE).alias("parts"))
+    dealt = join_unique(pairs, parts, "pivot", hottest(counts, "pivot")).withColumn("tile", F.xxhash64("pivot", F.pmod(F.xxhash64("u", "v"), F.col("parts"))))
     packed = dealt.groupBy("tile").agg(F.collect_list("u").alias("us"), F.collect_list("v").alias("vs"), F.array_distinct(F.flatten(F.collect_list(F.array("u", "v")))).alias("docs"))
     empty = F.lit(None).cast("array<long>")
     return packed.select("tile", F.lit(None).cast("long").alias("doc"), "us", "vs").unionByName(packed.select("tile", F.explode("docs").alias("doc"), empty.alias("us"), empty.alias("vs")))
 
 
 def classes(sk: DataFrame) -> DataFrame:
-    """``digest, rep``: each distinct set and its smallest document."""
-    return sk.filter("n_shingles > 0 and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("rep"))
+    """``digest, rep, n, class``: each distinct set, its smallest document, its rows, and a number that no other class has."""
+    found = sk.filter("n_shingles > 0").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("n"))
+    return materialize(found.withColumn("class", F.monotonically_increasing_id()), "minhash-classes")
 
 
-def links(docs: DataFrame, sk: DataFrame, k: int, threshold: int) -> DataFrame:
-    """Links between class representatives ``u < v`` that give the same components as all links of the table."""
+def links(docs: DataFrame, sk: DataFrame, cl: DataFrame, hot: list, k: int, threshold: int) -> DataFrame:
+    """Links between classes ``u, v`` that give the same components as all links of the table, and those of repeated doc_ids.
+
+    ``docs`` and ``sk`` have the same rows, known by ``row``; ``cl``: :func:`classes`, ``hot``: digests of many rows.
+    """
     least = threshold / 100 - SLACK
-    reps = classes(sk).withColumnRenamed("rep", "doc_id")
-    members = sk.join(reps, ["digest", "doc_id"], "left_semi").select("doc_id", "sig", "bands").dropDuplicates(["doc_id"])
+    of = join_unique(sk.filter("n_shingles > 0").select("doc_id", "row", "digest"), cl.select("digest", "class"), "digest", hot)
+    one = of.groupBy("class").agg(F.min("row").alias("row"))
+    members = sk.dropDuplicates(["row"]).join(one, "row").select(F.col("class").alias("doc_id"), "row", "sig", "bands")
     members = materialize(members, "minhash-reps")
+    again = of.filter("doc_id is not null").groupBy("doc_id").agg(F.min("class").alias("u"), F.max("class").alias("high")).filter("u <> high").select("doc_id", "u")
+    found = materialize(of.join(again, "doc_id").filter("class <> u").select("u", F.col("class").alias("v")).distinct(), "minhash-links")
     buckets = members.select(F.posexplode("bands").alias("band", "bucket"), "doc_id")
-    shared = buckets.groupBy("bucket").agg(F.min("doc_id").alias("pivot"), F.max("doc_id").alias("far")).filter("pivot <> far").select("bucket", "pivot")
-    placed = materialize(buckets.join(shared, "bucket").select("bucket", "band", "doc_id", "pivot"), "minhash-buckets")
+    shared = buckets.groupBy("bucket").agg(F.min("doc_id").alias("pivot"), F.count(F.lit(1)).alias("n")).filter("n > 1")
+    shared = materialize(shared, "minhash-shared")
+    hot_buckets = hottest(shared, "bucket")
+    placed = materialize(join_unique(buckets, shared.select("bucket", "pivot"), "bucket", hot_buckets), "minhash-buckets")
     involved = placed.select("doc_id").distinct()
     sigs = materialize(members.join(involved, "doc_id", "left_semi").select("doc_id", "sig"), "minhash-signatures")
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(involved, "doc_id", "left_semi")
-    texts = materialize(texts.mapInArrow(lean(_packed_texts), "doc long, z binary, n long").dropDuplicates(["doc"]), "minhash-texts")
-    found, tried = None, placed.filter("doc_id <> pivot").select("pivot", F.col("pivot").alias("u"), F.col("doc_id").alias("v")).distinct()
-    outside_before = None
+    rows = members.join(involved, "doc_id", "left_semi").select("row", F.col("doc_id").alias("doc"))
+    texts = materialize(docs.select("row", "text").join(rows, "row").mapInArrow(lean(_packed_texts), "doc long, z binary, n long").dropDuplicates(["doc"]), "minhash-texts")
+    discard(members)
+    tried = placed.filter("doc_id <> pivot").select("pivot", F.col("pivot").alias("u"), F.col("doc_id").alias("v")).distinct()
+    outside_before, comps, now = None, None, None
     for turn in range(8):
-        signed = tried.join(sigs.select(F.col("doc_id").alias("u"), F.col("sig").alias("su")), "u").join(sigs.select(F.col("doc_id").alias("v"), F.col("sig").alias("sv")), "v")
+        tried = materialize(tried, "minhash-tried")
+        own = lambda c, s: sigs.select(F.col("doc_id").alias(c), F.col("sig").alias(s))
+        counts = tried.groupBy("pivot").agg(F.count(F.lit(1)).alias("n"))
+        centres = hottest(counts, "pivot")
+        signed = join_unique(join_unique(tried, own("u", "su"), "u", centres), own("v", "sv"), "v", centres)
         near = materialize(signed.select("pivot", "u", "v", "su", "sv").mapInArrow(lean(_near_pairs(least)), "pivot long, u long, v long"), "minhash-near")
-        new = _confirm(_star_tiles(near), texts, k, threshold)
-        found = materialize(new if found is None else found.unionByName(new), "minhash-links")
-        comps = materialize(components(found), "minhash-components")
+        new = _confirm(_star_tiles(near, near.groupBy("pivot").agg(F.count(F.lit(1)).alias("n"))), texts, k, threshold)
+        more = materialize(found.unionByName(new), "minhash-links")
+        for done in (found, near, tried, comps, now):
+            discard(done)
+        found = more
+        comps = components(found)
         now = placed.join(comps.withColumnRenamed("id", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
         mixed = now.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.min_by("component", "doc_id").alias("main"), F.min_by("doc_id", F.xxhash64("doc_id", F.lit(turn))).alias("next")).filter("low <> high")
-        now = materialize(now.select("bucket", "band", "doc_id", "component").join(mixed.select("bucket", "main", "next"), "bucket"), "minhash-mixed")
+        now = materialize(join_unique(now.select("bucket", "band", "doc_id", "component"), mixed.select("bucket", "main", "next"), "bucket", hot_buckets), "minhash-mixed")
         counted = now.groupBy("bucket").agg(F.count_if(F.col("component") != F.col("main")).alias("outside"), F.count(F.lit(1)).alias("all"))
         large = counted.filter(f"outside > {BLOCK}")
         outside = large.agg(F.sum("outside")).first()[0] or 0
         if not outside or (outside_before is not None and outside > 0.7 * outside_before):
             break
         outside_before = outside
-        tried = now.join(large.select("bucket"), "bucket", "left_semi").filter("doc_id <> next").select(F.col("next").alias("pivot"), F.least("next", "doc_id").alias("u"), F.greatest("next", "doc_id").alias("v")).distinct()
-    parts = now.join(counted, "bucket").join(sigs, "doc_id").withColumn("h", F.xxhash64("doc_id")).withColumn("out", F.col("component") != F.col("main"))
+        tried = join_unique(now, large.select("bucket"), "bucket", hot_buckets).filter("doc_id <> next").select(F.col("next").alias("pivot"), F.least("next", "doc_id").alias("u"), F.greatest("next", "doc_id").alias("v")).distinct()
+    parts = join_unique(now, counted, "bucket", hot_buckets).join(sigs, "doc_id").withColumn("h", F.xxhash64("doc_id")).withColumn("out", F.col("component") != F.col("main"))
     parts = parts.withColumn("na", F.ceil(F.col("all") / BLOCK).cast("int")).withColumn("no", F.ceil(F.col("outside") / BLOCK).cast("int"))
     upto = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     fields = [F.col("doc_id").alias("doc"), "component", "band", "out", "sig"]
@@ -346,8 +368,11 @@ def links(docs: DataFrame, sk: DataFrame, k: int, threshold: int) -> DataFrame:
     rows = left.unionByName(right).withColumn("tile", F.xxhash64("bucket", "i", "j")).drop("bucket", "i", "j")
     n = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     met = rows.repartition(n, "tile").sortWithinPartitions("tile", "side", "doc").mapInArrow(lean(_near_in_blocks(least)), TILES)
-    rest = _confirm(materialize(met, "minhash-near"), texts, k, threshold)
-    return materialize(found.unionByName(rest), "minhash-links")
+    met = materialize(met, "minhash-near")
+    out = materialize(found.unionByName(_confirm(met, texts, k, threshold)), "minhash-links")
+    for done in (found, met, now, comps, texts, sigs, placed, shared):
+        discard(done)
+    return out
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, threshold: int = THRESHOLD) -> DataFrame:
@@ -355,13 +380,38 @@ def near_duplicates(docs: DataFrame, k: int = 5, threshold: int = THRESHOLD) ->
 
     Two documents are linked if 100 x shared shingles >= threshold x all shingles, on sets of ``k``-word
     shingles; component_id is the smallest doc_id that links reach. Null, empty and blank texts have no
-    shingles and stay alone; under ``k`` words are one shingle; rows that repeat a doc_id share its
-    component by their texts; a null doc_id is never a component and is kept; an empty table gives none.
+    shingles and stay alone; under ``k`` words are one shingle; rows that repeat a doc_id are one document:
+    what any of their texts is linked with, all are; a null doc_id is never a component and is kept; an empty
+    table gives none.
     """
-    sk = materialize(sketches(docs, k), "minhash-sketches")
-    comps = components(links(docs, sk, k, threshold))
-    named = classes(sk).join(comps.withColumnRenamed("id", "rep"), "rep", "left").select(F.col("digest"), F.coalesce("component", "rep").alias("component_id"))
-    out = sk.select("doc_id", "n_shingles", "digest", F.when(F.col("n_shingles") > 0, F.col("digest")).otherwise(F.concat(F.lit(b"-"), F.encode(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), "utf-8"))).alias("_key"))
-    out = out.join(named.withColumnRenamed("digest", "_key"), "_key", "left")
-    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
+    return joined(docs, k, threshold)[0].select("doc_id", "n_shingles", "component_id", "kept")
+
+
+def keep_first(docs: DataFrame, k: int = 5, threshold: int = THRESHOLD) -> DataFrame:
+    """The rows of ``docs``, with all their columns, that :func:`near_duplicates` keeps. Of rows that repeat a kept doc_id all stay."""
+    found, numbered = joined(docs, k, threshold)
+    gone = found.filter(~F.col("kept")).select("row").distinct()
+    return numbered.join(gone, "row", "left_anti").select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(docs.columns)])
+
+
+def joined(docs: DataFrame, k: int, threshold: int) -> tuple[DataFrame, DataFrame]:
+    """(``row, doc_id, n_shingles, component_id, kept`` for each row; the rows of ``docs`` as ``row, c0, c1, ...``). A row is known by the digest of its doc_id and text: rows equal in both share all results."""
+    given = docs.toDF(*[f"c{i}" for i in range(len(docs.columns))])
+    doc, text = F.col(f"c{docs.columns.index('doc_id')}").cast("long"), F.col(f"c{docs.columns.index('text')}")
+    numbered = given.withColumn("row", F.md5(F.concat(F.coalesce(doc.cast("string"), F.lit("")), F.lit(" "), F.coalesce(text, F.lit(""))).cast("binary")))
+    own = numbered.select(doc.alias("doc_id"), text.alias("text"), "row")
+    sk = materialize(sketches(own, k), "minhash-sketches")
+    cl = classes(sk)
+    hot = hottest(cl, "digest")
+    comps = components(links(own, sk, cl, hot, k, threshold))
+    named = cl.select("digest", "class", "rep").join(comps.withColumnRenamed("id", "class"), "class", "left").select("digest", "rep", F.coalesce("component", "class").alias("group"))
+    sizes = named.groupBy("group").agg(F.min("rep").alias("component_id"), F.count(F.lit(1)).alias("n"))
+    named = join_unique(named.select("digest", "group"), sizes.select("group", "component_id"), "group", hottest(sizes, "group")).select("digest", "component_id")
+    out = join_unique(sk.filter("n_shingles > 0").select("row", "doc_id", "n_shingles", "digest"), named, "digest", hot).drop("digest")
+    out = out.unionByName(sk.filter("n_shingles = 0").select("row", "doc_id", "n_shingles", F.lit(None).cast("long").alias("component_id")))
+    # a row without shingles follows the other rows of its doc_id, if they have some
+    alone = out.filter("component_id is null and doc_id is not null").select("doc_id").distinct()
+    other = out.join(alone, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("component_id").alias("of_id"))
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "of_id", "doc_id"))
+    out = out.join(other, "doc_id", "left").withColumn("component_id", component)
+    return out.select("row", "doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept")), numbered
