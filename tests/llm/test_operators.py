@@ -80,6 +80,36 @@ def test_mix(spark, seed):
     assert sorted(map(str, got)) == sorted(map(str, again))
 
 
+#: Names that an operator might use for columns of its own, and one that differs by case only from another's.
+CLASHING = ["_id", "_text", "_null", "_doc_id", "_copies", "_copy", "_i", "_s", "_n", "_size", "many", "size", "copies", "pass", "rep", "digest", "component", "bucket", "v", "dim", "shard", "key", "unit", "kind", "lang_pred", "score", "held_out", "kept"]
+
+
+def clashing(frame):
+    for c in CLASHING:
+        frame = frame.withColumn(c, F.lit(f"mine {c}"))
+    return frame
+
+
+def test_clashing_columns(spark, docs):
+    rich = clashing(docs)
+    same = lambda f, g, *keys: assert_same(f.select(*keys).collect(), g.select(*keys).collect())
+
+    def assert_same(a, b):
+        assert sorted(map(str, a)) == sorted(map(str, b))
+
+    for stage in (lambda d: minhash.keep_first(d, 5), lambda d: suffix_dedup.without_repeats(d, 50), mixing.mixed, lambda d: language.keep_identified(d, 0.1)):
+        out = stage(rich)
+        assert out.columns == rich.columns
+        got = out.collect()
+        assert sorted(str(r[: len(docs.columns)]) for r in got) == sorted(str(tuple(r)) for r in stage(docs).collect())
+        assert all(r[c] == f"mine {c}" for r in got for c in CLASHING)
+    same(mixing.mix(rich), mixing.mix(docs), "doc_id", "taken", "target")
+    same(suffix_dedup.remove_repeats(rich), suffix_dedup.remove_repeats(docs), "doc_id", "n_removed", "kept_sha256")
+    same(pieces.encode(rich), pieces.encode(docs), "doc_id", "ids")
+    vectors = spark.createDataFrame([(i, [float(i % 7), 1.0, float(i % 3)]) for i in range(50)], "vec_id long, embedding array<double>")
+    same(ann.nearest(clashing(vectors)), ann.nearest(vectors), "query_id", "rank", "vec_id", "score")
+
+
 def test_mix_edges(docs, empty):
     assert mixing.mix(empty).collect() == []
     got = mixing.mix(docs).collect()
@@ -140,6 +170,9 @@ def test_repeats_edges(spark, empty, docs):
     assert left[60] is None and left[61] == "" and left[None] == "no key at all" and 64 not in left
     twice = spark.createDataFrame([(1, "q" * 80, "", "", ""), (1, "q" * 80, "", "", "")], DOCS)
     assert [r["n_removed"] for r in suffix_dedup.remove_repeats(twice).collect()] == [0, 0]
+    last = (1 << 63) - 1
+    ends = spark.createDataFrame([(last, "q" * 80, "", "", ""), (-last, "q" * 60, "", "", ""), (None, "z" * 60, "", "", "")], DOCS)
+    assert {r["doc_id"]: r["n_removed"] for r in suffix_dedup.remove_repeats(ends).collect()} == {last: 80, -last: 0, None: 0}
     accents = spark.createDataFrame([(1, "é" * 60, "", "", ""), (2, "a" + "é" * 60 + "b", "", "", "")], DOCS)
     assert {r["doc_id"]: r["text"] for r in suffix_dedup.without_repeats(accents, 50).collect()}[2] == "ab"
 
@@ -209,6 +242,21 @@ def test_main_text_edges(spark):
     assert got[1] == got[2] == got[6] == got[7] == "" and got[None].startswith("One <b> — two\nPlain words") and got[None].endswith("cut off & open")
 
 
+def test_main_text_of_unusual_pages():
+    prose = "Plain words of a text, really. " * 6
+    p = prose.strip()
+    cases = {
+        f"<html><head><title>x</title><article><h1>T</h1><p>{prose}</p></article>": f"T\n{p}",  # no closing head tag, no body tag
+        f"<p>{prose}</p><p>{prose}</p>": f"{p}\n{p}",
+        f"<body>{prose}<br>{prose}</body>": f"{p} {p}",
+        f'<table><tr><td><a href="/">Home</a></td><td><article><h1>T</h1><p>{prose}</p></article></td></tr></table>': f"T\n{p}",
+        f"<head><meta charset=u><style>p{{}}</style>\n stray text of a page, {prose}": f"stray text of a page, {p}",
+        f"<article><p>{prose}</p><xmp>a listing of code</xmp><p>{prose} <math><mi>a</mi> <mo>=</mo> <mn>2</mn></math></p></article>": f"{p}\na listing of code\n{p} a = 2",
+        "<nav><ul><li><a href=x>one</a></li><li><a href=y>two</a></li></ul></nav>": "",
+    }
+    assert html_text.extract(list(cases), html_text.model()) == list(cases.values())
+
+
 # 4. language model
 
 
@@ -350,6 +398,40 @@ def test_sampling_follows_the_lattice():
         assert abs(seen[seg] / n - w / z) < 5 * math.sqrt(w / z / n) + 1e-3
 
 
+@pytest.mark.parametrize("text", ["東京都は日本の首都です" * 12, "https://example.org/" + "a1B2c3" * 40, "x" * 700])
+def test_long_units_are_cut_only_where_no_piece_crosses(text):
+    v = pieces.Vocabulary.load()
+    lattices = pieces._Lattices(v)
+    raw, offsets = pieces._with_blanks(np.frombuffer(text.encode(), np.uint8), np.array([0, len(text.encode())]))
+    start, length, _ = pieces.units(raw, offsets, lattices)
+    whole = raw.tobytes()
+    known = {p for i, p in enumerate(v.pieces) if p and i not in set(v.byte_ids.tolist())}
+    for cut in start[1:].tolist():
+        for a in range(max(0, cut - v.longest), cut):
+            assert not any(whole[a:b] in known for b in range(cut + 1, min(len(whole), a + v.longest) + 1))
+    # mass of all segmentations of the whole text, against the product over the units
+    logs = lambda s: log_mass(s, known, v)
+    assert logs(whole) == pytest.approx(sum(logs(whole[a : a + n]) for a, n in zip(start.tolist(), length.tolist(), strict=True)), rel=1e-9)
+
+
+def log_mass(s, known, v):
+    own = {p: i for i, p in enumerate(v.pieces) if p in known}
+    alone = np.ones(len(s), bool)
+    at = 0
+    for c in s.decode("utf-8", "surrogateescape"):  # a unit may begin or end within a character that has no piece
+        raw = c.encode("utf-8", "surrogateescape")
+        alone[at : at + len(raw)] = raw not in own
+        at += len(raw)
+    best = [0.0] + [-math.inf] * len(s)
+    for b in range(1, len(s) + 1):
+        terms = [best[a] + math.log(v.weights[own[s[a:b]]]) for a in range(max(0, b - v.longest), b) if s[a:b] in own]
+        if alone[b - 1]:
+            terms.append(best[b - 1] + math.log(v.weights[v.byte_ids[s[b - 1]]]))
+        top = max(terms, default=-math.inf)
+        best[b] = top + math.log(sum(math.exp(t - top) for t in terms)) if top > -math.inf else top
+    return best[-1]
+
+
 # 7. near duplicates
 
 
@@ -401,6 +483,31 @@ def test_near_duplicates_edges(spark, empty):
     assert len(got) == 4 and all(r["kept"] for r in got)
 
 
+def test_near_duplicates_of_repeated_ids(spark):
+    """Rows of one doc_id are one document: what is near to any of them is linked with all."""
+    rng = random.Random(8)
+    a, b = ([rng.choice(WORDS) + str(rng.randint(0, 999)) for _ in range(60)] for _ in range(2))
+    near = lambda x: " ".join([*x[:-1], "changed"])
+    rows = [(1, " ".join(a)), (2, " ".join(b)), (5, near(a)), (5, near(b)), (7, " ".join(a)), (9, "something else entirely")]
+    for order in (rows, rows[::-1]):
+        got = sorted((r["doc_id"], r["component_id"]) for r in minhash.near_duplicates(spark.createDataFrame(order, "doc_id long, text string").repartition(3), 2).collect())
+        assert got == [(1, 1), (2, 1), (5, 1), (5, 1), (7, 1), (9, 9)]
+    rows = [(5, " ".join(a)), (5, " ".join(b)), (6, near(b))]  # one id is the least of two classes
+    got = sorted((r["doc_id"], r["component_id"]) for r in minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 2).collect())
+    assert got == [(5, 5), (5, 5), (6, 5)]
+
+
+def test_hot_keys_stay_where_they_are(spark, monkeypatch):
+    """With every group counted as hot, joins go by broadcast and results are the same."""
+    from treesearch.llm import common
+
+    monkeypatch.setattr(common, "HOT_ROWS", 1)
+    monkeypatch.setattr(components, "FEW_LINKS", 0)
+    rows = near_copies(6, 150, 2, 7)
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"], r["kept"]) for r in minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 2).collect()}
+    assert got == brute_near(rows, 2)
+
+
 def test_b_bit_estimate():
     rng = np.random.default_rng(3)
     for share in (0.3, 0.6, 0.9):
@@ -449,6 +556,27 @@ def test_language(spark, empty):
     assert language.keep_identified(docs, 0.3).columns == docs.columns
 
 
+def test_language_without_labels(spark):
+    text = "some words of a text"
+    for rows in ([(1, text, None), (2, None, None)], [(2, text, "en"), (5, text, "en")]):  # no label; only one label, and only held-out rows
+        frame = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+        if rows[0][2]:
+            frame = frame.filter(language.held_out()).unionByName(frame.limit(0))
+        assert {(r["lang_pred"], r["score"]) for r in language.identify(frame).collect()} <= {("und", 0.0)}
+        assert language.keep_identified(frame).collect() == []
+    one = spark.createDataFrame([(d, text, "en") for d in range(8)], "doc_id long, text string, lang string")
+    assert {(r["lang_pred"], r["score"]) for r in language.identify(one).collect()} == {("en", 1.0)}
+
+
+def test_language_learns_from_all_of_a_text(spark):
+    """What tells the languages apart may stand far behind the beginning of a long text."""
+    same = "1234 " * 8000
+    rows = [(d, same + ("xyxy " if d % 2 else "qrqr ") * 3000, "b" if d % 2 else "a") for d in range(16)]
+    rows += [(100 + d, ("xyxy " if d % 2 else "qrqr ") * 9, None) for d in range(4)]
+    got = {r["doc_id"]: r["lang_pred"] for r in language.identify(spark.createDataFrame(rows, "doc_id long, text string, lang string")).collect()}
+    assert [got[100 + d] for d in range(4)] == ["a", "b", "a", "b"]
+
+
 # 9. archives
 
 
