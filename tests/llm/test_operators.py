@@ -633,49 +633,91 @@ def test_keys():
 # 10. neighbours
 
 
+def brute_nearest(rows, k=20, every=20):
+    vectors = {}
+    for i, x in rows:
+        if i is not None and x and all(c is not None and math.isfinite(c) for c in x) and any(x):
+            vectors[i] = max(vectors.get(i, x), x)
+    out = {}
+    for q, x in vectors.items():
+        if q % every == 0:
+            near = [(-float((np.array(y, float) * np.array(x, float)).sum()), i) for i, y in vectors.items() if i != q and len(y) == len(x)]
+            out[q] = [(i, -s) for s, i in sorted(near)[:k]]
+    return out
+
+
+def found_nearest(frame, **options):
+    got = collections.defaultdict(list)
+    for r in sorted(ann.nearest(frame, **options).collect(), key=lambda r: (r["query_id"], r["rank"])):
+        got[r["query_id"]].append((r["vec_id"], r["score"]))
+        assert r["rank"] == len(got[r["query_id"]])
+    return dict(got)
+
+
 def test_neighbours(spark):
     rng = np.random.default_rng(6)
     v = rng.normal(size=(900, 32)).astype(np.float32)
     v[100:140] = v[100]  # repeated vectors: ties go to the smaller id
-    rows = [(i, x.tolist()) for i, x in enumerate(v)] + [(2000, None), (2020, [0.0] * 32), (2040, [float("nan")] * 32), (2060, [None] + [1.0] * 31)]
-    frame = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
-    got = collections.defaultdict(list)
-    for r in ann.nearest(frame, shard_rows=256).collect():
-        got[r["query_id"]].append((r["rank"], r["vec_id"], r["score"]))
-    assert set(got) == set(range(0, 900, 20))
-    w, hit = v.astype(float), 0
+    rows = [(i, x.tolist()) for i, x in enumerate(v)] + [(2000, None), (2020, [0.0] * 32), (2040, [float("nan")] * 32), (2060, [None] + [1.0] * 31), (2080, [float("inf")] + [1.0] * 31), (None, [1.0] * 32)]
+    got, want = found_nearest(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), block_rows=64), brute_nearest(rows)
+    assert set(got) == set(want) and all(len(x) == 20 for x in got.values())
+    true = dict(enumerate(v.astype(float)))
     for q, found in got.items():
-        found.sort()
-        assert [x[0] for x in found] == list(range(1, 21))
-        for _, i, s in found:
-            assert i != q and s == pytest.approx(float(w[i] @ w[q]), rel=1e-12)
-        assert [(-s, i) for _, i, s in found] == sorted((-s, i) for _, i, s in found)
-        scores = w @ w[q]
-        best = sorted((i for i in range(900) if i != q), key=lambda i: (-scores[i], i))[:20]
-        hit += len({i for _, i, _ in found} & set(best))
-    assert hit / (20 * len(got)) >= 0.9
-    assert [x[1] for x in got[100]][:5] == [101, 102, 103, 104, 105]
+        assert q not in {i for i, _ in found} and [(-s, i) for i, s in found] == sorted((-s, i) for i, s in found)
+        assert all(s == pytest.approx(float(true[i] @ true[q]), rel=1e-12) for i, s in found)
+    hit = sum(len({i for i, _ in got[q]} & {i for i, _ in want[q]}) for q in want)
+    assert hit / (20 * len(want)) >= 0.9
+    assert [i for i, _ in got[100]][:5] == [101, 102, 103, 104, 105]
 
 
 def test_neighbours_edges(spark):
     schema = "vec_id long, embedding array<float>"
     assert ann.nearest(spark.createDataFrame([], schema)).collect() == []
-    few = ann.nearest(spark.createDataFrame([(20, [1.0, 0.0]), (1, [1.0, 1.0]), (2, [0.0, 1.0]), (3, [1.0, 2.0, 3.0])], schema)).collect()
-    assert [(r["query_id"], r["vec_id"]) for r in sorted(few, key=lambda r: r["rank"])] == [(20, 1), (20, 2)]
+    rows = [(20, [1.0, 0.0]), (1, [1.0, 1.0]), (2, [0.0, 1.0]), (3, [1.0, 2.0, 3.0]), (40, [5.0]), (60, [1.0, 2.0, 4.0]), (60, [1.0, 2.0, 4.0]), (80, [3e38, 3e38])]
+    got = found_nearest(spark.createDataFrame(rows, schema))
+    want = {q: x for q, x in brute_nearest(rows).items() if x}
+    assert {q: [i for i, _ in x] for q, x in got.items()} == {q: [i for i, _ in x] for q, x in want.items()}
+
+
+def test_neighbours_of_copies(spark):
+    """A third of all rows is one vector: its rows are searched for once, and every query gets its answer."""
+    rng = np.random.default_rng(9)
+    rows = [(i, rng.normal(size=8).tolist()) for i in range(200)] + [(1000 + i, [1.0] * 8) for i in range(400)]
+    got, want = found_nearest(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), block_rows=32, recall=1.0), brute_nearest(rows)
+    assert set(got) == set(want)
+    for q in want:
+        if q >= 1000:
+            assert [i for i, _ in got[q]] == [i for i, _ in want[q]]
+    hit = sum(len({i for i, _ in got[q]} & {i for i, _ in want[q]}) for q in want)
+    assert hit / (20 * len(want)) >= 0.95
+
+
+def test_neighbours_in_structure_see_few_rows():
+    """Where directions have structure the fitted search scores a small share of the rows; where they have none it scores what recall takes."""
+    rng, scored = np.random.default_rng(10), {}
+    unit = lambda x: x / np.linalg.norm(x, axis=1, keepdims=True)
+    for n in (2000, 12_000):  # groups of some 25 neighbours, or none
+        near = unit(unit(rng.normal(size=(n // 25, 48)))[rng.integers(0, n // 25, n)] + 0.05 * rng.normal(size=(n, 48)))
+        for name, x in (("structure", near), ("none", unit(rng.normal(size=(n, 48))))):
+            f = ann.Forest.fit(x, n, float((x**2).sum(axis=1).max()))
+            assert f.recall >= ann.RECALL
+            scored[name, n] = f.scored * n
+    assert scored["structure", 12_000] < 0.03 * 12_000 < 0.2 * 12_000 < scored["none", 12_000] < 0.8 * 12_000
+    more = ann.Forest.fit(near, 10 * n, 1.0, most_trees=64)  # a larger table, and room for more trees: a smaller share
+    assert len(more.bits) > 16
 
 
 def test_forest_descends_to_the_longest_prefix():
     rng = np.random.default_rng(7)
     v = rng.normal(size=(300, 16))
-    f = ann.Forest(np.arange(300), v)
-    low, high = f.ranges(v[:5], enough=1e-9)
-    codes = f._codes(np.column_stack([v, np.sqrt(np.maximum((v**2).sum(1).max() - (v**2).sum(1), 0))]))
-    query = f._codes(np.column_stack([v[:5], np.zeros(5)]))
+    f = ann.Forest.fit(v, 300, float((v**2).sum(axis=1).max()))
+    codes, query = f.of_rows(v), f.of_queries(v[:5])
+    low, high = f.ranges(query, enough=1e-9)
     for q in range(5):
-        common = [[32 - int(int(codes[t, i]) ^ int(query[t, q])).bit_length() for i in range(300)] for t in range(f.trees)]
+        common = [[32 - int(int(codes[t, i]) ^ int(query[t, q])).bit_length() for i in range(300)] for t in range(len(f.bits))]
         depth = max(max(c) for c in common)
-        for t in range(f.trees):
-            assert set(f.order[t, low[t, q] : high[t, q]].tolist()) == {i for i in range(300) if common[t][i] >= depth}
+        for t in range(len(f.bits)):  # the last bit only in the first trees, up to the one that holds a row
+            assert {i for i in range(300) if low[t, q] <= codes[t, i] <= high[t, q]} == {i for i in range(300) if common[t][i] >= depth}
 
 
 @pytest.mark.parametrize("letters", [b"ab", bytes([0, 97, 0xC0, 0xFF])])
