@@ -96,8 +96,8 @@ def broadcast_if(df: DataFrame, rows: int, most: int) -> DataFrame:
     return F.broadcast(df) if rows <= most else df
 
 
-#: A key with more rows than this counts as hot; so many of the hottest are met by broadcast.
-HOT_ROWS, MOST_HOT = 4096, 20_000
+#: A key with more rows than this counts as hot; so many of the hottest are spread, over so many tasks each.
+HOT_ROWS, MOST_HOT, SPREAD = 4096, 20_000, 64
 
 
 def hottest(counts: DataFrame, key: str, n: str = "n") -> list:
@@ -106,15 +106,16 @@ def hottest(counts: DataFrame, key: str, n: str = "n") -> list:
 
 
 def join_unique(many: DataFrame, one: DataFrame, key: str, hot: list, how: str = "inner") -> DataFrame:
-    """``many`` joined by ``key`` with ``one``, which has a row for each key. Rows of ``hot`` keys stay where they are: their rows of ``one`` go to all tasks."""
+    """``many`` joined by ``key`` with ``one``, which has a row for each key. Rows of ``hot`` keys are spread over ``SPREAD`` parts, which each meet a copy of the key's row."""
     if not hot:
         return many.join(one, key, how)
     kind = many.schema[key].dataType
-    keys = F.broadcast(many.sparkSession.createDataFrame([(k,) for k in hot], f"{key} {kind.simpleString()}"))
-    few = F.broadcast(one.join(keys, key, "left_semi"))
-    met = many.join(keys, key, "left_semi").join(few, key, how)
-    rest = many.join(keys, key, "left_anti").join(one, key, how)
-    return met.unionByName(rest)
+    keys = F.broadcast(many.sparkSession.createDataFrame([(k, True) for k in hot], f"{key} {kind.simpleString()}, _hot boolean"))
+    spread = F.pmod(F.xxhash64(*[F.col(c) for c in many.columns if c != key], F.lit(0)), F.lit(SPREAD)).cast("int")
+    parts = F.when(F.col("_hot"), F.sequence(F.lit(0), F.lit(SPREAD - 1))).otherwise(F.array(F.lit(0)))
+    left = many.join(keys, key, "left").withColumn("_part", F.when(F.col("_hot"), spread).otherwise(0)).drop("_hot")
+    right = one.join(keys, key, "left").withColumn("_part", F.explode(parts)).drop("_hot")
+    return left.join(right, [key, "_part"], how).drop("_part")
 
 
 def passes(batch: pa.RecordBatch, column: str = "text", most: int = PASS_BYTES) -> Iterator[pa.RecordBatch]:

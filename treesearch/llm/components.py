@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from treesearch.llm.common import discard, hottest, join_unique, materialize
 
-#: Links up to which one task may meet all of them; beyond it ids of many links are joined by broadcast.
+#: Links up to which one task may meet all of them; beyond it those of an id with many are spread.
 FEW_LINKS = 1 << 20
 
 

@@ -10,8 +10,7 @@ A bucket may hold a third of all documents, so its pairs are never listed: every
 compared with the bucket's pivot, and what is linked is contracted. Buckets that still mix components
 take further pivots while that helps much; in the end the members outside of the pivot's component
 meet all others in blocks, where only estimated pairs of different components come out, each in
-the first band that shows it. Joins by bucket, pivot, class or component leave the rows of hot keys where
-they are. Pairs to be confirmed stand in tiles, and a tile gets the text of
+the first band that shows it. Joins by bucket, pivot, class or component spread the rows of hot keys. Pairs to be confirmed stand in tiles, and a tile gets the text of
 each of its documents once. Links lost can only be those that no band shows: (1 - 0.8^5)^36 = 6e-7
 at the threshold, or that the estimate misses by five and a half standard deviations.
 """
@@ -349,9 +348,11 @@ def links(docs: DataFrame, sk: DataFrame, cl: DataFrame, hot: list, k: int, thre
             discard(done)
         found = more
         comps = components(found)
-        now = placed.join(comps.withColumnRenamed("id", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-        mixed = now.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.min_by("component", "doc_id").alias("main"), F.min_by("doc_id", F.xxhash64("doc_id", F.lit(turn))).alias("next")).filter("low <> high")
-        now = materialize(join_unique(now.select("bucket", "band", "doc_id", "component"), mixed.select("bucket", "main", "next"), "bucket", hot_buckets), "minhash-mixed")
+        whole = placed.join(comps.withColumnRenamed("id", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+        whole = materialize(whole.select("bucket", "band", "doc_id", "component"), "minhash-whole")
+        mixed = whole.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.min_by("component", "doc_id").alias("main"), F.min_by("doc_id", F.xxhash64("doc_id", F.lit(turn))).alias("next")).filter("low <> high")
+        now = materialize(join_unique(whole, mixed.select("bucket", "main", "next"), "bucket", hot_buckets), "minhash-mixed")
+        discard(whole)
         counted = now.groupBy("bucket").agg(F.count_if(F.col("component") != F.col("main")).alias("outside"), F.count(F.lit(1)).alias("all"))
         large = counted.filter(f"outside > {BLOCK}")
         outside = large.agg(F.sum("outside")).first()[0] or 0
