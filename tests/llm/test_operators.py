@@ -497,8 +497,8 @@ def test_near_duplicates_of_repeated_ids(spark):
     assert got == [(5, 5), (5, 5), (6, 5)]
 
 
-def test_hot_keys_stay_where_they_are(spark, monkeypatch):
-    """With every group counted as hot, joins go by broadcast and results are the same."""
+def test_hot_keys_are_spread(spark, monkeypatch):
+    """With every group counted as hot, its rows are spread and results are the same."""
     from treesearch.llm import common
 
     monkeypatch.setattr(common, "HOT_ROWS", 1)
