@@ -1,7 +1,7 @@
 """Runs the headline queries at ``$BENCH_SF_DIR`` on ``local[$BENCH_CPUS]`` and prints one JSON line.
 
-Besides seconds a query it reports the paper's measures (OPT, NODES, RND, CPU, WALL, RATIO, utilisation, speedup)
-for k = 1, 2, 4 bundles on an unbalanced tree with an artificial node time, since the given graphs close fast.
+Besides seconds a query it reports the published measures (OPT, NODES, RND, CPU, WALL, RATIO, utilisation, speedup) by
+machines and cores on an unbalanced tree with an artificial node time, since the given graphs close fast, and on the graphs.
 """
 
 from __future__ import annotations
@@ -13,33 +13,37 @@ import time
 
 from pyspark.sql import SparkSession
 
-SEED = 3  # a tree of some 2,500 nodes
-
 HEADLINE = [
     "steiner_nation_opt", "steiner_brand_opt", "steiner_brand_full_opt", "steiner_region_fleet", "knapsack_fleet", "monthly_instances",
     "g_nation_edges", "g_brand_edges", "g_supplier_edges", "incumbent_merge", "stats_cube", "asof_incumbent", "word_mapreduce", "top_partners",
 ]
 
 
-def scaling(spark: SparkSession) -> list[dict]:
-    """An unbalanced tree of a few thousand nodes of 4 ms: rounds, busy share and speedup by number of bundles."""
-    from treesearch import measures
+def _plain(rows: list[dict], *names: str) -> list[dict]:
+    return [{x: round(r[x], 3) if isinstance(r[x], float) else r[x] for x in names} for r in rows]
+
+
+def measured(spark: SparkSession, sf: str) -> dict[str, list[dict]]:
+    """The published tables' measures: the graphs' run table, machines x cores, branching, deadline against own start, open instances, layouts."""
+    from treesearch import experiments as e
+    from treesearch import instances
     from treesearch.budget import RoundBudget
-    from treesearch.contract import Delta, Hints, Incumbent
-    from treesearch.engines.cluster import ClusterEngine
-    from treesearch.engines.sequential import SequentialEngine
-    from treesearch.problems.small import SlowedSolver, SyntheticTree
+    from treesearch.problems.steiner import SteinerSolver
 
-    slow = SlowedSolver(SyntheticTree(9, seed=SEED), 0.004)
-    base = SequentialEngine("bfs").run(Delta(), Incumbent(), slow, Hints())
-    out = []
-    for k in (1, 2, 4):
-        e = ClusterEngine(spark, bundles=k, budget=RoundBudget(seconds=3.0), order="bfs", warm_up_open=4 * k, beta=(2, 2))
-        r = e.run(Delta(), Incumbent(), slow, Hints())
-        if r.counters["solved"] != base.counters["solved"]:
-            raise AssertionError("the cluster run missed or doubled nodes")
-        row = measures.run_row(f"tree_k{k}", r, k, base.counters["solve_s"])
-        out.append({x: round(v, 3) if isinstance(v, float) else v for x, v in row.items() if x in ("name", "nodes", "rnd", "cpu_s", "wall_s", "ratio", "utilisation", "speedup")})
+    parts = {
+        "scaling": lambda: _plain(e.cores(spark), "name", "nodes", "rnd", "cpu_s", "wall_s", "ratio", "utilisation", "speedup", "contention", "cpu_growth"),
+        "run_table": lambda: _plain(e.run_table(spark, sf), "name", "opt", "nodes", "rnd", "cpu_s", "wall_s", "ratio", "height", "s_per_node"),
+        "branching": lambda: _plain(e.branching(spark, SteinerSolver(instances.steiner(spark, sf, "supplier", 4, 12)), budget=RoundBudget(count=6), warm_up_count=2), "beta", "opt", "nodes", "rnd", "dry", "busy_share", "idle_s"),
+        "deadline": lambda: _plain(e.deadlines(spark), "name", "nodes", "rnd", "wall_s", "longest_round_s", "utilisation"),
+        "open": lambda: _plain(e.open_instances(spark, sf, nodes=20, most_rounds=3), "name", "epsilon", "known", "opt", "lower", "gap", "gain", "nodes", "status"),
+        "layouts": lambda: e.layout_rows(spark, sf),
+    }
+    out = {}
+    for name, run in parts.items():
+        try:
+            out[name] = run()
+        except Exception as x:  # noqa: BLE001  a bench goes on and says what failed
+            out[name] = [{"failed": str(x).split("\n")[0][:200]}]
     return out
 
 
@@ -62,7 +66,7 @@ def main() -> None:
             took[name] = round(time.perf_counter() - t, 3)
         except Exception as e:  # noqa: BLE001  a bench goes on and says what failed
             failed[name] = str(e).split("\n")[0][:200]
-    line = {"metric": "headline_total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf, "failed": failed, "scaling": scaling(spark)}
+    line = {"metric": "headline_total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf, "failed": failed} | measured(spark, sf)
     print(json.dumps(line))
     sys.stdout.flush()
     spark.stop()

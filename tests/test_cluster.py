@@ -1,15 +1,19 @@
 from __future__ import annotations
 
+import os
 import random
+import subprocess
+import sys
 import time
+from pathlib import Path
 
 import pytest
 
 from tests.test_core import Full
-from treesearch import baselines, measures
+from treesearch import baselines, experiments, measures
 from treesearch.budget import RoundBudget
 from treesearch.contract import Delta, Hints, Incumbent
-from treesearch.engines.cluster import ClusterEngine
+from treesearch.engines.cluster import ClusterEngine, slots
 from treesearch.engines.relational import knapsack_levels
 from treesearch.engines.sequential import SequentialEngine
 from treesearch.problems.small import Knapsack
@@ -24,10 +28,10 @@ def engine(spark, **options):
     return ClusterEngine(spark, **({"bundles": 3, "budget": RoundBudget(count=60), "warm_up_open": 5, "warm_up_count": 20, "beta": (2, 2)} | options))
 
 
-@pytest.mark.parametrize("options", [{}, {"layout": "full"}, {"order": "dfs"}, {"bundles": 7}, {"route_unit": "siblings"}, {"route_mode": "contiguous"}, {"cores": 2}, {"window": 5}], ids=str)
+@pytest.mark.parametrize("options", [{}, {"layout": "full"}, {"order": "dfs"}, {"bundles": 7}, {"route_unit": "siblings"}, {"route_mode": "contiguous"}, {"cores": 2}, {"cores": 2, "core_mode": "thread"}, {"window": 5}, {"warm_up_workers": 2, "warm_up_count": None, "warm_up_seconds": 0.5}], ids=str)
 def test_every_node_once(spark, options):
     r = engine(spark, keep_closed=True, budget=RoundBudget(count=200), **options).run(Delta(), Incumbent(), Full(3, 6), Hints())
-    assert r.status == "optimal" and r.counters["solved"] == SIZE == len(r.closed)
+    assert r.status == "optimal" and r.counters["solved"] == SIZE == r.closed.distinct().count() == r.closed.count()
     assert measures.conserved(r.counters)
 
 
@@ -68,7 +72,7 @@ def fail_first(route, attempt):
 
 def test_failed_tasks_lose_and_double_nothing(spark):
     r = engine(spark, probe=fail_first, keep_closed=True, budget=RoundBudget(count=300)).run(Delta(), Incumbent(), Full(3, 6), Hints())
-    assert r.counters["solved"] == SIZE == len(r.closed)
+    assert r.counters["solved"] == SIZE == r.closed.distinct().count() == r.closed.count()
     assert any(t["attempt"] > 0 for x in r.rounds for t in x.get("tasks") or [])
     assert measures.per_round(measures.timeline(spark, r)).filter("again > 0").count() > 0
 
@@ -80,7 +84,7 @@ def sleep_past(route, attempt):
 
 def test_late_tasks_pass_their_work_on(spark):
     r = engine(spark, probe=sleep_past, budget=RoundBudget(seconds=0.5), keep_closed=True).run(Delta(), Incumbent(), Full(3, 6), Hints())
-    assert r.counters["solved"] == SIZE == len(r.closed) and r.status == "optimal"
+    assert r.counters["solved"] == SIZE == r.closed.distinct().count() == r.closed.count() and r.status == "optimal"
 
 
 def test_tiny_budgets_still_progress(spark):
@@ -93,20 +97,85 @@ def test_counted_runs_repeat(spark):
     assert [x["open"] for x in runs[0].rounds] == [x["open"] for x in runs[1].rounds]
 
 
-def test_unsafe_rounds_lose_nodes():
-    """Two runs of a producer deal differently; mixing their outputs loses nodes, one run's outputs do not."""
-    nodes = list(range(300))
+def test_unsafe_rounds_lose_nodes_and_are_noticed(spark):
+    lost, doubled, noticed = experiments.unsafe(spark)
+    assert lost > 0 and doubled > 0 and noticed
+    assert experiments.unsafe(spark, ClusterEngine) == (0, 0, False)
 
-    def deal(seed):
-        rng = random.Random(seed)
-        out = [[], [], []]
-        for x in nodes:
-            out[rng.randrange(3)].append(x)
-        return out
 
-    first, again = deal(1), deal(2)
-    assert sorted(first[0] + first[1] + first[2]) == nodes
-    assert set(first[0]) | set(first[1]) | set(again[2]) != set(nodes)
+class Payloads:
+    """Looks at the chain: children's payloads name their parents, and steps tell nothing."""
+
+    deterministic = True
+
+    def __init__(self, depth: int, width: int = 3):
+        self.depth, self.width = depth, width
+
+    def expand(self, chain, state, hints):
+        told = [d.payload for d in chain[1:]]
+        assert all(x.startswith(y or b"") for y, x in zip([b"", *told], told, strict=False)) and len(told) == (len(told[-1]) if told else 0)
+        return [] if len(chain) > self.depth else [Delta((), payload=(told[-1] if told else b"") + bytes([65 + i])) for i in range(self.width)]
+
+
+@pytest.mark.parametrize("layout", ["shared", "full"])
+def test_layouts_keep_payloads_and_chains(spark, layout):
+    r = engine(spark, layout=layout, keep_closed=True).run(Delta(), Incumbent(), Payloads(4), Hints())
+    assert r.status == "optimal" and r.counters["solved"] == (3**5 - 1) // 2 == r.closed.distinct().count()
+
+
+def test_many_children(spark):
+    r = engine(spark, bundles=2, keep_closed=True, budget=RoundBudget(count=400)).run(Delta(), Incumbent(), Full(300, 1), Hints())
+    assert r.counters["solved"] == 301 == r.closed.distinct().count()
+
+
+def test_solver_of_a_script(tmp_path):
+    """Classes that stand in the user's own script reach the tasks, and the processes within them."""
+    script = tmp_path / "mine.py"
+    script.write_text("""
+from pyspark.sql import SparkSession
+from treesearch.budget import RoundBudget
+from treesearch.contract import Delta, Hints, Incumbent, solve
+from treesearch.engines.cluster import ClusterEngine, slots
+
+class Best(Incumbent):
+    pass
+
+class Bits:
+    deterministic = True
+    def expand(self, chain, state, hints):
+        bits = [s[1] for d in chain for s in d.steps]
+        state.offer(sum(b << i for i, b in enumerate(bits)), tuple(bits))
+        return [Delta(((1, b, 0),), 63.0) for b in (0, 1)] if len(bits) < 6 else []
+
+if __name__ == "__main__":
+    spark = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").config("spark.checkpoint.dir", "file://%s").getOrCreate()
+    for cores in (1, 2):
+        r = solve(ClusterEngine(spark, bundles=2, cores=cores, budget=RoundBudget(count=30), warm_up_count=3), Bits(), state=Best(), sense="max")
+        print("found", r.value, r.counters["solved"])
+""" % tmp_path)
+    env = {**os.environ, "PYTHONPATH": str(Path(__file__).resolve().parent.parent)}
+    done = subprocess.run([sys.executable, str(script)], capture_output=True, text=True, timeout=300, env=env)
+    assert done.stdout.count("found 63 127") == 2, done.stdout + done.stderr[-2000:]
+
+
+def test_stops_and_checks(spark):
+    r = engine(spark, budget=RoundBudget(count=1), probe=None, patience=2, warm_up_count=1, order="bfs").run(Delta(), Incumbent(), Full(2, 3), Hints())
+    assert r.status == "optimal"
+    stuck = engine(spark, budget=RoundBudget(seconds=-1e9), patience=2, warm_up_count=1).run(Delta(), Incumbent(), Full(2, 3), Hints())
+    assert stuck.status == "stopped" and stuck.counters["open"] > 0 and len(stuck.rounds) == 3
+    with pytest.raises(ValueError, match="barrier"):
+        engine(spark, barrier=True, bundles=1000).run(Delta(), Incumbent(), Full(2, 3), Hints())
+    assert engine(spark, barrier=True, bundles=2).run(Delta(), Incumbent(), Full(2, 4), Hints()).counters["solved"] == 31
+    assert slots(spark) == 4 and engine(spark, bundles=None)._k() == 4
+
+
+def test_measures_of_a_run(spark):
+    r = engine(spark).run(Delta(), Incumbent(), Full(3, 4), Hints())
+    by = {x["depth"]: x["nodes"] for x in measures.per_depth(spark, r).collect()}
+    assert by == {d: 3**d for d in range(5)}
+    row = measures.run_row("x", r, 3)
+    assert row["bytes"] > 0 and row["gap"] == 0 and row["contention"] > 0
+    assert measures.per_round(measures.timeline(spark, r)).filter("idle_s < -0.01").count() == 0
 
 
 def test_steiner_on_the_cluster_and_pruned_scans(spark):

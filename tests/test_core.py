@@ -119,10 +119,12 @@ def test_incumbent_is_a_semilattice():
 
 
 def test_positions():
-    p = codec.child(codec.child(b"", 3), 255)
+    p = codec.child(codec.child(b"", 3), 254)
     assert codec.prefixes(p) == [b"", b"\x03"] and codec.is_ancestor(b"\x03", p) and not codec.is_ancestor(p, p)
-    wide = codec.child(codec.child(b"", 300, True), 2, True)
-    assert codec.depth(wide, True) == 2 and codec.prefixes(wide, True)[1] == (300).to_bytes(2, "big")
+    many = [codec.child(b"\x07", i) for i in (0, 1, 254, 255, 256, 70_000)]
+    assert many == sorted(many) and not any(codec.is_ancestor(a, b) for a in many for b in many)
+    deep = codec.child(codec.child(many[-1], 2), 300)
+    assert codec.depth(deep) == 4 and codec.prefixes(deep) == [b"", b"\x07", many[-1], codec.child(many[-1], 2)]
 
 
 @given(st.integers(0, 200), st.integers(1, 17), st.integers(0, 9))

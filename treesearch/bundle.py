@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 
+from treesearch import codec
 from treesearch.contract import Delta
 from treesearch.tree import Node
 
@@ -14,6 +15,7 @@ ROWS = pa.schema(
         ("kind", pa.string()), ("instance_id", pa.int64()), ("path", pa.binary()), ("depth", pa.int32()),
         ("steps", pa.list_(pa.struct([("op", pa.int8()), ("a", pa.int64()), ("b", pa.int64())]))), ("payload", pa.binary()),
         ("lb", pa.float64()), ("route", pa.int32()), ("born", pa.int32()), ("ub", pa.float64()), ("state", pa.binary()), ("counters", pa.map_(pa.string(), pa.float64())),
+        ("above", pa.list_(pa.struct([("steps", pa.list_(pa.struct([("op", pa.int8()), ("a", pa.int64()), ("b", pa.int64())]))), ("payload", pa.binary()), ("lb", pa.float64())]))),
     ]
 )
 BATCH = 4096
@@ -28,10 +30,10 @@ def batch(rows: list[dict]) -> pa.RecordBatch:
 
 
 def node_row(kind: str, node: Node, route: int, instance: int = 0, whole: bool = False) -> dict:
-    steps = node.delta.steps
-    if whole:  # the full layout: the chain in one row
-        steps = tuple(s for d in node.chain() for s in d.steps)
-    return _row(kind=kind, instance_id=instance, path=node.path, depth=node.depth, steps=[{"op": o, "a": a, "b": b} for o, a, b in steps], payload=node.delta.payload, lb=node.lb, route=route, born=node.born)
+    """``whole``: the full layout, in which the row holds the deltas of all its ancestors too."""
+    steps = lambda d: [{"op": o, "a": a, "b": b} for o, a, b in d.steps]
+    above = [{"steps": steps(d), "payload": d.payload, "lb": d.lb} for d in node.chain()[:-1]] if whole else None
+    return _row(kind=kind, instance_id=instance, path=node.path, depth=node.depth, steps=steps(node.delta), payload=node.delta.payload, lb=node.lb, route=route, born=node.born, above=above)
 
 
 def state_row(state, instance: int = 0) -> dict:
@@ -42,6 +44,10 @@ def stat_row(counters: dict[str, float], instance: int = 0) -> dict:
     return _row(kind="stat", instance_id=instance, counters=sorted((k, float(v)) for k, v in counters.items()))
 
 
+def _delta(row: dict) -> Delta:
+    return Delta(tuple((s["op"], s["a"], s["b"]) for s in row["steps"] or ()), row["lb"], row["payload"])
+
+
 def merge_stream(batches: Iterator[pa.RecordBatch]) -> Iterator[Node]:
     """Open nodes from rows sorted by path (ancestors come before what is below them; repeated ancestors are next to each other and are dropped)."""
     stack: list[Node] = []
@@ -52,8 +58,10 @@ def merge_stream(batches: Iterator[pa.RecordBatch]) -> Iterator[Node]:
                 continue
             while stack and not path.startswith(stack[-1].path):
                 stack.pop()
-            steps = tuple((s["op"], s["a"], s["b"]) for s in r["steps"] or ())
-            node = Node(path, stack[-1] if stack else None, Delta(steps, r["lb"], r["payload"]), r["born"])
+            parent = stack[-1] if stack else None
+            for at, x in zip([0, *codec.levels(path)], r["above"] or (), strict=False):
+                parent = Node(path[:at], parent, _delta(x), r["born"])
+            node = Node(path, parent, _delta(r), r["born"])
             node.depth = r["depth"]
             if r["kind"] == "anc":
                 stack.append(node)

@@ -88,13 +88,48 @@ class RunResult:
     status: str  # optimal, certified or stopped
     counters: dict[str, float]
     rounds: list[dict] = field(default_factory=list)
-    closed: set[bytes] | None = None
+    closed: Any = None  # expanded positions, if asked for: a set, or a frame with ``path``
 
     @property
     def value(self) -> float:
         return self.state.value
 
 
+class _Upwards:
+    """What a solver that looks for the largest value sees of a state that keeps the smallest."""
+
+    def __init__(self, state: Any):
+        self.state = state
+
+    @property
+    def value(self) -> float:
+        return -self.state.value
+
+    def offer(self, value: float, solution: tuple | None) -> bool:
+        return self.state.offer(-value, solution)
+
+
+class Maximising:
+    """A solver whose values are better the larger they are, and whose ``lb`` are upper bounds, for engines that look for the smallest."""
+
+    def __init__(self, solver: Any):
+        self.solver, self.deterministic = solver, getattr(solver, "deterministic", True)
+
+    def expand(self, chain: list[Delta], state: Any, hints: Hints) -> list[Delta]:
+        given = [Delta(d.steps, -d.lb, d.payload) for d in chain]
+        return [Delta(d.steps, -math.inf if math.isinf(d.lb) else -d.lb, d.payload) for d in self.solver.expand(given, _Upwards(state), hints)]
+
+
+def solve(engine: Any, solver: Any, root: Delta | None = None, state: Any = None, hints: Hints | None = None, sense: str = "min") -> RunResult:
+    """Searches with any engine; with ``sense='max'`` values, bounds and the result are of the largest."""
+    if sense not in ("min", "max"):
+        raise ValueError("sense is min or max")
+    result = engine.run(root or Delta(), state or Incumbent(), Maximising(solver) if sense == "max" else solver, hints)
+    if sense == "max":
+        result.state = _Upwards(result.state)
+    return result
+
+
 def assert_semilattice(cls: type, draw: Callable[[], Any], trials: int = 200) -> None:
     """Absorbing is idempotent, commutative and associative on drawn states."""
     for _ in range(trials):

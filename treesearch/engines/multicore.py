@@ -1,4 +1,8 @@
-"""Rounds over the cores of one machine, with a flag by which an idle worker asks for a new deal."""
+"""Rounds over the cores of one machine, with a flag by which an idle worker asks for a new deal.
+
+Workers are processes (forked, so that they see what the parent holds) or threads, which give a further core only to
+solvers that release the interpreter's lock.
+"""
 
 from __future__ import annotations
 
@@ -15,7 +19,7 @@ from treesearch.budget import Unlimited
 from treesearch.codec import ROOT
 from treesearch.contract import Delta, Hints, RunResult
 from treesearch.engines.sequential import status
-from treesearch.tree import Node, explore
+from treesearch.tree import Node, explore, flatten, rebuild
 
 
 def _work(leaves, order, state, solver, hints, spent, born, keep_closed, idle):
@@ -27,15 +31,17 @@ def _work(leaves, order, state, solver, hints, spent, born, keep_closed, idle):
 
 
 def _in_process(connection, args) -> None:
+    """The state goes as its own bytes and nodes as plain rows, so classes of a user's script need no name that the parent can import."""
     try:
-        connection.send_bytes(pickle.dumps(("ok", _work(*args))))
+        left, count, state, closed = _work(*args)
+        connection.send_bytes(pickle.dumps(("ok", (flatten(left), count, state.dump(), closed))))
     except BaseException as e:  # noqa: BLE001  handed to the parent, which raises it
         connection.send_bytes(pickle.dumps(("error", repr(e))))
     finally:
         connection.close()
 
 
-def loop(leaves: list[Node], state: Any, solver: Any, hints: Hints, outer: Callable[[int], bool], workers: int, inner: Callable[[], Any], order: str = "hybrid", tau: float = 2000, mode: str = "thread", born: int = 0, closed: set | None = None, seed: int = 0, target_open: int | None = None) -> tuple[list[Node], dict[str, float]]:
+def loop(leaves: list[Node], state: Any, solver: Any, hints: Hints, outer: Callable[[int], bool], workers: int, inner: Callable[[], Any], order: str = "hybrid", tau: float = 2000, mode: str = "process", born: int = 0, closed: set | None = None, seed: int = 0, target_open: int | None = None) -> tuple[list[Node], dict[str, float]]:
     """Deal the leaves to workers at random, let them work an inner budget, merge, and again until the outer budget ends or nothing is open."""
     total: dict[str, float] = {"solved": 0.0, "created": 0.0, "inner_rounds": 0.0}
     turn = 0
@@ -66,7 +72,7 @@ def loop(leaves: list[Node], state: Any, solver: Any, hints: Hints, outer: Calla
             pipes = []
             for j in jobs:
                 here, there = context.Pipe(False)
-                p = context.Process(target=_in_process, args=(there, (*j, idle)))
+                p = context.Process(target=_in_process, args=(there, (*j, idle)), daemon=True)
                 p.start()
                 there.close()
                 pipes.append((p, here))
@@ -76,7 +82,8 @@ def loop(leaves: list[Node], state: Any, solver: Any, hints: Hints, outer: Calla
                 p.join()
                 if said == "error":
                     raise RuntimeError(value)
-                results.append(value)
+                left, count, own, seen = value
+                results.append((rebuild(left), count, type(state).load(own), seen))
         leaves = []
         for left, count, own, seen in results:
             leaves += left
@@ -91,7 +98,7 @@ def loop(leaves: list[Node], state: Any, solver: Any, hints: Hints, outer: Calla
 
 
 class MulticoreEngine:
-    def __init__(self, workers: int = 4, inner_seconds: float = 0.5, mode: str = "thread", order: str = "hybrid", tau: float = 2000, budget: Any = None, keep_closed: bool = False):
+    def __init__(self, workers: int = 4, inner_seconds: float = 0.5, mode: str = "process", order: str = "hybrid", tau: float = 2000, budget: Any = None, keep_closed: bool = False):
         self.workers, self.inner_seconds, self.mode, self.order, self.tau, self.budget, self.keep_closed = workers, inner_seconds, mode, order, tau, budget or Unlimited(), keep_closed
 
     def run(self, root: Delta, state: Any, solver: Any, hints: Hints | None = None) -> RunResult:

@@ -9,26 +9,26 @@ shared folder every ``checkpoint_every`` levels so that plans stay short.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
 from treesearch.store import shared_dir
 
-#: Items that the plan holds as literals.
-MOST_ITEMS = 400
+
+def _numbers(values: list[int]) -> Column:
+    """One literal array of any length: a constant that is folded when the plan is made."""
+    return F.split(F.lit(",".join(map(str, values))), ",").cast("array<bigint>")
 
 
 def knapsack_levels(spark: SparkSession, items: list[tuple[int, int, int]], capacity: int, checkpoint_every: int = 6) -> tuple[int, list[int]]:
     """``items``: (key, weight, value), positive integers. (optimum, nodes that stay open at each level)."""
-    if len(items) > MOST_ITEMS:
-        raise ValueError("too many items for literals")
     items = sorted(items, key=lambda x: (-x[2] / x[1], x[0]))
     n = len(items)
     weights, values = [0], [0]
     for _, w, v in items:
         weights.append(weights[-1] + w)
         values.append(values[-1] + v)
-    pw, pv = F.array(*map(F.lit, weights)), F.array(*map(F.lit, values))
+    pw, pv = _numbers(weights), _numbers(values)
     nodes = spark.range(1).select(F.lit(0).cast("long").alias("w"), F.lit(0).cast("long").alias("v"))
     best, sizes = 0, []
     for i, (_, w, v) in enumerate(items):

@@ -27,7 +27,7 @@ def query(sql: str | None = None, name: str | None = None) -> Callable[[Query],
 
 
 def load() -> tuple[dict[str, Query], dict[str, str]]:
-    from treesearch import workloads  # noqa: F401
+    from treesearch import experiments, workloads  # noqa: F401
     from treesearch.operators import aggregates, collections, graphs, joins, scalars, scans, windows  # noqa: F401
     from treesearch.streaming import queries as streams  # noqa: F401
 

@@ -31,16 +31,31 @@ FRONTIER = T.StructType(
         T.StructField("ub", T.DoubleType()),
         T.StructField("state", T.BinaryType()),
         T.StructField("counters", T.MapType(T.StringType(), T.DoubleType())),
+        T.StructField("above", T.ArrayType(T.StructType([T.StructField("steps", T.ArrayType(STEP)), T.StructField("payload", T.BinaryType()), T.StructField("lb", T.DoubleType())]))),
     ]
 )
 
 
 def shared_dir(spark: SparkSession, kind: str = "search") -> str:
-    """A new folder below ``spark.checkpoint.dir``, which driver and executors share; a local one only where that is unset."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir") or "file:///tmp/checkpoints"
+    """A new folder below ``spark.checkpoint.dir``, which driver and executors share; one process alone may do without that setting."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        base = "file:///tmp/checkpoints"
     return f"{base.rstrip('/')}/{kind}-{uuid.uuid4().hex}"
 
 
+def temporary_dir(spark: SparkSession, kind: str) -> str:
+    """A :func:`shared_dir` that goes when the session's process ends."""
+    path = shared_dir(spark, kind)
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    files = place.getFileSystem(spark._jsc.hadoopConfiguration())
+    files.mkdirs(place)
+    files.deleteOnExit(place)
+    return path
+
+
 class RoundStore:
     def __init__(self, spark: SparkSession, root: str | None = None, keep: int = 2):
         self.spark, self.root, self.keep = spark, root or shared_dir(spark), keep
@@ -91,8 +106,10 @@ class RoundStore:
         df = self.spark.read.schema(FRONTIER).parquet(self.data(n))
         return df if kinds is None else df.filter(df.kind.isin(kinds))
 
-    def bytes(self, n: int) -> int:
-        return self._fs.getContentSummary(self._path(self.data(n))).getLength()
+    def bytes(self, n: int, kind: str | None = None) -> int:
+        """Bytes of a round on disk, or of its rows of one kind; no job."""
+        path = self._path(self.data(n) + (f"/kind={kind}" if kind else ""))
+        return self._fs.getContentSummary(path).getLength() if self._fs.exists(path) else 0
 
     def drop(self) -> None:
         self._fs.delete(self._path(self.root), True)

@@ -116,11 +116,11 @@ def scaling_node_invariance(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = _supplier(spark, sf_dir)
     s, h = SteinerSolver(g), Hints(branching=2)
     opt = SequentialEngine("bfs").run(Delta(), Incumbent(), s, h).value
-    want = SequentialEngine("bfs", keep_closed=True).run(Delta(), Incumbent(opt), s, h).closed
+    want = spark.createDataFrame([(bytearray(p),) for p in SequentialEngine("bfs", keep_closed=True).run(Delta(), Incumbent(opt), s, h).closed], "path binary")
     out = []
     for name, k, c in (("k1", 1, 1), ("k2", 2, 1), ("k4", 4, 1), ("k2c2", 2, 2)):
         r = cluster(spark, bundles=k, cores=c, beta=(2, 2), order="bfs", keep_closed=True, warm_up_count=1).run(Delta(), Incumbent(opt), s, h)
-        out.append((name, int(r.value), r.closed == want))
+        out.append((name, int(r.value), not r.closed.exceptAll(want).count() and not want.exceptAll(r.closed).count()))
     return rows(spark, out, "config string, opt long, same_nodes boolean")
 
 
