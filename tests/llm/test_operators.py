@@ -281,6 +281,68 @@ def test_pseudo_likelihood(spark, docs, empty):
     assert got[0]["mean_log_likelihood"] > -math.log(8)  # better than the words alone
 
 
+def plain_score(text, vocabulary, net, counts):
+    """The sum for one text, word by word, with every probability written out."""
+    raw = text.encode()
+    words, _ = minhash.word_hashes(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]))
+    entries, total = vocabulary.tokens(words).tolist(), 0.0
+    p = {k: v.astype(np.float64) for k, v in net.p.items()}
+    for i, e in enumerate(entries):
+        around = [entries[j] if 0 <= j < len(entries) else pseudo_likelihood.OUTSIDE for j in (i - 2, i - 1, i + 1, i + 2)]
+        h = np.tanh(sum(p["near"][k][x] for k, x in enumerate(around)) + p["bias"])
+        cls, word = e % pseudo_likelihood.CLASSES, e // pseudo_likelihood.CLASSES
+        a, b = np.exp(h @ p["cls"] + p["cls0"]), np.exp(h @ p["word"][cls] + p["word0"][cls])
+        total += math.log(a[cls] / a.sum()) + math.log(b[word] / b.sum())
+        if e <= pseudo_likelihood.SHARED:
+            total += math.log(counts[int(words[i])]) - vocabulary.log_mass[e]
+    return total
+
+
+def test_sums_are_those_of_plain_words(spark, monkeypatch):
+    monkeypatch.setattr(pseudo_likelihood, "CELL_WORDS", 3000)
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    laid = pseudo_likelihood.lay_out(docs)
+    known = pseudo_likelihood.count_words(laid)
+    vocabulary, net = pseudo_likelihood.fit(laid, known)
+    got = {r["doc_id"]: r["log_likelihood"] for r in pseudo_likelihood.score(laid, known, vocabulary, net).collect()}
+    rows, counts = docs.collect(), collections.Counter()
+    for r in rows:
+        raw = (r["text"] or "").encode()
+        counts.update(minhash.word_hashes(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]))[0].tolist())
+    for r in rows[:40]:
+        assert got[r["doc_id"]] == pytest.approx(plain_score(r["text"], vocabulary, net, counts), rel=1e-4)
+
+
+def test_scores_do_not_depend_on_partitions(spark, monkeypatch):
+    monkeypatch.setattr(pseudo_likelihood, "CELL_WORDS", 2000)  # some fifty cells, added in two steps
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").unionByName(spark.createDataFrame([(-1, "twice the same", "en", "s", 1)] * 2, "doc_id long, text string, lang string, source string, n_chars long"))
+    scores = [{(r["doc_id"], r["n_words"]): r["log_likelihood"] for r in pseudo_likelihood.score_documents(x).collect()} for x in (docs.coalesce(1), docs.repartition(7).orderBy(F.desc("doc_id")))]
+    assert scores[0].keys() == scores[1].keys()
+    assert all(scores[0][k] == pytest.approx(scores[1][k], rel=1e-6, abs=1e-6) for k in scores[0])
+
+
+def test_training_beats_the_shares_of_words(spark):
+    """On documents that the network has not seen, the words around tell more than how frequent each word is."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    learn, rest = (pseudo_likelihood.lay_out(docs.filter(c)) for c in ("doc_id % 4 > 0", "doc_id % 4 = 0"))
+    all_counts = pseudo_likelihood.count_words(pseudo_likelihood.lay_out(docs))
+    counts = pseudo_likelihood.count_words(rest)
+    trained, shares = (pseudo_likelihood.fit(learn, all_counts, r) for r in (2, 0))
+    mean = lambda fitted: pseudo_likelihood.score(rest, counts, *fitted).agg(F.sum("log_likelihood") / F.sum("n_words")).first()[0]
+    assert mean(trained) > mean(shares) + 0.2
+
+
+def test_long_documents_are_prepared_in_parts(monkeypatch):
+    rng = np.random.default_rng(3)
+    docs = [rng.integers(1, 99, n).astype(np.uint16) for n in (5, 40, 0, 17, 3, 100)]
+    whole = np.concatenate(docs).astype(np.int64)
+    around = pseudo_likelihood.contexts(whole, np.cumsum([0, *map(len, docs)]))
+    for chunk in (7, 16, 1000):
+        monkeypatch.setattr(pseudo_likelihood, "CHUNK", chunk)
+        parts = list(pseudo_likelihood._chunks(iter([d for d in docs if len(d)])))
+        assert (np.concatenate([t for t, _ in parts]) == whole).all() and (np.concatenate([c for _, c in parts], axis=1) == around).all()
+
+
 def test_conditional_probabilities_sum_to_one():
     net = pseudo_likelihood.Network()
     around = np.random.default_rng(1).integers(0, pseudo_likelihood.VOCABULARY, (4, 1)).repeat(pseudo_likelihood.VOCABULARY, axis=1)
@@ -291,7 +353,7 @@ def test_conditional_probabilities_sum_to_one():
 def test_rare_words_have_probabilities_of_their_own(spark, monkeypatch):
     """Words beyond the vocabulary are scored by their counts in all documents, and never sum to more than their entry."""
     monkeypatch.setattr(pseudo_likelihood, "PART_WORDS", 500)  # several parts of the hash space
-    frequent = " ".join(f"f{i}" for i in range(1000))
+    frequent = " ".join(f"f{i}" for i in range(2000))
     known = " ".join(f"r{i}" for i in range(400))
     rows = [(d, frequent, None, None, None) for d in range(12)] + [(100 + d, known, None, None, None) for d in range(8)]
     rows += [(200, " ".join(f"once{i}" for i in range(400)), None, None, None), (200, known, None, None, None)]
@@ -317,7 +379,7 @@ def test_rare_words_have_probabilities_of_their_own(spark, monkeypatch):
         own = entry == e
         if own.any():
             assert p[own].sum() == pytest.approx(n[own].sum() / (n[own].sum() + own.sum()))
-    assert (p[entry > pseudo_likelihood.SHARED] == 1).all() and (entry <= pseudo_likelihood.SHARED).sum() == 1800 - 960
+    assert (p[entry > pseudo_likelihood.SHARED] == 1).all() and (entry <= pseudo_likelihood.SHARED).sum() == len(kinds) - (pseudo_likelihood.VOCABULARY - pseudo_likelihood.SHARED - 1)
 
 
 # 5. media
