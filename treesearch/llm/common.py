@@ -97,7 +97,7 @@ def broadcast_if(df: DataFrame, rows: int, most: int) -> DataFrame:
 
 
 #: A key with more rows than this counts as hot; so many of the hottest are spread, over so many tasks each.
-HOT_ROWS, MOST_HOT, SPREAD = 4096, 20_000, 64
+HOT_ROWS, MOST_HOT, SPREAD = 1024, 20_000, 64
 
 
 def hottest(counts: DataFrame, key: str, n: str = "n") -> list:
