@@ -216,7 +216,7 @@ def _knapsack_of(row: dict):
 
 
 def _fleet_opt(items: DataFrame, key: str) -> DataFrame:
-    """``items(key, k, w, v)``, at most ten for each key: an instance is one row, solved in a batch of rows."""
+    """``items(key, k, w, v)``: an instance is one row, solved in a batch of rows. A solver holds its instance, so instances fit a task by nature."""
     item = F.struct(*[F.col(c).cast("long").alias(c) for c in ("k", "w", "v")])
     packed = items.groupBy(key).agg(F.array_sort(F.collect_list(item)).alias("items"))
     return run_array_fleet(packed, key, ["items"], _knapsack_of, node_cap=None).select(key, (-F.col("opt")).cast("long").alias("opt"))
@@ -251,6 +251,32 @@ def knapsack_fleet(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _fleet_opt(o.select("o_custkey", F.col("o_orderkey").alias("k"), F.coalesce("n", F.lit(1)).alias("w"), "v"), "o_custkey")
 
 
+def _weight_sql(items: str, key: str) -> str:
+    """The optimum of each group's knapsack over all its items, by the best value for each weight; ``items``: k, o, w, v."""
+    return f"""WITH RECURSIVE i AS (SELECT k, row_number() OVER (PARTITION BY k ORDER BY o) AS i, CAST(w AS BIGINT) AS w, CAST(v AS BIGINT) AS v FROM ({items})),
+        c AS MATERIALIZED (SELECT k, CAST(sum(w) AS BIGINT) // 2 AS cap, max(i) AS n FROM i GROUP BY 1),
+        d AS (SELECT k, CAST(0 AS BIGINT) AS i, CAST(0 AS BIGINT) AS w, CAST(0 AS BIGINT) AS v FROM c
+              UNION ALL SELECT k, i, w, max(v) FROM (SELECT d.k, i.i, d.w + t * i.w AS w, d.v + t * i.v AS v FROM d JOIN i ON i.k = d.k AND i.i = d.i + 1 JOIN c ON c.k = d.k CROSS JOIN (VALUES (0), (1)) AS x(t) WHERE d.w + t * i.w <= c.cap) GROUP BY 1, 2, 3)
+        SELECT d.k AS {key}, max(v) AS opt FROM d JOIN c ON c.k = d.k AND c.n = d.i GROUP BY 1"""
+
+
+@query(_weight_sql("SELECT CAST(date_trunc('month', o_orderdate) AS TIMESTAMP) AS k, o_orderkey AS o, floor(o_totalprice / 20000) + 1 AS w, o_orderkey % 97 + 1 AS v FROM orders", "month"))
+def monthly_knapsack_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A knapsack for each month over all its orders, half of their weight as capacity."""
+    month = F.date_trunc("month", "o_orderdate").cast("timestamp_ntz")
+    o = table(spark, sf_dir, "orders").select(month.alias("month"), F.col("o_orderkey").alias("k"), (F.floor(F.col("o_totalprice") / 20000) + 1).alias("w"), (F.col("o_orderkey") % 97 + 1).alias("v"))
+    return _fleet_opt(o, "month")
+
+
+@query(_weight_sql("SELECT o_custkey AS k, o_orderkey AS o, coalesce(n, 1) AS w, floor(o_totalprice) AS v FROM orders LEFT JOIN (SELECT l_orderkey, count(DISTINCT l_linenumber) AS n FROM lineitem GROUP BY 1) ON l_orderkey = o_orderkey", "o_custkey"))
+def customer_knapsack_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A knapsack for each customer over all their orders; weight = line numbers, value = whole price."""
+    o = table(spark, sf_dir, "orders").select("o_custkey", "o_orderkey", F.floor("o_totalprice").alias("v"))
+    n = table(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.count_distinct("l_linenumber").alias("n"))
+    o = o.join(n, o.o_orderkey == n.l_orderkey, "left")
+    return _fleet_opt(o.select("o_custkey", F.col("o_orderkey").alias("k"), F.coalesce("n", F.lit(1)).alias("w"), "v"), "o_custkey")
+
+
 @query("""WITH s AS (SELECT *, row_number() OVER (ORDER BY s_suppkey) - 1 AS i FROM (SELECT s_suppkey, CAST(floor(abs(s_acctbal)) AS BIGINT) % 100 + 1 AS cost FROM supplier ORDER BY 1 LIMIT 12)),
     c AS (SELECT DISTINCT i, p_type AS e FROM lineitem JOIN part ON l_partkey = p_partkey JOIN s ON s_suppkey = l_suppkey WHERE l_quantity > 47),
     m AS (SELECT r.m, sum(cost) AS cost FROM range(4096) AS r(m), s WHERE r.m & (1::BIGINT << s.i) <> 0 GROUP BY 1),
