@@ -70,6 +70,28 @@ def test_orders_and_branching_agree(order, beta):
         g = Graph.from_rows([(u, v, rng.randint(1, 9)) for u in range(n) for v in range(u + 1, n) if rng.random() < 0.6], rng.sample(range(n), 3), range(n))
         r = SequentialEngine(order, 3).run(Delta(), Incumbent(), SteinerSolver(g), Hints(branching=beta))
         assert r.value == subset_dp(g) and r.status == "optimal"
+        assert r.counters["height"] <= len(g.names) - len(g.terminals)  # each level decides a vertex that is no terminal
+
+
+def test_heuristic_bound_and_shuffled_children():
+    from treesearch import baselines, measures
+
+    class Shuffled(SteinerSolver):
+        deterministic = False
+
+        def expand(self, chain, state, hints):
+            children = super().expand(chain, state, hints)
+            random.shuffle(children)
+            return children
+
+    rng = random.Random(9)
+    for _ in range(8):
+        g = Graph.from_rows([(u, v, rng.randint(1, 9)) for u in range(9) for v in range(u + 1, 9) if rng.random() < 0.6], rng.sample(range(9), 3), range(9))
+        opt = subset_dp(g)
+        assert baselines.heuristic_only(SteinerSolver(g)) >= opt
+        assert SequentialEngine("bfs").run(Delta(), Incumbent(), Shuffled(g), Hints()).value == opt
+    with pytest.raises(ValueError, match="deterministic"):
+        measures.same_nodes(None, None, Shuffled(g))
 
 
 def test_given_optimum_closes_the_same_nodes_and_an_infeasible_value_finds_nothing():

@@ -23,6 +23,7 @@ from treesearch.engines.nested import NestedEngine
 from treesearch.engines.relational import knapsack_levels
 from treesearch.engines.sequential import SequentialEngine
 from treesearch.instances import brand_number, table
+from treesearch.measures import same_nodes
 from treesearch.oracles.steiner import dp_ctes, graph_ctes, optimum, optimum_only
 from treesearch.problems.small import Assignment, Clique, Cover, Knapsack, Routing, Sudoku
 from treesearch.problems.steiner import Graph, SteinerSolver, check_tree
@@ -120,7 +121,7 @@ def scaling_node_invariance(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = []
     for name, k, c in (("k1", 1, 1), ("k2", 2, 1), ("k4", 4, 1), ("k2c2", 2, 2)):
         r = cluster(spark, bundles=k, cores=c, beta=(2, 2), order="bfs", keep_closed=True, warm_up_count=1).run(Delta(), Incumbent(opt), s, h)
-        out.append((name, int(r.value), not r.closed.exceptAll(want).count() and not want.exceptAll(r.closed).count()))
+        out.append((name, int(r.value), same_nodes(r.closed, want, s)))
     return rows(spark, out, "config string, opt long, same_nodes boolean")
 
 
