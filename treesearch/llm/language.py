@@ -25,6 +25,8 @@ from treesearch.llm.minhash import _SPACE, _mix
 SAMPLE_DOCS, SAMPLE_SEGMENTS, MOST_LANGUAGES = 300, 12_000, 400
 HIDDEN, PIECE, STEPS, BATCH, RATE, SEED = 12, 64, 300, 128, 0.02, 11
 UNDECIDED = "und"
+#: Parts of a language in which the documents of least hash are looked for.
+SPREAD = 8
 #: Distinct segments that a task remembers; beyond it the memory starts anew, results are the same.
 MEMORY = 1_500_000
 
@@ -244,12 +246,15 @@ def fit(labelled: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_segments: in
         return train([], [])
     spark = labelled.sparkSession
     known = F.broadcast(spark.createDataFrame([(x,) for x in languages], "lang string"))
-    by = W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    ranked = own.select("doc_id", "lang").join(known, "lang", "left_semi").withColumn("r", F.row_number().over(by)).filter(F.col("r") <= sample_docs)
-    picked = ranked.select("doc_id", "lang").distinct().collect()  # sample_docs rows for each language at most
-    of = {x: sum(r["lang"] == x for r in picked) for x in languages}
-    caps = {x: -(-4 * sample_segments // n) for x, n in of.items()}
-    few = F.broadcast(spark.createDataFrame([(r["doc_id"], r["lang"]) for r in picked], "doc_id long, lang string"))
+    hashed = own.select("doc_id", "lang", F.xxhash64("doc_id").alias("h")).join(known, "lang", "left_semi").distinct()
+    by = W.partitionBy("lang", F.pmod("h", F.lit(SPREAD))).orderBy("h", "doc_id")  # a language may hold most rows
+    ranked = hashed.withColumn("r", F.row_number().over(by)).filter(F.col("r") <= sample_docs)
+    found: dict[str, set] = {x: set() for x in languages}
+    for r in ranked.select("lang", "h", "doc_id").collect():  # SPREAD x sample_docs rows for each language at most
+        found[r["lang"]].add((r["h"], r["doc_id"]))
+    picked = [(d, x) for x in languages for _, d in sorted(found[x])[:sample_docs]]
+    caps = {x: -(-4 * sample_segments // sum(lang == x for _, lang in picked)) for x in languages}
+    few = F.broadcast(spark.createDataFrame(picked, "doc_id long, lang string"))
     texts = own.join(few, ["doc_id", "lang"], "left_semi").groupBy("lang", "doc_id").agg(F.min("text").alias("text"))
     got: dict[str, list] = {x: [] for x in languages}
     for r in texts.select("lang", "doc_id", "text").mapInArrow(lean(_segments_of(caps)), "lang string, doc_id long, segment binary").collect():
