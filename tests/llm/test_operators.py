@@ -793,3 +793,40 @@ def test_group_minima_for_any_bytes(letters):
             first[c[k : k + 6]] = min(first.get(c[k : k + 6], 99), i)
     got = suffix_dedup._group_minima(contents, ids, 6, 1 << 20, 1 << 20)
     assert [g.tolist() for g in got] == [[first[c[k : k + 6]] for k in range(len(c) - 5)] for c in contents]
+
+
+def test_answers_on_marks_take_a_bit_each():
+    """What comes back on marks that all repeat must not weigh more than the marks: it is stored and shuffled again."""
+    import pyarrow as pa
+
+    mark = np.unique(np.random.default_rng(5).integers(0, 1 << 63, 4000, dtype=np.uint64))
+    rows = [(to, unit, suffix_dedup.ASK, suffix_dedup._four(mark[x]), np.packbits(np.zeros(len(x), bool)).tobytes()) for unit in (1, 2) for to, x in suffix_dedup._by_owner(mark, 3)]
+    told = pa.Table.from_batches(list(suffix_dedup._tell(iter([suffix_dedup._rows(rows)])))).to_pylist()
+    assert sorted((r["to"], r["unit"]) for r in told) == sorted((to, unit) for to, unit, *_ in rows)
+    assert sum(len(r["a"]) for r in told) <= 2 * (len(mark) / 8 + 3)
+
+
+def test_shard_is_sorted_in_turns_of_bounded_size(monkeypatch):
+    rng = np.random.default_rng(3)
+    whole = ["".join(rng.choice(list("abcdefgh"), 3000)) for _ in range(6)]
+    data = [(i, whole[i % 6] + whole[(i + 1) % 6][:500]) for i in range(12)]
+    unit = suffix_dedup._Unit(np.arange(12), np.zeros(12, bool), np.frombuffer("".join(t for _, t in data).encode(), np.uint8), np.cumsum([0, *(len(t) for _, t in data)]))
+    mark, doc, first, count = suffix_dedup.runs(unit.raw, unit.offsets, 50)
+    raw = unit.raw.tobytes()
+    contents = [raw[a : a + n + 49] for a, n in zip(first.tolist(), count.tolist(), strict=True)]
+    head = np.stack([np.arange(len(mark)), [len(c) for c in contents], doc, doc, (mark >> np.uint64(32)).astype(np.int64) % suffix_dedup.PARTS]).astype("<i8")
+    row = (0, 1, suffix_dedup.ASK, suffix_dedup._pack(head.tobytes()), suffix_dedup._pack(b"".join(contents)))
+    sizes, sort = [], suffix_dedup._group_minima
+
+    def seen(contents, *more):
+        sizes.append(sum(map(len, contents)))
+        return sort(contents, *more)
+
+    monkeypatch.setattr(suffix_dedup, "_group_minima", seen)
+    answers = []
+    for most in (1 << 30, 20_000):
+        monkeypatch.setattr(suffix_dedup, "TURN_BYTES", most)
+        got = [r for b in suffix_dedup._judge(50, 1 << 20, 1 << 20)(iter([suffix_dedup._rows([row])])) for r in b.to_pylist()]
+        answers.append(sorted(map(tuple, np.frombuffer(suffix_dedup._unpack(got[0]["a"]), "<i8").reshape(4, -1).T.tolist())))
+    assert answers[0] == answers[1] and answers[0]
+    assert len(sizes) > 3 and sizes[0] > 60_000 and max(sizes[1:]) <= 20_000

@@ -4,9 +4,11 @@
    smallest hash in it, its mark. Equal windows have equal marks, so a window can only repeat where
    its mark does. Consecutive windows of one mark form a run.
 2. Marks met twice. Units of some MB of text send each of their distinct marks once to the task
-   that owns it (48 of its bits; a clash only adds a candidate) and learn which occur elsewhere.
+   that owns it (32 of its bits; a clash only adds a candidate) and learn which occur elsewhere: a bit
+   for each mark, in the order that they were sent in.
 3. Passages. Runs of such marks, with the bytes that their windows cover, go once for each distinct
-   content and unit to the shard of the mark. There the suffixes of all passages are sorted by external
+   content and unit to the shard of the mark. As passages of different marks share no window, a shard
+   takes them in turns of bounded size, whole marks each. There the suffixes of the passages are sorted by external
    induction (``suffix_sort``) with common-prefix values: suffixes that share ``least`` bytes are one
    string, and its smallest document is found over the whole group.
 4. Decisions go back to the unit, which drops the bytes.
@@ -44,6 +46,8 @@ OWNER_BYTES = 64 << 20
 STRIP = 1 << 19
 #: Shards that each partition sorts one after the other.
 SHARDS_A_PARTITION = 2
+#: Parts of a shard, by mark, and bytes of passages that a turn over some of them sorts together; one part may be more.
+PARTS, TURN_BYTES = 256, 6 << 20
 NEVER = np.iinfo(np.int64).max
 
 _codec = pa.Codec("zstd", compression_level=1)
@@ -103,17 +107,20 @@ def runs(raw: np.ndarray, offsets: np.ndarray, least: int) -> tuple[np.ndarray,
     return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
-_LOW = np.uint64((1 << 48) - 1)
+_LOW = np.uint64((1 << 32) - 1)
 
 
-def _six(x: np.ndarray) -> bytes:
-    return np.ascontiguousarray(x.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6]).tobytes()
+def _four(x: np.ndarray) -> bytes:
+    return (x & _LOW).astype("<u4").tobytes()
 
 
-def _from_six(x: bytes) -> np.ndarray:
-    out = np.zeros((len(x) // 6, 8), np.uint8)
-    out[:, :6] = np.frombuffer(x, np.uint8).reshape(-1, 6)
-    return out.view("<u8").ravel()
+def _by_owner(mark: np.ndarray, owners: int) -> list[tuple[int, np.ndarray]]:
+    """(owner, places in ``mark`` of what it owns) of sorted distinct marks, in a fixed order. Marks are minima, so that their upper bits are mixed first."""
+    if not len(mark):
+        return []
+    to = ((mark * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(33)) % np.uint64(owners)).astype(np.int64)
+    by = np.argsort(to, kind="stable")
+    return [(int(to[x[0]]), x) for x in np.split(by, np.flatnonzero(np.diff(to[by]) != 0) + 1)]
 
 
 ROW = "to int, unit long, kind int, a binary, b binary"
@@ -176,11 +183,8 @@ def _ask(root: str, least: int, owners: int, unit_bytes: int, carry: bool = Fals
                     if len(heads):
                         known = np.minimum.reduceat(ids, heads) != np.maximum.reduceat(ids, heads)
                         mark = mark[heads]
-                        to = ((mark >> np.uint64(48)) % np.uint64(owners)).astype(np.int64)
-                        by = np.argsort(to, kind="stable")
-                        cuts = np.flatnonzero(np.append(True, np.diff(to[by]) != 0))
-                        for x in np.split(by, cuts[1:]):
-                            rows.append((int(to[x[0]]), number, ASK, _six(mark[x] & _LOW), np.packbits(known[x]).tobytes()))
+                        for to, x in _by_owner(mark, owners):
+                            rows.append((to, number, ASK, _four(mark[x]), np.packbits(known[x]).tobytes()))
                     yield _rows(rows)
 
     return run
@@ -194,7 +198,7 @@ def _tell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             if r["kind"] == PLACE:
                 yield _rows([(r["to"], r["unit"], PLACE, r["a"], r["b"])])
             else:
-                asked.setdefault(r["to"], []).append((r["unit"], _from_six(r["a"]), r["b"]))
+                asked.setdefault(r["to"], []).append((r["unit"], np.frombuffer(r["a"], "<u4"), r["b"]))
     for to, got in asked.items():
         mark = np.concatenate([m for _, m, _ in got])
         known = np.concatenate([np.unpackbits(np.frombuffer(b, np.uint8), count=len(m)).astype(bool) for _, m, b in got])
@@ -207,10 +211,10 @@ def _tell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hit[order] = np.repeat(met, sizes)
         at = 0
         for unit, m, _ in got:
-            own = m[hit[at : at + len(m)]]
+            own = hit[at : at + len(m)]
             at += len(m)
-            if len(own):
-                yield _rows([(to, unit, TOLD, _six(own), None)])
+            if own.any():
+                yield _rows([(to, unit, TOLD, np.packbits(own).tobytes(), None)])
 
 
 def _by_unit(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[dict]]]:
@@ -239,13 +243,14 @@ def _load(store, base: str, rows: list[dict]) -> _Unit | None:
 class _Passages:
     """The distinct contents of a unit's repeated runs, in a fixed order."""
 
-    def __init__(self, unit: _Unit, rows: list[dict], least: int):
+    def __init__(self, unit: _Unit, rows: list[dict], least: int, owners: int):
         mark, doc, first, count = runs(unit.raw, unit.offsets, least)
-        told = [(r["to"], _from_six(r["a"])) for r in rows if r["kind"] == TOLD]
-        low = np.unique(np.concatenate([m for _, m in told])) if told else np.zeros(0, np.uint64)
-        mine = mark & _LOW
-        at = np.minimum(np.searchsorted(low, mine), max(0, len(low) - 1))
-        keep = np.flatnonzero(low[at] == mine) if len(low) else np.zeros(0, np.int64)
+        own, of = np.unique(mark, return_inverse=True)
+        met, told = np.zeros(len(own), bool), {r["to"]: r["a"] for r in rows if r["kind"] == TOLD}
+        for to, x in _by_owner(own, owners) if told else []:
+            if to in told:
+                met[x] = np.unpackbits(np.frombuffer(told[to], np.uint8), count=len(x)).astype(bool)
+        keep = np.flatnonzero(met[of])
         self.mark, self.doc, self.first, self.count = mark[keep], doc[keep], first[keep], count[keep]
         raw, seen = unit.raw.tobytes(), {}
         self.which = np.fromiter((seen.setdefault(raw[a : a + n], len(seen)) for a, n in zip(self.first.tolist(), (self.count + least - 1).tolist(), strict=True)), np.int64, len(keep))
@@ -257,9 +262,10 @@ class _Passages:
         np.maximum.at(self.most_id, self.which, ids)
         self.owner = np.zeros(k, np.uint64)
         self.owner[self.which] = self.mark
+        self.part = (self.owner >> np.uint64(32)).astype(np.int64) % PARTS
 
 
-def _send(root: str, least: int, shards: int):
+def _send(root: str, least: int, owners: int, shards: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, base = fs.FileSystem.from_uri(root)
         for number, rows in _by_unit(batches):
@@ -268,13 +274,13 @@ def _send(root: str, least: int, shards: int):
             out = [(hash(number) % shards, number, PLACE, place["a"], place["b"])]
             for r in rows:
                 if r["kind"] == TOLD:
-                    out.append((hash(number) % shards, number, TOLD, r["a"], None))
-            p = _Passages(unit, rows, least)
+                    out.append((r["to"], number, TOLD, r["a"], None))
+            p = _Passages(unit, rows, least, owners)
             to = (p.owner % np.uint64(shards)).astype(np.int64)
             by = np.argsort(to, kind="stable")
             for x in np.split(by, np.flatnonzero(np.diff(to[by]) != 0) + 1) if len(by) else []:
                 parts = [p.contents[i] for i in x.tolist()]
-                head = np.stack([x, [len(c) for c in parts], p.least_id[x], p.most_id[x]]).astype("<i8")
+                head = np.stack([x, [len(c) for c in parts], p.least_id[x], p.most_id[x], p.part[x]]).astype("<i8")
                 out.append((int(to[x[0]]), number, ASK, _pack(head.tobytes()), _pack(b"".join(parts))))
             yield _rows(out)
 
@@ -338,6 +344,54 @@ def _group_minima(contents: list[bytes], ids: np.ndarray, least: int, in_memory:
     return [found[s : s + n - least + 1] for s, n in zip(starts.tolist(), lengths.tolist(), strict=True)]
 
 
+def _turns(size: np.ndarray) -> np.ndarray:
+    """The turn that each part is taken in: parts that follow each other, up to TURN_BYTES together."""
+    out, turn, held = np.zeros(len(size), np.int64), 0, 0
+    for i, n in enumerate(size.tolist()):
+        if held and held + n > TURN_BYTES:
+            turn, held = turn + 1, 0
+        out[i], held = turn, held + n
+    return out
+
+
+def _judged(got: list[tuple[int, bytes, bytes]], now: np.ndarray, least: int, in_memory: int, budget: int) -> Iterator[tuple[int, np.ndarray]]:
+    """(unit, content, offset, smallest document, windows) of the passages in the parts that are ``now`` taken."""
+    seen: dict[bytes, int] = {}
+    asked = []
+    for unit, head, body in got:
+        which, length, low, high, part = np.frombuffer(_unpack(head), "<i8").reshape(5, -1)
+        at = np.cumsum(length) - length
+        x = np.flatnonzero(now[part])
+        if len(x):
+            data = _unpack(body)
+            index = np.fromiter((seen.setdefault(data[a : a + n], len(seen)) for a, n in zip(at[x].tolist(), length[x].tolist(), strict=True)), np.int64, len(x))
+            asked.append((unit, which[x], low[x], high[x], index))
+    if not asked:
+        return
+    ids = np.full(len(seen), NEVER)
+    for _, _, low, _, index in asked:
+        np.minimum.at(ids, index, low)
+    minima = _group_minima(list(seen), ids, least, in_memory, budget)
+    del seen
+    # runs of equal minima of all contents, in one array
+    count = np.fromiter((len(m) for m in minima), np.int64, len(minima))
+    flat, begin = np.concatenate(minima), np.cumsum(count) - count
+    del minima
+    new = np.append(True, flat[1:] != flat[:-1])
+    new[begin] = True
+    edges = np.flatnonzero(new)
+    of = np.searchsorted(begin, edges, side="right") - 1
+    from_, till = np.searchsorted(edges, begin, side="left"), np.searchsorted(edges, begin + count, side="left")
+    for unit, which, _, high, index in asked:
+        n = till[index] - from_[index]
+        rows = np.repeat(from_[index] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        low = flat[edges[rows]]
+        keep = low < np.repeat(high, n)
+        if keep.any():
+            width = np.append(edges[1:], len(flat))[rows] - edges[rows]
+            yield unit, np.stack([np.repeat(which, n)[keep], (edges[rows] - begin[of[rows]])[keep], low[keep], width[keep]]).astype("<i8")
+
+
 def _judge(least: int, in_memory: int, budget: int):
     """A shard: passages of all units in, for each unit the windows whose smallest document is below its own largest."""
 
@@ -349,38 +403,18 @@ def _judge(least: int, in_memory: int, budget: int):
                     shard.setdefault(r["to"], []).append((r["unit"], r["a"], r["b"]))
                 else:
                     yield _rows([(r["to"], r["unit"], r["kind"], r["a"], r["b"])])
-        for to, got in shard.items():
-            seen: dict[bytes, int] = {}
-            asked = []
-            for unit, head, body in got:
-                which, length, low, high = np.frombuffer(_unpack(head), "<i8").reshape(4, -1)
-                data, at = _unpack(body), np.cumsum(length) - length
-                index = np.fromiter((seen.setdefault(data[a : a + n], len(seen)) for a, n in zip(at.tolist(), length.tolist(), strict=True)), np.int64, len(which))
-                asked.append((unit, which, low, high, index))
-            got.clear()
-            ids = np.full(len(seen), NEVER)
-            for _, _, low, _, index in asked:
-                np.minimum.at(ids, index, low)
-            minima = _group_minima(list(seen), ids, least, in_memory, budget)
-            del seen
-            # runs of equal minima of all contents, in one array
-            count = np.fromiter((len(m) for m in minima), np.int64, len(minima))
-            flat, begin = np.concatenate(minima), np.cumsum(count) - count
-            new = np.append(True, flat[1:] != flat[:-1])
-            new[begin] = True
-            edges = np.flatnonzero(new)
-            of = np.searchsorted(begin, edges, side="right") - 1
-            from_, till = np.searchsorted(edges, begin, side="left"), np.searchsorted(edges, begin + count, side="left")
-            for unit, which, _, high, index in asked:
-                n = till[index] - from_[index]
-                rows = np.repeat(from_[index] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-                low = flat[edges[rows]]
-                content = np.repeat(which, n)
-                keep = low < np.repeat(high, n)
-                if keep.any():
-                    out = np.stack([content[keep], (edges[rows] - begin[of[rows]])[keep], low[keep]]).astype("<i8")
-                    width = (np.append(edges[1:], len(flat))[rows] - edges[rows])[keep].astype("<i8")
-                    yield _rows([(to, unit, ASK, _pack(out.tobytes()), _pack(width.tobytes()))])
+        for to in list(shard):
+            got = shard.pop(to)
+            size, answers = np.zeros(PARTS), {}
+            for _, head, _ in got:
+                _, length, _, _, part = np.frombuffer(_unpack(head), "<i8").reshape(5, -1)
+                size += np.bincount(part, length, PARTS)
+            turn = _turns(size)
+            for t in range(int(turn[-1]) + 1):
+                for unit, found in _judged(got, turn == t, least, in_memory, budget):
+                    answers.setdefault(unit, []).append(_pack(found.tobytes()))
+            for unit, found in answers.items():
+                yield _rows([(to, unit, ASK, _pack(np.hstack([np.frombuffer(_unpack(x), "<i8").reshape(4, -1) for x in found]).tobytes()), None)])
 
     return run
 
@@ -398,14 +432,13 @@ def _whole_letters(text: bytes, start: int, stop: int) -> tuple[int, int]:
     return start, stop
 
 
-def _cover(unit: _Unit, rows: list[dict], least: int) -> np.ndarray:
+def _cover(unit: _Unit, rows: list[dict], least: int, owners: int) -> np.ndarray:
     """For each byte of the unit: does a string of a smaller document cover it?"""
-    p = _Passages(unit, rows, least)
+    p = _Passages(unit, rows, least, owners)
     gone = np.zeros(len(unit.raw) + 1, np.int32)
-    answers = [(np.frombuffer(_unpack(r["a"]), "<i8").reshape(3, -1), np.frombuffer(_unpack(r["b"]), "<i8")) for r in rows if r["kind"] == ASK]
+    answers = [np.frombuffer(_unpack(r["a"]), "<i8").reshape(4, -1) for r in rows if r["kind"] == ASK]
     if answers:
-        content, offset, low = np.concatenate([a for a, _ in answers], axis=1)
-        width = np.concatenate([b for _, b in answers])
+        content, offset, low, width = np.concatenate(answers, axis=1)
         order = np.argsort(content, kind="stable")
         content, offset, low, width = content[order], offset[order], low[order], width[order]
         a, b = np.searchsorted(content, p.which, side="left"), np.searchsorted(content, p.which, side="right")
@@ -435,7 +468,7 @@ def _spans(unit: _Unit, cover: np.ndarray, letters: bool) -> Iterator[tuple[int
         yield doc, text, b"".join([*kept, text[at:]]), spans
 
 
-def _rewrite(root: str, least: int, schema: pa.Schema, text_at: int, chars_at: int | None, names: list[str]):
+def _rewrite(root: str, least: int, owners: int, schema: pa.Schema, text_at: int, chars_at: int | None, names: list[str]):
     """The carried columns with what stays of the texts at their place; a text that goes as a whole takes its row along."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -443,7 +476,7 @@ def _rewrite(root: str, least: int, schema: pa.Schema, text_at: int, chars_at: i
         for _, rows in _by_unit(batches):
             unit = _load(store, base, rows)
             rest = pa.ipc.read_record_batch(unit.rest, schema)
-            found = list(_spans(unit, _cover(unit, rows, least), True))
+            found = list(_spans(unit, _cover(unit, rows, least, owners), True))
             stays = pa.array([i for i, (_, text, kept, _) in enumerate(found) if kept or not text], pa.int64())
             columns = [c.take(stays) for c in rest.columns]
             texts = pa.array([found[i][2].decode("utf-8") for i in stays.to_pylist()], pa.string())
@@ -456,13 +489,13 @@ def _rewrite(root: str, least: int, schema: pa.Schema, text_at: int, chars_at: i
     return run
 
 
-def _drop(root: str, least: int, digest_only: bool, letters: bool):
+def _drop(root: str, least: int, owners: int, digest_only: bool, letters: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, base = fs.FileSystem.from_uri(root)
         for _, rows in _by_unit(batches):
             unit = _load(store, base, rows)
             out, size = [], 0
-            for doc, text, kept, spans in _spans(unit, _cover(unit, rows, least), letters):
+            for doc, text, kept, spans in _spans(unit, _cover(unit, rows, least, owners), letters):
                 out.append((doc, len(text), len(text) - len(kept), len(spans), hashlib.sha256(kept).hexdigest(), None if digest_only else kept, None if digest_only else [{"start": a, "stop": b} for a, b in spans]))
                 size += len(kept)
                 if len(out) >= 1000 or size > 4 << 20:
@@ -484,8 +517,8 @@ def remove_repeats(docs: DataFrame, least: int = LEAST, digest_only: bool = Fals
     repeat a doc_id are one document to each other, so neither removes from the other; an empty table
     gives no rows. ``in_memory`` and ``budget`` bound what a shard's sort keeps in memory.
     """
-    told, by_unit, root = _told(docs.select("doc_id", "text"), least, shards, in_memory, budget)
-    return by_unit(told).mapInArrow(lean(_drop(root, least, digest_only, letters)), KEPT)
+    told, by_unit, root, owners = _told(docs.select("doc_id", "text"), least, shards, in_memory, budget)
+    return by_unit(told).mapInArrow(lean(_drop(root, least, owners, digest_only, letters)), KEPT)
 
 
 def _told(docs: DataFrame, least: int, shards: int | None, in_memory: int, budget: int, carry: bool = False):
@@ -502,8 +535,8 @@ def _told(docs: DataFrame, least: int, shards: int | None, in_memory: int, budge
     by_unit = lambda df: df.repartition(n, "unit").sortWithinPartitions("unit", "kind")
     by_owner = lambda df: df.repartitionById(n, F.col("to") % n)
     told = by_owner(docs.mapInArrow(lean(_ask(root, least, n, unit_bytes, carry)), ROW)).mapInArrow(lean(_tell), ROW)
-    told = by_unit(told).mapInArrow(lean(_send(root, least, n * SHARDS_A_PARTITION)), ROW)
-    return materialize(by_owner(told).mapInArrow(lean(_judge(least, in_memory, budget)), ROW), "suffix-told"), by_unit, root
+    told = by_unit(told).mapInArrow(lean(_send(root, least, n, n * SHARDS_A_PARTITION)), ROW)
+    return materialize(by_owner(told).mapInArrow(lean(_judge(least, in_memory, budget)), ROW), "suffix-told"), by_unit, root, n
 
 
 def without_repeats(docs: DataFrame, least: int = LEAST, shards: int | None = None, in_memory: int = 1 << 22, budget: int = 64 << 20) -> DataFrame:
@@ -518,5 +551,5 @@ def without_repeats(docs: DataFrame, least: int = LEAST, shards: int | None = No
     carried = [F.col(f"c{text_at}").isNull().alias(f"c{i}") if i == text_at else F.col(f"c{i}") for i in range(len(docs.columns))]
     given = given.select(F.col(f"c{id_at}").alias("doc_id"), F.col(f"c{text_at}").alias("text"), *carried)
     schema = pa.schema([pa.field(f.name, f.type, True) for f in list(to_arrow_schema(given.schema))[2:]])
-    told, by_unit, root = _told(given, least, shards, in_memory, budget, True)
-    return by_unit(told).mapInArrow(lean(_rewrite(root, least, schema, text_at, chars_at, docs.columns)), docs.schema)
+    told, by_unit, root, owners = _told(given, least, shards, in_memory, budget, True)
+    return by_unit(told).mapInArrow(lean(_rewrite(root, least, owners, schema, text_at, chars_at, docs.columns)), docs.schema)
