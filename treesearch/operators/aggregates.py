@@ -41,10 +41,11 @@ def state_merge_udaf(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("""SELECT count(DISTINCT l_suppkey) AS n_suppliers, count(DISTINCT l_partkey) AS n_parts, count(DISTINCT l_orderkey) AS n_orders, TRUE AS approx_within FROM lineitem""")
 def distinct_vertices(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Exact distinct counts in one pass, and whether the sketches are within five standard errors of 1 %."""
+    """Exact distinct counts, and whether the sketches are within five standard errors of 1 %. The sketches have a pass of their own: beside a distinct count every key would hold one."""
     item = table(spark, sf_dir, "lineitem")
     cols = {"n_suppliers": "l_suppkey", "n_parts": "l_partkey", "n_orders": "l_orderkey"}
-    got = item.agg(*[F.count_distinct(c).alias(n) for n, c in cols.items()], *[F.approx_count_distinct(c, 0.01).alias(f"a_{n}") for n, c in cols.items()])
+    exact = item.agg(*[F.count_distinct(c).alias(n) for n, c in cols.items()])
+    got = exact.crossJoin(item.agg(*[F.approx_count_distinct(c, 0.01).alias(f"a_{n}") for n, c in cols.items()]))  # a row each
     near = [F.abs(F.col(f"a_{n}") - F.col(n)) <= 0.05 * F.col(n) for n in cols]
     return got.select(*cols, (near[0] & near[1] & near[2]).alias("approx_within"))
 
