@@ -41,7 +41,8 @@ def run_array_fleet(instances: DataFrame, key: str, columns: list[str], build: C
     def solve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             keys, out = b.column(0), []
-            for r in b.to_pylist():
+            for i in range(b.num_rows):  # an instance at a time: as Python objects they are many times as large
+                r = b.slice(i, 1).to_pylist()[0]
                 root, state, solver = build(r)
                 x = SequentialEngine(order, budget=None if node_cap is None else Count(node_cap)).run(root, state, solver, hints)
                 out.append((float(x.state.value), int(x.counters["solved"]), x.status))
