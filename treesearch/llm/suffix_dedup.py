@@ -42,7 +42,7 @@ GRAM = 16
 #: Bytes of a unit; more of them where there are many owners, so that its rows to each are not too small.
 UNIT_BYTES, UNIT_BYTES_AN_OWNER, MOST_UNIT_BYTES = 4 << 20, 4 << 10, 64 << 20
 #: Bytes of text for which a further owner of marks, and partition of shards, is taken.
-OWNER_BYTES = 64 << 20
+OWNER_BYTES = 32 << 20
 STRIP = 1 << 19
 #: Shards that each partition sorts one after the other.
 SHARDS_A_PARTITION = 2
