@@ -830,3 +830,11 @@ def test_shard_is_sorted_in_turns_of_bounded_size(monkeypatch):
         answers.append(sorted(map(tuple, np.frombuffer(suffix_dedup._unpack(got[0]["a"]), "<i8").reshape(4, -1).T.tolist())))
     assert answers[0] == answers[1] and answers[0]
     assert len(sizes) > 3 and sizes[0] > 60_000 and max(sizes[1:]) <= 20_000
+
+
+def test_rounds_learn_from_every_place():
+    for n in (1, 2, 3, 1000, 1001):
+        order = np.random.default_rng(n).permutation(n)
+        for rounds in (1, 2, 3):
+            met = np.concatenate([pseudo_likelihood._masked(order, turn, rounds) for turn in range(rounds)])
+            assert set(met.tolist()) == set(range(n)) and (n < rounds or len(met) == n)

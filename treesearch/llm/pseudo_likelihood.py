@@ -5,7 +5,7 @@ class first, then the word within the class. A document's score is the sum of th
 all its words, each given its neighbours. The frequent words of all documents are entries of the network;
 the others share hashed entries, and such a word has the probability of its entry times its own share in
 what the entry has met in all documents, of which a part is left for words that were never met. The network
-learns from all documents in each round, from another quarter of their places. Documents are dealt to cells of about a
+learns from all documents in each round, from another part of their places; the rounds together take every place. Documents are dealt to cells of about a
 million words by the hash of their key and text; every cell trains from the same start, and the weights
 are averaged by words seen, in the order of the cells, over a tree of tasks, so that no more than a fixed number of
 partial sums reach the driver. So the weights depend on the documents alone, not on how the table is partitioned.
@@ -34,8 +34,8 @@ VOCABULARY = CLASSES * WIDTH
 #: Of the vocabulary: the place outside of a document, and entries shared by words that have none of their own.
 OUTSIDE, SHARED = 0, 63
 SIDE, HIDDEN, BATCH, RATE, ROUNDS, SEED = 2, 16, 2048, 0.2, 2, 29
-#: Words of a cell, of what is prepared at once, the share of places that a round masks, and sums that are added up by one task or by the driver.
-CELL_WORDS, CHUNK, MASKED, ADDED = 1 << 20, 1 << 18, 0.25, 16
+#: Words of a cell, of what is prepared at once, and sums that are added up by one task or by the driver.
+CELL_WORDS, CHUNK, ADDED = 1 << 20, 1 << 18, 16
 #: Distinct words of passes that one part of the hash space counts, passes that one task scores, and tasks at most.
 PART_WORDS, TASK_PASSES, TASKS = 1 << 18, 4, 20_000
 
@@ -90,6 +90,11 @@ def contexts(tokens: np.ndarray, before: np.ndarray) -> np.ndarray:
     return out
 
 
+def _rows_times(h: np.ndarray, w: np.ndarray) -> np.ndarray:
+    """``h @ w``, added up in double precision: how a product is rounded depends on where a row stands, and equal rows shall give equal results."""
+    return (h.astype(np.float64) @ w.astype(np.float64)).astype(np.float32)
+
+
 class Network:
     def __init__(self, seed: int = SEED):
         rng = np.random.default_rng(seed)
@@ -127,7 +132,7 @@ class Network:
             t = tokens[a : a + 16384]
             h = self.hidden(around[:, a : a + 16384])
             cls, word = t % CLASSES, t // CLASSES
-            y = h @ self.p["cls"] + self.p["cls0"]
+            y = _rows_times(h, self.p["cls"]) + self.p["cls0"]
             own = y[np.arange(len(t)), cls] - _log_sum(y)
             order = np.argsort(cls.astype(np.uint8), kind="stable")
             hs, ws = h[order], word[order]
@@ -136,7 +141,7 @@ class Network:
             for c in range(CLASSES):
                 x, z = cuts[c], cuts[c + 1]
                 if x < z:
-                    y = hs[x:z] @ self.p["word"][c] + self.p["word0"][c]
+                    y = _rows_times(hs[x:z], self.p["word"][c]) + self.p["word0"][c]
                     within[x:z] = y[np.arange(z - x), ws[x:z]] - _log_sum(y)
             own[order] += within
             out[a : a + 16384] = own
@@ -310,7 +315,13 @@ def count_words(laid: DataFrame) -> DataFrame:
     return materialize(dealt.sortWithinPartitions("part", "pass").mapInArrow(lean(total), COUNTS), "word-counts")
 
 
-def _average(cells: DataFrame, start: np.ndarray, rate: float, turn: int) -> np.ndarray | None:
+def _masked(order: np.ndarray, turn: int, rounds: int) -> np.ndarray:
+    """The places that round ``turn`` masks: over all rounds each place once; a single one in each round."""
+    n = len(order)
+    return order[turn * n // rounds : max(1, (turn + 1) * n // rounds)]
+
+
+def _average(cells: DataFrame, start: np.ndarray, rate: float, turn: int, rounds: int) -> np.ndarray | None:
     """The mean of the weights that the cells reach from ``start``, by words seen; added in the order of the cells, so that it is the same whatever task does it."""
     given = cells.sparkSession.sparkContext.broadcast(start)
     kept = "cell long, seen long, w binary"
@@ -325,8 +336,7 @@ def _average(cells: DataFrame, start: np.ndarray, rate: float, turn: int) -> np.
             net.set(given.value)
             rng = np.random.default_rng([SEED, cell])  # each round takes its own part of the same order
             for tokens, around in _chunks(np.frombuffer(x, "<u2") for _, x in docs):
-                order = rng.permutation(len(tokens))
-                order = order[int(turn * MASKED * len(order)) : max(1, int((turn + 1) * MASKED * len(order)))]
+                order = _masked(rng.permutation(len(tokens)), turn, rounds)
                 for a in range(0, len(order), BATCH):
                     own = order[a : a + BATCH]
                     net.learn(tokens[own], around[:, own], rate * min(1.0, len(own) / BATCH), state)
@@ -395,7 +405,7 @@ def fit(laid: DataFrame, counts: DataFrame, rounds: int = ROUNDS) -> tuple[Vocab
     net.start_at(vocabulary.share)
     cells = _cells(laid, vocabulary) if rounds else None
     for turn in range(rounds):
-        found = _average(cells, net.flat(), RATE / (1 + turn), turn)
+        found = _average(cells, net.flat(), RATE / (1 + turn), turn, rounds)
         if found is not None:
             net.set(found)
     discard(cells)
