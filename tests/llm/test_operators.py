@@ -586,6 +586,25 @@ def test_components(spark):
     assert got == {i: 1 for i in range(1, 41)} | {100: 100, 101: 100, 102: 100}
 
 
+def test_few_links_are_settled_at_once(spark, monkeypatch):
+    """A bounded number of links takes two written steps, however long its chains are; beyond the bound, rounds lead to the same."""
+    rng = random.Random(5)
+    links = [(i, i + 1) for i in range(0, 3000, 2)] + [(i, i + 1) for i in range(1, 900, 2)] + [(rng.randrange(5000, 6000), rng.randrange(5000, 6000)) for _ in range(400)]
+    rng.shuffle(links)
+    least = {x: x for link in links for x in link}
+    while any(least[u] != least[v] for u, v in links):
+        for u, v in links:
+            least[u] = least[v] = min(least[u], least[v])
+    least = {x: c for x, c in least.items() if any(x in link and link[0] != link[1] for link in links)}
+    written, real = [], components.materialize
+    monkeypatch.setattr(components, "materialize", lambda df, kind: written.append(kind) or real(df, kind))
+    df = spark.createDataFrame(links, "u long, v long").repartition(5)
+    assert {r["id"]: r["component"] for r in components.components(df).collect()} == least
+    assert len(written) == 2
+    monkeypatch.setattr(components, "FEW_LINKS", 1500)  # rounds until so few are left, or to their end
+    assert {r["id"]: r["component"] for r in components.components(df).collect()} == least
+
+
 # 8. language
 
 
