@@ -195,6 +195,24 @@ def test_suffix_sort(seed):
         assert shared[k] == min(c, cap)
 
 
+def test_a_shard_is_judged_in_little_memory():
+    """What a shard's sort holds follows from a turn, not from the passages of the shard."""
+    import tracemalloc
+
+    rng = np.random.default_rng(4)
+    passages = [x.tobytes() for x in rng.integers(97, 123, (30_000, 200), np.uint8)]
+    head = np.stack([np.arange(len(passages)), np.full(len(passages), 200), np.zeros(len(passages)), np.ones(len(passages)), np.arange(len(passages)) % suffix_dedup.PARTS]).astype("<i8")
+    rows = suffix_dedup._rows([(0, unit, suffix_dedup.ASK, suffix_dedup._pack(head.tobytes()), suffix_dedup._pack(b"".join(passages))) for unit in (0, 1)])
+    tracemalloc.start()
+    got = [r for b in suffix_dedup._judge(150, 1 << 22, 64 << 20)(iter([rows])) for r in b.to_pylist()]
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert len(got) == 2 and most < 120 << 20
+    for r in got:  # each passage has one run of 51 windows
+        which, _, low, width = np.frombuffer(suffix_dedup._unpack(r["a"]), "<i8").reshape(4, -1)
+        assert sorted(which.tolist()) == list(range(len(passages))) and not low.any() and (width == 51).all()
+
+
 # 3. main text
 
 

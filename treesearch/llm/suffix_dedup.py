@@ -46,8 +46,8 @@ OWNER_BYTES = 32 << 20
 STRIP = 1 << 19
 #: Shards that each partition sorts one after the other.
 SHARDS_A_PARTITION = 2
-#: Parts of a shard, by mark, and bytes of passages that a turn over some of them sorts together; one part may be more.
-PARTS, TURN_BYTES = 256, 6 << 20
+#: Parts of a shard, by mark, and bytes of passages that a turn over some of them sorts together (some 50 bytes of memory for each); one part may be more.
+PARTS, TURN_BYTES = 256, 2 << 20
 NEVER = np.iinfo(np.int64).max
 
 _codec = pa.Codec("zstd", compression_level=1)
