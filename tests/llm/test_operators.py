@@ -361,6 +361,38 @@ def test_long_documents_are_prepared_in_parts(monkeypatch):
         assert (np.concatenate([t for t, _ in parts]) == whole).all() and (np.concatenate([c for _, c in parts], axis=1) == around).all()
 
 
+def test_a_training_step_goes_down_the_gradient():
+    """One step equals a plain recomputation, place by place, also where exponentials would overflow, and sums over the whole batch instead of class by class."""
+    import sys
+
+    P = pseudo_likelihood
+    rng = np.random.default_rng(6)
+    tokens, around = rng.integers(0, P.VOCABULARY, 300), rng.integers(0, 40, (2 * P.SIDE, 300))
+    for large in (1, 200):
+        net = P.Network()
+        net.p["word"] *= np.float32(large * 10)
+        p = {k: v.astype(np.float64) for k, v in net.p.items()}
+        g, loss = {k: np.zeros_like(v) for k, v in p.items()}, 0.0
+        for t, near in zip(tokens.tolist(), around.T.tolist(), strict=True):
+            c, w = t % P.CLASSES, t // P.CLASSES
+            h = np.tanh(sum(p["near"][i, x] for i, x in enumerate(near)) + p["bias"])
+            y, z = h @ p["cls"] + p["cls0"], h @ p["word"][c] + p["word0"][c]
+            y, z = (np.exp(x - x.max()) / np.exp(x - x.max()).sum() for x in (y, z))
+            loss -= np.log(y[c] + 1e-9) + np.log(z[w] + 1e-9)
+            y[c], z[w] = y[c] - 1, z[w] - 1
+            dh = (p["cls"] @ y + p["word"][c] @ z) * (1 - h * h)
+            for k, at, x in (("cls", ..., np.outer(h, y)), ("cls0", ..., y), ("word", c, np.outer(h, z)), ("word0", c, z), ("bias", ..., dh), *(("near", (i, x), dh) for i, x in enumerate(near))):
+                g[k][at] += x / len(tokens)
+        calls = []
+        sys.setprofile(lambda frame, event, what: calls.append(what.__name__) if event == "c_call" else None)
+        got = net.learn(tokens, around, 0.2, {})
+        sys.setprofile(None)
+        assert got == pytest.approx(loss / len(tokens), rel=1e-4) and calls.count("reduce") < 20
+        for k, x in g.items():
+            sure = np.abs(x) > 1e-4  # below it, the sign of a first step is up to rounding
+            assert sure.any() and np.allclose(net.p[k][sure], (p[k] - 0.2 * x / (np.abs(x) + 1e-5))[sure], atol=2e-3)
+
+
 def test_conditional_probabilities_sum_to_one():
     net = pseudo_likelihood.Network()
     around = np.random.default_rng(1).integers(0, pseudo_likelihood.VOCABULARY, (4, 1)).repeat(pseudo_likelihood.VOCABULARY, axis=1)

@@ -120,9 +120,9 @@ class Network:
             at += v.size
 
     def hidden(self, around: np.ndarray) -> np.ndarray:
-        h = self.p["near"][0][around[0]]
+        h = self.p["near"][0].take(around[0], axis=0)
         for i in range(1, len(around)):
-            h += self.p["near"][i][around[i]]
+            h += self.p["near"][i].take(around[i], axis=0)
         h += self.p["bias"]
         return np.tanh(h, out=h)
 
@@ -150,44 +150,44 @@ class Network:
     def learn(self, tokens: np.ndarray, around: np.ndarray, rate: float, state: dict) -> float:
         """One step on a batch, with per-weight step sizes; the mean loss."""
         n = len(tokens)
+        cls = tokens % CLASSES
+        order = np.argsort(cls.astype(np.uint8), kind="stable")
+        cls, word, around = cls[order], tokens[order] // CLASSES, around[:, order]
+        heads = np.flatnonzero(np.append(True, cls[1:] != cls[:-1]))
+        own = cls[heads]
+        cuts = list(zip(own.tolist(), heads.tolist(), [*heads[1:].tolist(), n], strict=True))
         h = self.hidden(around)
-        cls, word = tokens % CLASSES, tokens // CLASSES
-        y = h @ self.p["cls"] + self.p["cls0"]
-        y -= y.max(axis=1, keepdims=True)
-        np.exp(y, out=y)
-        y /= y.sum(axis=1, keepdims=True)
+        y = _shares(h @ self.p["cls"] + self.p["cls0"])
+        z = self.p["word0"].take(cls, axis=0)
+        for c, a, b in cuts:
+            z[a:b] += h[a:b] @ self.p["word"][c]
+        _shares(z)
         rows = np.arange(n)
-        loss = -np.log(y[rows, cls] + 1e-9).sum()
+        loss = -np.log(y[rows, cls] + 1e-9).sum() - np.log(z[rows, word] + 1e-9).sum()
         y[rows, cls] -= 1
-        g = {"cls": h.T @ y, "cls0": y.sum(axis=0), "word": np.zeros_like(self.p["word"]), "word0": np.zeros_like(self.p["word0"])}
+        z[rows, word] -= 1
+        ones = np.ones(n, np.float32)
+        g = {"cls": h.T @ y, "cls0": ones @ y, "word": np.zeros_like(self.p["word"]), "word0": np.zeros_like(self.p["word0"])}
         dh = y @ self.p["cls"].T
-        order = np.argsort(cls.astype(np.uint8), kind="stable")
-        cuts = np.searchsorted(cls[order], np.arange(CLASSES + 1))
-        for c in range(CLASSES):
-            own = order[cuts[c] : cuts[c + 1]]
-            if len(own):
-                hc = h[own]
-                z = hc @ self.p["word"][c] + self.p["word0"][c]
-                z -= z.max(axis=1, keepdims=True)
-                np.exp(z, out=z)
-                z /= z.sum(axis=1, keepdims=True)
-                at = np.arange(len(own))
-                loss -= np.log(z[at, word[own]] + 1e-9).sum()
-                z[at, word[own]] -= 1
-                g["word"][c], g["word0"][c] = hc.T @ z, z.sum(axis=0)
-                dh[own] += z @ self.p["word"][c].T
+        for c, a, b in cuts:
+            np.matmul(h[a:b].T, z[a:b], out=g["word"][c])
+            np.matmul(ones[a:b], z[a:b], out=g["word0"][c])
+            dh[a:b] += z[a:b] @ self.p["word"][c].T
         dh *= 1 - h * h
-        g["bias"] = dh.sum(axis=0)
+        g["bias"] = ones @ dh
         for k, x in g.items():
             self._step(self.p[k], x / n, state.setdefault(k, np.zeros_like(self.p[k])), rate)
-        for i, near in enumerate(around):
-            by = np.argsort(near.astype(np.uint16), kind="stable")
-            heads = np.flatnonzero(np.append(True, np.diff(near[by]) != 0))
-            who = near[by][heads]
-            x = np.add.reduceat(dh[by], heads, axis=0) / n
-            table, seen = self.p["near"][i], state.setdefault(f"near{i}", np.zeros_like(self.p["near"][i]))
-            seen[who] += x * x
-            table[who] -= rate * x / (np.sqrt(seen[who]) + 1e-5)
+        # the tables of all neighbours as one
+        near = (around + np.arange(len(around))[:, None] * VOCABULARY).ravel()
+        by = np.argsort(near.astype(np.uint16), kind="stable")
+        near = near[by]
+        heads = np.flatnonzero(np.append(True, near[1:] != near[:-1]))
+        who = near[heads]
+        x = np.add.reduceat(dh.take(by % n, axis=0), heads, axis=0) / n
+        table, seen = self.p["near"].reshape(-1, HIDDEN), state.setdefault("near", np.zeros((self.p["near"].size // HIDDEN, HIDDEN), np.float32))
+        met = seen.take(who, axis=0) + x * x
+        seen[who] = met
+        table[who] -= rate * x / (np.sqrt(met) + 1e-5)
         return float(loss / n)
 
     @staticmethod
@@ -196,6 +196,15 @@ class Network:
         weights -= rate * g / (np.sqrt(seen) + 1e-5)
 
 
+def _shares(y: np.ndarray) -> np.ndarray:
+    """Each row of ``y``, in place, as shares of the exponentials; it is shifted only where these could overflow or vanish."""
+    if y.max() > 60 or y.min() < -60:
+        y -= y.max(axis=1, keepdims=True)
+    np.exp(y, out=y)
+    y /= (y @ np.ones(y.shape[1], y.dtype))[:, None]
+    return y
+
+
 def _log_sum(y: np.ndarray) -> np.ndarray:
     top = y.max(axis=1)
     return top + np.log(np.exp(y - top[:, None]).sum(axis=1))
