@@ -901,6 +901,58 @@ def test_shard_is_sorted_in_turns_of_bounded_size(monkeypatch):
     assert len(sizes) > 3 and sizes[0] > 60_000 and max(sizes[1:]) <= 20_000
 
 
+@pytest.mark.parametrize("seed", range(30))
+def test_suffix_sort_of_some_suffixes(seed):
+    """Those that are wanted come, in their order and with what they share with the one before; of the others only what a wanted one follows from."""
+    rng = random.Random(seed)
+    n, letters, cap = rng.randint(1, 200), rng.choice([1, 2, 3, 200]), rng.choice([1, 3, 50])
+    t = np.array([rng.randint(1, letters) for _ in range(n)] + [0], dtype=rng.choice([np.uint8, np.uint16, np.int64]))
+    s, wanted = t.tolist(), np.array([rng.random() < rng.choice([0.02, 0.5]) for _ in range(n)] + [False])
+    blocks = list(suffix_sort.falling_suffixes(t, cap, rng.choice([0, 1000]), rng.choice([0, 1 << 20]), wanted))
+    pos, shared = np.concatenate([p for p, _ in blocks]).tolist(), np.concatenate([q for _, q in blocks]).tolist()
+    assert pos == sorted(set(pos), key=lambda i: s[i:], reverse=True) and set(np.flatnonzero(wanted).tolist()) <= set(pos)
+    for k in range(1, len(pos)):
+        a, b, c = s[pos[k] :], s[pos[k - 1] :], 0
+        while c < min(len(a), len(b)) and a[c] == b[c]:
+            c += 1
+        assert shared[k] == min(c, cap)
+
+
+def test_suffixes_without_a_window_are_not_induced(monkeypatch):
+    """A passage of 70 bytes has 21 windows of 50: the rest of its suffixes are hardly met by the last induction."""
+    rng = np.random.default_rng(8)
+    contents, met, sort = [x.tobytes() for x in rng.integers(97, 123, (500, 70), np.uint8)], [], suffix_dedup.falling_suffixes
+
+    def seen(*given):
+        for pos, shared in sort(*given):
+            met.append(len(pos))
+            yield pos, shared
+
+    monkeypatch.setattr(suffix_dedup, "falling_suffixes", seen)
+    got = suffix_dedup._group_minima(contents, np.arange(500), 50, 1 << 20, 1 << 20)
+    assert all(len(g) == 21 and (g == i).all() for i, g in enumerate(got))
+    assert 500 * 21 <= sum(met) <= 500 * 30
+
+
+def test_turns_do_not_unpack_the_whole_shard(monkeypatch):
+    rng = np.random.default_rng(9)
+    contents = [x.tobytes() for x in rng.integers(97, 123, (5000, 70), np.uint8)]
+    head = np.stack([np.arange(5000), np.full(5000, 70), np.zeros(5000), np.ones(5000), np.arange(5000) % suffix_dedup.PARTS]).astype("<i8")
+    row = (0, 1, suffix_dedup.ASK, suffix_dedup._pack(head.tobytes()), suffix_dedup._pack(b"".join(contents)))
+    unpack, sizes = suffix_dedup._unpack, []
+
+    def seen(x):
+        out = unpack(x)
+        sizes.append(len(out))
+        return out
+
+    monkeypatch.setattr(suffix_dedup, "_unpack", seen)
+    monkeypatch.setattr(suffix_dedup, "TURN_BYTES", 10_000)  # some 38 turns
+    got = [r for b in suffix_dedup._judge(50, 1 << 20, 1 << 20)(iter([suffix_dedup._rows([row])])) for r in b.to_pylist()]
+    assert sorted(np.frombuffer(unpack(got[0]["a"]), "<i8").reshape(4, -1)[0].tolist()) == list(range(5000))
+    assert sum(sizes) < 4 * (head.nbytes + 5000 * 70)
+
+
 def test_rounds_learn_from_every_place():
     for n in (1, 2, 3, 1000, 1001):
         order = np.random.default_rng(n).permutation(n)

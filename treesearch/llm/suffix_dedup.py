@@ -10,7 +10,8 @@
    content and unit to the shard of the mark. As passages of different marks share no window, a shard
    takes them in turns of bounded size, whole marks each. There the suffixes of the passages are sorted by external
    induction (``suffix_sort``) with common-prefix values: suffixes that share ``least`` bytes are one
-   string, and its smallest document is found over the whole group.
+   string, and its smallest document is found over the whole group. Shorter suffixes hold no window and
+   take part only as far as those that do are induced from them.
 4. Decisions go back to the unit, which drops the bytes.
 
 The text of a unit waits in a file in the shared folder, named anew by each attempt, and rows carry
@@ -132,6 +133,22 @@ def _rows(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, t.type) for c, t in zip(list(zip(*rows, strict=True)) or [[]] * 5, _ROW, strict=True)], schema=_ROW)
 
 
+def _binaries(length: np.ndarray, data: bytes) -> pa.LargeBinaryArray:
+    return pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(length), [None, pa.py_buffer(np.append(0, np.cumsum(length)).astype("<i8")), pa.py_buffer(data)])
+
+
+def _taken(x: pa.LargeBinaryArray, at: np.ndarray) -> tuple[np.ndarray, memoryview]:
+    """(length of each, bytes of all) of what stands in ``x`` at these places."""
+    got = x.take(pa.array(at))
+    return pc.binary_length(got).to_numpy(zero_copy_only=False), memoryview(got.buffers()[2] or b"")
+
+
+def _stretches(x: np.ndarray) -> Iterator[tuple[int, int]]:
+    """From where to where ``x``, numbers from 0, keeps each of its values."""
+    cuts = np.flatnonzero(np.diff(x, prepend=-1, append=-1)).tolist()
+    return zip(cuts[:-1], cuts[1:], strict=True)
+
+
 class _Unit:
     """Some documents; ``ids`` with ``none`` (nulls) as the largest number, ``rest``: other columns of these rows, serialised."""
 
@@ -252,9 +269,9 @@ class _Passages:
                 met[x] = np.unpackbits(np.frombuffer(told[to], np.uint8), count=len(x)).astype(bool)
         keep = np.flatnonzero(met[of])
         self.mark, self.doc, self.first, self.count = mark[keep], doc[keep], first[keep], count[keep]
-        raw, seen = unit.raw.tobytes(), {}
-        self.which = np.fromiter((seen.setdefault(raw[a : a + n], len(seen)) for a, n in zip(self.first.tolist(), (self.count + least - 1).tolist(), strict=True)), np.int64, len(keep))
-        self.contents = list(seen)
+        raw, last = unit.raw.tobytes(), self.first + self.count + least - 1
+        coded = pa.array([raw[a:b] for a, b in zip(self.first.tolist(), last.tolist(), strict=True)], pa.large_binary()).dictionary_encode()
+        self.which, self.contents = coded.indices.to_numpy().astype(np.int64), coded.dictionary
         k = len(self.contents)
         ids = unit.ids[self.doc]
         self.least_id, self.most_id = np.full(k, NEVER), np.full(k, np.iinfo(np.int64).min)
@@ -278,10 +295,10 @@ def _send(root: str, least: int, owners: int, shards: int):
             p = _Passages(unit, rows, least, owners)
             to = (p.owner % np.uint64(shards)).astype(np.int64)
             by = np.argsort(to, kind="stable")
-            for x in np.split(by, np.flatnonzero(np.diff(to[by]) != 0) + 1) if len(by) else []:
-                parts = [p.contents[i] for i in x.tolist()]
-                head = np.stack([x, [len(c) for c in parts], p.least_id[x], p.most_id[x], p.part[x]]).astype("<i8")
-                out.append((int(to[x[0]]), number, ASK, _pack(head.tobytes()), _pack(b"".join(parts))))
+            length, data = _taken(p.contents, by)
+            head, ends = np.stack([by, length, p.least_id[by], p.most_id[by], p.part[by]]).astype("<i8"), np.append(0, np.cumsum(length))
+            for i, j in _stretches(to[by]):
+                out.append((int(to[by[i]]), number, ASK, _pack(head[:, i:j].tobytes()), _pack(data[int(ends[i]) : int(ends[j])])))
             yield _rows(out)
 
     return run
@@ -309,6 +326,7 @@ def _group_minima(contents: list[bytes], ids: np.ndarray, least: int, in_memory:
     own_id = np.repeat(ids, lengths + 1)  # of each window; none where less than a window is left of the content
     left = np.repeat(ends, lengths + 1)
     left -= np.arange(n)
+    window = np.append(left >= least, False)
     own_id[left < least] = NEVER
     del left
     found = np.full(len(text), NEVER)
@@ -320,7 +338,7 @@ def _group_minima(contents: list[bytes], ids: np.ndarray, least: int, in_memory:
         found[pos] = np.repeat(low, np.diff(np.append(heads, len(pos))))
 
     carry_pos, carry_low = [], NEVER
-    for pos, shared in falling_suffixes(text, least, in_memory, budget):
+    for pos, shared in falling_suffixes(text, least, in_memory, budget, window):
         pos, shared = (pos[pos < n], shared[pos < n]) if pos.max() >= n else (pos, shared)
         if not len(pos):
             continue
@@ -354,27 +372,37 @@ def _turns(size: np.ndarray) -> np.ndarray:
     return out
 
 
-def _judged(got: list[tuple[int, bytes, bytes]], now: np.ndarray, least: int, in_memory: int, budget: int) -> Iterator[tuple[int, np.ndarray]]:
-    """(unit, content, offset, smallest document, windows) of the passages in the parts that are ``now`` taken."""
-    seen: dict[bytes, int] = {}
-    asked = []
-    for unit, head, body in got:
-        which, length, low, high, part = np.frombuffer(_unpack(head), "<i8").reshape(5, -1)
-        at = np.cumsum(length) - length
-        x = np.flatnonzero(now[part])
-        if len(x):
-            data = _unpack(body)
-            index = np.fromiter((seen.setdefault(data[a : a + n], len(seen)) for a, n in zip(at[x].tolist(), length[x].tolist(), strict=True)), np.int64, len(x))
-            asked.append((unit, which[x], low[x], high[x], index))
-    if not asked:
-        return
-    ids = np.full(len(seen), NEVER)
-    for _, _, low, _, index in asked:
-        np.minimum.at(ids, index, low)
-    minima = _group_minima(list(seen), ids, least, in_memory, budget)
-    del seen
+def _by_turn(got: list[tuple[int, bytes, bytes]]) -> list[list[tuple[int, bytes, bytes]]]:
+    """The passages of a shard, which leave ``got``, by the turn that takes them: packed anew, so that each is unpacked twice, however many turns there are."""
+    size = np.zeros(PARTS)
+    for _, head, _ in got:
+        _, length, _, _, part = np.frombuffer(_unpack(head), "<i8").reshape(5, -1)
+        size += np.bincount(part, length, PARTS)
+    turn = _turns(size)
+    out: list[list] = [[] for _ in range(int(turn[-1]) + 1)]
+    while got:
+        unit, head, body = got.pop()
+        rows = np.frombuffer(_unpack(head), "<i8").reshape(5, -1)
+        by = np.argsort(turn[rows[4]], kind="stable")
+        length, data = _taken(_binaries(rows[1], _unpack(body)), by)
+        rows, ends = rows[:, by], np.append(0, np.cumsum(length))
+        for i, j in _stretches(turn[rows[4]]):
+            out[int(turn[rows[4, i]])].append((unit, _pack(rows[:, i:j].tobytes()), _pack(data[int(ends[i]) : int(ends[j])])))
+    return out
+
+
+def _judged(got: list[tuple[int, bytes, bytes]], least: int, in_memory: int, budget: int) -> Iterator[tuple[int, np.ndarray]]:
+    """(unit, content, offset, smallest document, windows) of the passages of a turn."""
+    heads = [np.frombuffer(_unpack(head), "<i8").reshape(5, -1) for _, head, _ in got]
+    which, length, low, high, _ = np.concatenate(heads, axis=1)
+    coded = _binaries(length, b"".join(_unpack(body) for _, _, body in got)).dictionary_encode()
+    index, contents, count = coded.indices.to_numpy(), coded.dictionary.to_pylist(), pc.binary_length(coded.dictionary).to_numpy() - least + 1
+    ids = np.full(len(contents), NEVER)
+    np.minimum.at(ids, index, low)
+    del coded
+    minima = _group_minima(contents, ids, least, in_memory, budget)
+    del contents
     # runs of equal minima of all contents, in one array
-    count = np.fromiter((len(m) for m in minima), np.int64, len(minima))
     flat, begin = np.concatenate(minima), np.cumsum(count) - count
     del minima
     new = np.append(True, flat[1:] != flat[:-1])
@@ -382,14 +410,17 @@ def _judged(got: list[tuple[int, bytes, bytes]], now: np.ndarray, least: int, in
     edges = np.flatnonzero(new)
     of = np.searchsorted(begin, edges, side="right") - 1
     from_, till = np.searchsorted(edges, begin, side="left"), np.searchsorted(edges, begin + count, side="left")
-    for unit, which, _, high, index in asked:
-        n = till[index] - from_[index]
-        rows = np.repeat(from_[index] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-        low = flat[edges[rows]]
-        keep = low < np.repeat(high, n)
-        if keep.any():
-            width = np.append(edges[1:], len(flat))[rows] - edges[rows]
-            yield unit, np.stack([np.repeat(which, n)[keep], (edges[rows] - begin[of[rows]])[keep], low[keep], width[keep]]).astype("<i8")
+    n = till[index] - from_[index]
+    rows = np.repeat(from_[index] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+    low = flat[edges[rows]]
+    keep = low < np.repeat(high, n)
+    rows = rows[keep]
+    width = np.append(edges[1:], len(flat))[rows] - edges[rows]
+    found = np.stack([np.repeat(which, n)[keep], edges[rows] - begin[of[rows]], low[keep], width]).astype("<i8")
+    owner = np.repeat(np.repeat(np.arange(len(got)), [h.shape[1] for h in heads]), n)[keep]
+    for (unit, _, _), part in zip(got, np.split(found, np.searchsorted(owner, np.arange(1, len(got))), axis=1), strict=True):
+        if part.shape[1]:
+            yield unit, part
 
 
 def _judge(least: int, in_memory: int, budget: int):
@@ -404,14 +435,9 @@ def _judge(least: int, in_memory: int, budget: int):
                 else:
                     yield _rows([(r["to"], r["unit"], r["kind"], r["a"], r["b"])])
         for to in list(shard):
-            got = shard.pop(to)
-            size, answers = np.zeros(PARTS), {}
-            for _, head, _ in got:
-                _, length, _, _, part = np.frombuffer(_unpack(head), "<i8").reshape(5, -1)
-                size += np.bincount(part, length, PARTS)
-            turn = _turns(size)
-            for t in range(int(turn[-1]) + 1):
-                for unit, found in _judged(got, turn == t, least, in_memory, budget):
+            turns, answers = _by_turn(shard.pop(to)), {}
+            while turns:
+                for unit, found in _judged(turns.pop(), least, in_memory, budget):
                     answers.setdefault(unit, []).append(_pack(found.tobytes()))
             for unit, found in answers.items():
                 yield _rows([(to, unit, ASK, _pack(np.hstack([np.frombuffer(_unpack(x), "<i8").reshape(4, -1) for x in found]).tobytes()), None)])

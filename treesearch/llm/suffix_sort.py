@@ -9,6 +9,10 @@ arrival; arrivals come in sorted order, so each letter's part is a first-in-firs
 which goes to disk beyond the memory budget. Each queued tuple holds a position and the length of the
 prefix it shares with the tuple queued before it, capped at ``cap``: 1 + the least shared length among
 the sources in between. All steps work on blocks with numpy.
+
+A suffix is induced from the one that follows it, and each chain of these begins at a seed. So where only
+some suffixes are asked for, the last induction leaves out whatever lies behind the first seed after
+each of them; the order of the others and what they share does not depend on it.
 """
 
 from __future__ import annotations
@@ -128,29 +132,42 @@ class _Text:
         return int(self.run_ends[np.searchsorted(self.run_ends, pos, side="right")]) - pos
 
 
-def _scan(x: _Text, source: np.ndarray, shared, since, cap: int, want_s: bool, queue: BlockQueue) -> None:
+def _kinds(x: _Text, wanted: np.ndarray | None = None) -> np.ndarray:
+    """Of each position 0 (L), 1 (S) or 2 (not induced): the end, which the start has before it, and what no wanted suffix is induced from."""
+    kind = x.is_s.astype(np.uint8)
+    kind[-1] = 2
+    if wanted is not None:
+        met = np.cumsum(wanted, dtype=x.seed_no.dtype)
+        met -= np.repeat(np.append(0, met[x.seeds - 1]).astype(met.dtype), np.diff(np.concatenate([[0], x.seeds, [len(kind)]])))
+        kind[met == 0] = 2  # none is wanted from the seed before, or the start, up to here
+    return kind
+
+
+def _scan(x: _Text, kind: np.ndarray, source: np.ndarray, shared, since, cap: int, want_s: bool, queue: BlockQueue) -> None:
     """Induce from one block of sources, in their order, into the queue."""
     pre = source - 1
-    kept = np.flatnonzero(pre >= 0)
-    kept = kept[x.is_s[pre[kept]] == want_s]
+    kept = np.flatnonzero(kind[pre] == want_s)
     if not len(kept):
         if since is not None and len(shared):
             np.minimum(since, shared.min(), out=since)
         return
-    into = x.t[pre[kept]]
+    pos = pre[kept]
+    into = x.t[pos]
     order = np.argsort(into, kind="stable")
-    kept, into = kept[order], into[order]
-    heads = np.flatnonzero(np.append(True, into[1:] != into[:-1]))
+    pos, into = pos[order], into[order]
+    new = np.empty(len(into), bool)
+    new[0] = True
+    np.not_equal(into[1:], into[:-1], out=new[1:])
+    heads = np.flatnonzero(new)
     tails = np.append(heads[1:], len(into))
     if since is None:
-        lens = np.zeros(len(kept), np.uint8)
+        lens = np.zeros(len(pos), np.uint8)
     else:
+        kept = kept[order]
         first = np.minimum.accumulate(shared)
         last = np.minimum.accumulate(shared[::-1])[::-1]
         lens = np.empty(len(kept), shared.dtype)
-        rest = np.ones(len(kept), bool)
-        rest[heads] = False
-        at = np.flatnonzero(rest)
+        at = np.flatnonzero(~new)
         if len(at):
             lens[at] = _least_between(shared, kept[at - 1] + 1, kept[at])
         slots = np.searchsorted(x.letters, into[heads])
@@ -159,10 +176,9 @@ def _scan(x: _Text, source: np.ndarray, shared, since, cap: int, want_s: bool, q
         np.minimum(since, shared.min(), out=since)
         ends = kept[tails - 1]
         since[slots] = np.where(ends + 1 < len(shared), last[np.minimum(ends + 1, len(shared) - 1)], cap)
-    lens = lens.astype(np.uint8)
-    pos = pre[kept]
-    for a, b in zip(heads.tolist(), tails.tolist(), strict=True):
-        queue.push(int(into[a]), pos[a:b], lens[a:b])
+    lens = lens.astype(np.uint8, copy=False)
+    for letter, a, b in zip(into[heads].tolist(), heads.tolist(), tails.tolist(), strict=True):
+        queue.push(letter, pos[a:b], lens[a:b])
 
 
 def _blocks(pos: np.ndarray, shared: np.ndarray):
@@ -170,8 +186,8 @@ def _blocks(pos: np.ndarray, shared: np.ndarray):
         yield pos[i : i + BLOCK], shared[i : i + BLOCK]
 
 
-def _induce(x: _Text, seeds: np.ndarray, shared: np.ndarray | None, cap: int, budget: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Blocks of all suffixes, bucket by bucket from the LARGEST letter down, each block falling; the shared length is with the one before it in this order.
+def _induce(x: _Text, kind: np.ndarray, seeds: np.ndarray, shared: np.ndarray | None, cap: int, budget: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Blocks of all suffixes that have a kind, bucket by bucket from the LARGEST letter down, each block falling; the shared length is with the one before it in this order.
 
     ``seeds``: in sorted order (or in text order, to sort their substrings); ``shared``: with the seed before, None to carry nothing.
     """
@@ -193,13 +209,13 @@ def _induce(x: _Text, seeds: np.ndarray, shared: np.ndarray | None, cap: int, bu
                     s[0], begun = 0, True
                 last_l[letter] = int(p[-1])
                 sorted_l.push(letter, p, s)
-                _scan(x, p, s, since, cap, False, queue)
+                _scan(x, kind, p, s, since, cap, False, queue)
         a, b = int(cuts_low[slot]), int(cuts_high[slot])
         for p, s in _blocks(seeds[a:b], seed_shared[a:b]):
             if carry and p[0] == seeds[a]:
                 s = s.copy()
                 s[0] = min(cap, x.run(last_l[letter]), x.run(int(p[0]))) if begun else 0
-            _scan(x, p, s, since, cap, False, queue)
+            _scan(x, kind, p, s, since, cap, False, queue)
     if carry:
         since[:] = 0
     falling = BlockQueue(budget)
@@ -215,7 +231,7 @@ def _induce(x: _Text, seeds: np.ndarray, shared: np.ndarray | None, cap: int, bu
                     s[0], begun = 0, True
                 last = int(p[-1])
                 yield p, s
-                _scan(x, p, s, since, cap, True, falling)
+                _scan(x, kind, p, s, since, cap, True, falling)
         carried = min(cap, x.run(last), x.run(last_l[letter])) if carry and begun and letter in last_l else 0
         for pos, lens in sorted_l.pop_last(letter):
             p = pos[::-1]
@@ -223,7 +239,7 @@ def _induce(x: _Text, seeds: np.ndarray, shared: np.ndarray | None, cap: int, bu
             s[0], s[1:] = carried, lens[:0:-1]
             carried = int(lens[0])
             yield p, s
-            _scan(x, p, s, since, cap, True, falling)
+            _scan(x, kind, p, s, since, cap, True, falling)
     for q in (queue, sorted_l, falling):
         q.close()
 
@@ -311,7 +327,7 @@ def _shared_with_before(t: np.ndarray, seeds: np.ndarray, cap: int) -> np.ndarra
 
 
 def sorted_seeds(x: _Text, in_memory: int, budget: int) -> np.ndarray:
-    met = [p[x.is_s[p] & (p > 0)] for p, _ in _induce(x, x.seeds, None, 0, budget)]
+    met = [p[x.is_s[p] & (p > 0)] for p, _ in _induce(x, _kinds(x), x.seeds, None, 0, budget)]
     order = np.concatenate(met)[::-1]
     order = order[x.seed_no[order] >= 0]
     names = np.cumsum(~_same_as_before(x, order)) - 1
@@ -323,19 +339,22 @@ def sorted_seeds(x: _Text, in_memory: int, budget: int) -> np.ndarray:
     return x.seeds[sub]
 
 
-def falling_suffixes(text: np.ndarray, cap: int = 1, in_memory: int = 1 << 23, budget: int = 256 << 20) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def falling_suffixes(text: np.ndarray, cap: int = 1, in_memory: int = 1 << 23, budget: int = 256 << 20, wanted: np.ndarray | None = None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Blocks (positions, shared lengths) of all suffixes in FALLING order.
 
     ``text``: integers, the last unique and smallest. A shared length is that of the prefix common with
     the suffix before it in this order, at most ``cap`` (<= 254). ``in_memory``: names of a recursion that
-    are sorted without a further one; ``budget``: bytes that each queue keeps in memory.
+    are sorted without a further one; ``budget``: bytes that each queue keeps in memory. ``wanted``, a
+    boolean for each position: suffixes that have to come, None for all; of the others some may come too,
+    and shared lengths are with the suffix that came before.
     """
     if len(text) == 1:
         yield np.array([0]), np.zeros(1, np.uint8)
         return
     x = _Text(text)
-    seeds = sorted_seeds(x, in_memory, budget)
-    yield from _induce(x, seeds, _shared_with_before(text, seeds, cap), cap, budget)
+    seeds, kind = sorted_seeds(x, in_memory, budget), _kinds(x, wanted)
+    seeds = seeds[kind[seeds - 1] != 2]
+    yield from _induce(x, kind, seeds, _shared_with_before(text, seeds, cap), cap, budget)
 
 
 def suffix_array(text: np.ndarray, in_memory: int = 1 << 23, budget: int = 256 << 20) -> np.ndarray:
