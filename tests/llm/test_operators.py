@@ -7,6 +7,7 @@ import hashlib
 import math
 import random
 import re
+import tracemalloc
 import zlib
 
 import numpy as np
@@ -487,6 +488,32 @@ def test_pieces_are_lossless_and_seeded(spark, docs, empty):
     assert one[1] == two[1] != again[1]  # equal rows alike, another key not
 
 
+def test_pieces_are_filtered_in_slices(monkeypatch):
+    """New units are filtered some at a time: what a worker holds beyond the lattices it keeps does not grow with a pass."""
+    rng = np.random.default_rng(7)
+    raw = np.frombuffer(b"".join(b" " + bytes(rng.integers(97, 123, int(n)).tolist()) for n in rng.integers(3, 40, 20_000)), np.uint8)
+    offsets, keys = np.array([0, len(raw) // 2, len(raw)]), np.arange(2, dtype=np.uint64)
+    v = pieces.Vocabulary.load()
+
+    def run(size):
+        monkeypatch.setattr(pieces, "SLICE", size)
+        lattices = pieces._Lattices(v)
+        return [x.tolist() for x in pieces.sample(lattices, raw, offsets, keys)], lattices
+
+    (ids, at), lattices = run(1 << 12)
+    assert (ids, at) == tuple(run(1 << 40)[0]) and b"".join(v.pieces[i] for i in ids) == raw.tobytes()
+    monkeypatch.undo()
+    heads = np.flatnonzero(raw == 0x20)
+    length, order = np.diff(np.append(heads, len(raw))), np.argsort(rng.random(len(heads)))
+    fresh = pieces._Lattices(v)
+    tracemalloc.start()
+    fresh.add(np.arange(len(heads), dtype=np.uint64), raw, heads[order], length[order])
+    held, peak = tracemalloc.get_traced_memory()
+    tracemalloc.stop()
+    assert fresh.nodes == len(raw) and peak - held < 20e6
+    assert sum(x.nbytes for x in (fresh.cum, fresh.piece, fresh.back)) <= 11 * len(fresh.cum)
+
+
 def test_sampling_follows_the_lattice():
     v = pieces.Vocabulary.load()
     lattices, n = pieces._Lattices(v), 20_000

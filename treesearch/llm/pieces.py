@@ -30,9 +30,9 @@ ALPHA, SEED = 1.5, 23
 #: Bytes of a unit; in a longer one the places that no piece crosses are looked for.
 UNIT = 64
 #: Nodes of the lattices that a task remembers; beyond it the memory starts anew, draws are the same.
-MEMORY_NODES = 1_500_000
-#: Bytes of text that one pass takes: its lattices hold some hundred bytes for each.
-PASS = 1 << 19
+MEMORY_NODES = 1_000_000
+#: Bytes of text that one pass takes, and bytes of units that are filtered at once: their edges take some hundred bytes for each.
+PASS, SLICE = 1 << 18, 1 << 15
 _BLANK = "▁"
 
 
@@ -124,16 +124,18 @@ class _Lattices:
     def clear(self) -> None:
         self.key, self.end = np.zeros(0, np.uint64), np.zeros(0, np.int64)  # hash of a unit and its last node
         self.first = np.zeros(1 << 16, np.int64)  # of a node's edges
-        self.cum, self.piece, self.back = np.zeros(1 << 18), np.zeros(1 << 18, np.int32), np.zeros(1 << 18, np.int16)
+        kinds = np.float64, np.min_scalar_type(len(self.v.pieces)), np.min_scalar_type(self.v.longest)
+        self.cum, self.piece, self.back = (np.zeros(1 << 18, k) for k in kinds)
         self.nodes, self.n_edges = 0, 0
 
     def _room(self, nodes: int, edges: int) -> None:
-        """Arrays grow by doubling, so that what is there is seldom copied."""
-        if self.nodes + nodes + 1 > len(self.first):
-            self.first = np.concatenate([self.first, np.zeros(max(len(self.first), nodes), np.int64)])
-        if self.n_edges + edges > len(self.cum):
-            more = max(len(self.cum), edges)
-            self.cum, self.piece, self.back = (np.concatenate([x, np.zeros(more, x.dtype)]) for x in (self.cum, self.piece, self.back))
+        """Arrays grow by half, one after the other, so that what is there is seldom copied and never all of it twice."""
+        for name, size in (("first", self.nodes + nodes + 1), ("cum", self.n_edges + edges), ("piece", self.n_edges + edges), ("back", self.n_edges + edges)):
+            held = getattr(self, name)
+            if size > len(held):
+                grown = np.zeros(max(size, len(held) * 3 // 2), held.dtype)
+                grown[: len(held)] = held
+                setattr(self, name, grown)
 
     def edges(self, raw: np.ndarray, start: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(from byte, length, piece) over the concatenated units, positions counted in the concatenation."""
@@ -180,6 +182,14 @@ class _Lattices:
         return np.concatenate(out_from), np.concatenate(out_len), np.concatenate(out_piece)
 
     def add(self, keys: np.ndarray, raw: np.ndarray, start: np.ndarray, length: np.ndarray) -> None:
+        """Filters the units of new, rising ``keys``, about ``SLICE`` bytes of them at a time; no unit is cut."""
+        cuts = np.flatnonzero(np.diff((np.cumsum(length) - length) // SLICE, prepend=-1))
+        last = [self._filtered(raw, start[x:y], length[x:y]) for x, y in zip(cuts, [*cuts[1:], len(keys)], strict=True)]
+        at = np.searchsorted(self.key, keys)
+        self.key, self.end = np.insert(self.key, at, keys), np.insert(self.end, at, np.concatenate(last))
+
+    def _filtered(self, raw: np.ndarray, start: np.ndarray, length: np.ndarray) -> np.ndarray:
+        """The last nodes of the units, whose lattices are put behind those that are there."""
         a, n, piece = self.edges(raw, start, length)
         heads = np.cumsum(length) - length
         owner_head = np.repeat(heads, length)
@@ -225,8 +235,7 @@ class _Lattices:
         for held, new in ((self.cum, cum), (self.piece, piece), (self.back, n)):
             held[base : base + len(cum)] = new
         self.nodes, self.n_edges = nodes + len(count), base + len(cum)
-        at = np.searchsorted(self.key, keys)  # the new keys rise
-        self.key, self.end = np.insert(self.key, at, keys), np.insert(self.end, at, nodes + heads + length - 1)
+        return nodes + heads + length - 1
 
     def last_nodes(self, keys: np.ndarray, raw: np.ndarray, start: np.ndarray, length: np.ndarray) -> np.ndarray:
         """The last node of each unit given by distinct ``keys``; unknown ones are filtered now."""
