@@ -362,6 +362,26 @@ def test_long_documents_are_prepared_in_parts(monkeypatch):
         assert (np.concatenate([t for t, _ in parts]) == whole).all() and (np.concatenate([c for _, c in parts], axis=1) == around).all()
 
 
+@pytest.mark.parametrize("scale", [1.0, 40.0])
+def test_scores_with_and_without_shifted_rows(scale):
+    """Rows are shifted only where the weights could reach beyond SAFE; both ways give what a plain sum in double precision gives."""
+    P = pseudo_likelihood
+    net, rng = P.Network(), np.random.default_rng(3)
+    net.p |= {k: (rng.standard_normal(x.shape) * scale).astype(np.float32) for k, x in net.p.items() if k != "near"}
+    tokens = rng.integers(0, P.VOCABULARY, 5000)
+    around = P.contexts(tokens, np.array([0, 2000, 2001, 5000]))
+    assert around.nbytes == 2 * 2 * P.SIDE * len(tokens)
+    p = {k: x.astype(np.float64) for k, x in net.p.items()}
+    h = np.tanh(sum(p["near"][i][around[i]] for i in range(2 * P.SIDE)) + p["bias"])
+    limit = max((np.abs(p["cls"]).sum(axis=0) + np.abs(p["cls0"])).max(), (np.abs(p["word"]).sum(axis=1) + np.abs(p["word0"])).max())
+    assert (limit > P.SAFE) == (scale > 1)
+    cls, word = tokens % P.CLASSES, tokens // P.CLASSES
+    y, z = h @ p["cls"] + p["cls0"], np.einsum("nh,nhw->nw", h, p["word"][cls]) + p["word0"][cls]
+    want = sum(x[np.arange(len(x)), own] - np.logaddexp.reduce(x, axis=1) for x, own in ((y, cls), (z, word)))
+    got = net.log_probabilities(tokens, around)
+    assert np.abs(got - want).max() < 1e-4 * max(1.0, np.abs(want).max())
+
+
 def test_a_training_step_goes_down_the_gradient():
     """One step equals a plain recomputation, place by place, also where exponentials would overflow, and sums over the whole batch instead of class by class."""
     import sys

@@ -82,7 +82,7 @@ def contexts(tokens: np.ndarray, before: np.ndarray) -> np.ndarray:
     """The words around each word, 2 x SIDE rows; OUTSIDE beyond the ends of its document."""
     n = len(tokens)
     doc = np.repeat(np.arange(len(before) - 1), np.diff(before))
-    out = np.full((2 * SIDE, n), OUTSIDE)
+    out = np.full((2 * SIDE, n), OUTSIDE, np.int16)
     for i, shift in enumerate([*range(-SIDE, 0), *range(1, SIDE + 1)]):
         a, b = (slice(-shift, n), slice(0, n + shift)) if shift < 0 else (slice(0, n - shift), slice(shift, n))
         same = doc[a] == doc[b]
@@ -90,9 +90,8 @@ def contexts(tokens: np.ndarray, before: np.ndarray) -> np.ndarray:
     return out
 
 
-def _rows_times(h: np.ndarray, w: np.ndarray) -> np.ndarray:
-    """``h @ w``, added up in double precision: how a product is rounded depends on where a row stands, and equal rows shall give equal results."""
-    return (h.astype(np.float64) @ w.astype(np.float64)).astype(np.float32)
+#: Exponentials of numbers up to this, and sums of them, neither overflow nor vanish in single precision.
+SAFE = 60
 
 
 class Network:
@@ -120,6 +119,7 @@ class Network:
             at += v.size
 
     def hidden(self, around: np.ndarray) -> np.ndarray:
+        around = around.astype(np.intp)
         h = self.p["near"][0].take(around[0], axis=0)
         for i in range(1, len(around)):
             h += self.p["near"][i].take(around[i], axis=0)
@@ -128,12 +128,14 @@ class Network:
 
     def log_probabilities(self, tokens: np.ndarray, around: np.ndarray) -> np.ndarray:
         out = np.empty(len(tokens), np.float64)
+        w_cls, w_word = self.p["cls"].astype(np.float64), self.p["word"].astype(np.float64)
+        # no hidden unit is beyond 1, so the weights tell how far any product can go
+        far = max(float((np.abs(w).sum(axis=-2) + np.abs(self.p[k])).max()) for w, k in ((w_cls, "cls0"), (w_word, "word0"))) > SAFE
         for a in range(0, len(tokens), 16384):
             t = tokens[a : a + 16384]
-            h = self.hidden(around[:, a : a + 16384])
+            h = self.hidden(around[:, a : a + 16384]).astype(np.float64)
             cls, word = t % CLASSES, t // CLASSES
-            y = _rows_times(h, self.p["cls"]) + self.p["cls0"]
-            own = y[np.arange(len(t)), cls] - _log_sum(y)
+            own = _log_shares(h, w_cls, self.p["cls0"], cls, far).astype(np.float64)
             order = np.argsort(cls.astype(np.uint8), kind="stable")
             hs, ws = h[order], word[order]
             cuts = np.searchsorted(cls[order], np.arange(CLASSES + 1))
@@ -141,8 +143,7 @@ class Network:
             for c in range(CLASSES):
                 x, z = cuts[c], cuts[c + 1]
                 if x < z:
-                    y = _rows_times(hs[x:z], self.p["word"][c]) + self.p["word0"][c]
-                    within[x:z] = y[np.arange(z - x), ws[x:z]] - _log_sum(y)
+                    within[x:z] = _log_shares(hs[x:z], w_word[c], self.p["word0"][c], ws[x:z], far)
             own[order] += within
             out[a : a + 16384] = own
         return out
@@ -158,27 +159,29 @@ class Network:
         cuts = list(zip(own.tolist(), heads.tolist(), [*heads[1:].tolist(), n], strict=True))
         h = self.hidden(around)
         y = _shares(h @ self.p["cls"] + self.p["cls0"])
-        z = self.p["word0"].take(cls, axis=0)
+        h1 = np.concatenate([h, np.ones((n, 1), np.float32)], axis=1)  # the biases as one more hidden unit
+        w1 = np.concatenate([self.p["word"], self.p["word0"][:, None]], axis=1)
+        z = np.empty((n, WIDTH), np.float32)
         for c, a, b in cuts:
-            z[a:b] += h[a:b] @ self.p["word"][c]
+            np.matmul(h1[a:b], w1[c], out=z[a:b])
         _shares(z)
         rows = np.arange(n)
         loss = -np.log(y[rows, cls] + 1e-9).sum() - np.log(z[rows, word] + 1e-9).sum()
         y[rows, cls] -= 1
         z[rows, word] -= 1
         ones = np.ones(n, np.float32)
-        g = {"cls": h.T @ y, "cls0": ones @ y, "word": np.zeros_like(self.p["word"]), "word0": np.zeros_like(self.p["word0"])}
+        g1 = np.zeros_like(w1)
+        g = {"cls": h.T @ y, "cls0": ones @ y, "word": g1[:, :HIDDEN], "word0": g1[:, HIDDEN]}
         dh = y @ self.p["cls"].T
         for c, a, b in cuts:
-            np.matmul(h[a:b].T, z[a:b], out=g["word"][c])
-            np.matmul(ones[a:b], z[a:b], out=g["word0"][c])
+            np.matmul(h1[a:b].T, z[a:b], out=g1[c])
             dh[a:b] += z[a:b] @ self.p["word"][c].T
         dh *= 1 - h * h
         g["bias"] = ones @ dh
         for k, x in g.items():
             self._step(self.p[k], x / n, state.setdefault(k, np.zeros_like(self.p[k])), rate)
         # the tables of all neighbours as one
-        near = (around + np.arange(len(around))[:, None] * VOCABULARY).ravel()
+        near = (around + np.arange(0, len(around) * VOCABULARY, VOCABULARY)[:, None]).ravel()
         by = np.argsort(near.astype(np.uint16), kind="stable")
         near = near[by]
         heads = np.flatnonzero(np.append(True, near[1:] != near[:-1]))
@@ -198,16 +201,24 @@ class Network:
 
 def _shares(y: np.ndarray) -> np.ndarray:
     """Each row of ``y``, in place, as shares of the exponentials; it is shifted only where these could overflow or vanish."""
-    if y.max() > 60 or y.min() < -60:
+    if y.max() > SAFE or y.min() < -SAFE:
         y -= y.max(axis=1, keepdims=True)
     np.exp(y, out=y)
-    y /= (y @ np.ones(y.shape[1], y.dtype))[:, None]
+    y *= np.reciprocal(y @ np.ones(y.shape[1], y.dtype))[:, None]
     return y
 
 
-def _log_sum(y: np.ndarray) -> np.ndarray:
-    top = y.max(axis=1)
-    return top + np.log(np.exp(y - top[:, None]).sum(axis=1))
+def _log_shares(h: np.ndarray, w: np.ndarray, bias: np.ndarray, own: np.ndarray, far: bool) -> np.ndarray:
+    """The logarithm of the share of entry ``own`` in each row of ``h @ w + bias``; ``far``: rows are shifted by their largest number.
+
+    ``h`` and ``w`` are in double precision: how a product is rounded depends on where a row stands, and equal rows shall give equal results.
+    """
+    y = (h @ w).astype(np.float32)
+    y += bias
+    if far:
+        y -= y.max(axis=1, keepdims=True)
+    mine = y[np.arange(len(own)), own]
+    return mine - np.log(np.exp(y, out=y).sum(axis=1))
 
 
 PASSES = "pass long, keys array<long>, ids array<long>, n array<long>, words binary, at binary"
