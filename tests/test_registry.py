@@ -83,3 +83,57 @@ def test_positions_of_numbers(spark):
     got = spark.range(121).select(path.alias("p"), depth.alias("d")).collect()
     assert sorted((bytes(r["p"]), r["d"]) for r in got) == want
     assert [len(r["p"]) for r in sorted(got, key=lambda r: (r["d"], bytes(r["p"])))] == [r["d"] for r in got]
+
+
+def _lines(spark, path, lines, suppliers):
+    spark.createDataFrame(lines, "l_orderkey long, l_suppkey long").write.parquet(f"{path}/lineitem.parquet")
+    spark.createDataFrame([(s,) for s in suppliers], "s_suppkey long").write.parquet(f"{path}/supplier.parquet")
+    return str(path)
+
+
+def test_graph_is_made_once(spark):
+    """The edges that ``from_frames`` counts and fetches, and the pairs of several graphs, are not made again."""
+    from treesearch.problems.steiner import Graph
+
+    made = spark.sparkContext.accumulator(0)
+
+    def seen(batches):
+        for batch in batches:
+            made.add(batch.num_rows)
+            yield batch
+
+    edges = spark.range(4).selectExpr("id AS u", "id + 1 AS v", "1L AS w").mapInArrow(seen, "u long, v long, w long")
+    graph = Graph.from_frames(spark.range(5).selectExpr("id AS v", "id IN (0, 4) AS is_terminal"), edges)
+    assert len(graph.edges) == 4 and made.value == 4
+
+
+@pytest.mark.parametrize("buckets", [1, 7])
+def test_strongest_pairs(spark, monkeypatch, tmp_path, buckets):
+    """Pairs by buckets, in many small turns, against the plain join: repeated rows, keys of both signs, groups longer than a batch, rows without a key."""
+    import random
+
+    draw = random.Random(5)
+    lines = [(draw.randrange(60), draw.randrange(-9, 9) * 10**12) for _ in range(400)] + [(77, s) for s in range(50)] * 2 + [(None, 1), (None, 2), (3, None)]
+    sf = _lines(spark, tmp_path, lines, range(50))
+    items = instances.table(spark, sf, "lineitem")
+    monkeypatch.setattr(instances, "HELD_PAIRS", 64)
+    monkeypatch.setattr(instances, "BUCKET_ROWS", -(-len(lines) // buckets))
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "16")
+    try:
+        got = sorted(tuple(r) for r in instances._strongest_within(items, "l_orderkey", "l_suppkey", 3).select("a", "b", "n", "rk").collect())
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    want = instances.ranked_partners(instances.supplier_pairs(spark, _lines(spark, tmp_path / "known", [x for x in lines if None not in x], range(50))), 3)
+    assert got == sorted(tuple(r) for r in want.select("a", "b", "n", "rk").collect()) and got
+
+
+def test_graphs_by_top(spark):
+    for top, graph in zip((2, 5), instances.steiner_by_top(spark, SF, "supplier", (2, 5), 4), strict=True):
+        alone = instances.steiner(spark, SF, "supplier", top, 4)
+        assert (graph.names, graph.edges, graph.terminals) == (alone.names, alone.edges, alone.terminals)
+
+
+def test_open_certificate_without_a_tree(spark, tmp_path):
+    """Terminals in parts that no pair joins: no tree is known and none is found, so nothing is gained and nothing lost."""
+    sf = _lines(spark, tmp_path, [(o + 100 * part, s + 20 * part) for part in (0, 1) for o in range(30) for s in (o % 20, (o * 7 + 1) % 20)], range(40))
+    assert all(r.bounds_hold and r.gain_not_negative and r.told for r in QUERIES["steiner_open_certificate"](spark, sf).collect())
